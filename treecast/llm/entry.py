@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecast.llm import bpe, common, packing, rules
+from treecast.llm import bagminhash, bpe, common, packing, rules, substrings
 
 MULTI_RANKS, PLAIN_JSON = "byte_bpe_multi_50k.tiktoken", "byte_bpe_50k.json"
 
@@ -66,5 +66,30 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(docs, bpe.Vocabulary.from_json(content, _pattern()), special=bpe.added_tokens(content))
 
 
-QUERIES = {"op1_bpe": op1_bpe, "op4_quality": op4_quality, "op8_packing": op8_packing}
-SQL = {"op4_quality": OP4_SQL}
+def op2_near(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Near-duplicates: the class of every document, named by its least doc_id."""
+    found = bagminhash.classes(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
+    no_id = F.lit(common.NO_ID)
+    return found.select(F.nullif("k_id", no_id).alias("doc_id"), F.nullif("rep.k_id", no_id).alias("class_id"))
+
+
+def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Substring dedup: every document without the windows of 35 words that start elsewhere too."""
+    rows = substrings.remove_repeats(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return rows.select("row.doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+OP9_SQL = """
+WITH d AS (SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents),
+w AS (SELECT r, s, hash(array_to_string(words[s:s+34], ' ')) AS a, md5(array_to_string(words[s:s+34], ' ')) AS b
+  FROM (SELECT r, words, unnest(range(1, len(words) - 33)) AS s FROM d WHERE len(words) >= 35)),
+g AS (SELECT a, b FROM w GROUP BY a, b HAVING count(*) > 1),
+c AS (SELECT r, list(DISTINCT k) AS gone FROM (SELECT r, unnest(range(s, s + 35)) AS k FROM w SEMI JOIN g USING (a, b)) GROUP BY r),
+x AS (SELECT doc_id, words, [words[i] FOR i IN list_filter(range(1, len(words) + 1), lambda i: NOT list_contains(gone, i))] AS kept FROM d JOIN c USING (r)
+  UNION ALL SELECT doc_id, words, words FROM d ANTI JOIN c USING (r))
+SELECT doc_id, len(words)::BIGINT AS n_words, (len(words) - len(kept))::BIGINT AS n_removed, sha256(array_to_string(kept, ' ')) AS kept_sha256 FROM x
+"""
+
+
+QUERIES = {"op1_bpe": op1_bpe, "op2_near": op2_near, "op4_quality": op4_quality, "op8_packing": op8_packing, "op9_substrings": op9_substrings}
+SQL = {"op4_quality": OP4_SQL, "op9_substrings": OP9_SQL}
