@@ -65,7 +65,7 @@ def _probes(both: np.ndarray, counts: np.ndarray, window: int) -> tuple[np.ndarr
 def _rows(buckets: np.ndarray, shard: int, pack: Callable[[slice], bytes]) -> pa.Table:
     """A row for each run of equal buckets."""
     marks = np.flatnonzero(np.diff(buckets, prepend=-1))
-    ends = np.append(marks[1:], len(buckets))
+    ends = np.append(marks[1:], len(buckets)) if len(marks) else marks
     return pa.table({"bucket": pa.array(buckets[marks], pa.int32()), "shard": pa.array(np.full(len(marks), shard), pa.int32()), "hashes": pa.array([pack(slice(a, b)) for a, b in zip(marks, ends, strict=True)], pa.binary())})
 
 

@@ -34,6 +34,12 @@ def hashes(words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
     return each[:, coded.indices.to_numpy(zero_copy_only=False)], counts
 
 
+def _powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n, base, np.uint64)
+    out[:1] = 1
+    return np.cumprod(out, dtype=np.uint64)
+
+
 def windows(words: np.ndarray, size: int, base: int = 0) -> np.ndarray:
     """The hash of the window that starts at each word (the last size - 1 starts have none). Windows may run over from
     one text to the next; `inside` tells those that don't."""
@@ -42,8 +48,7 @@ def windows(words: np.ndarray, size: int, base: int = 0) -> np.ndarray:
         return np.empty(0, np.uint64)
     with np.errstate(over="ignore"):
         b = _BASES[base]
-        up = np.cumprod(np.concatenate([[1], np.full(n - 1, b, np.uint64)]).astype(np.uint64), dtype=np.uint64)
-        down = np.cumprod(np.concatenate([[1], np.full(n - size, pow(b, -1, 2**64), np.uint64)]).astype(np.uint64), dtype=np.uint64)
+        up, down = _powers(b, n), _powers(pow(b, -1, 2**64), n - size + 1)
         sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(words * up, dtype=np.uint64)])
         return mix((sums[size:] - sums[:-size]) * down)
 
