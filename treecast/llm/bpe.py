@@ -28,7 +28,9 @@ from pyspark.sql import types as T
 
 NONE = np.int32(2**31 - 1)
 #: Texts of a shard together have about this many bytes at most (one longer text is a shard of its own).
-SHARD_BYTES = 32_000_000
+SHARD_BYTES = 8_000_000
+#: Rows that are decoded in one go.
+DECODE_ROWS = 1000
 #: White space of any kind (a superset of what patterns call white space), a space, then white space or the end:
 #: only there can a match of the pattern reach over the start of a space-led piece.
 _SPACES = r"[\s\x{0b}\x{1c}-\x{1f}\x{85}\p{Z}]"
@@ -337,6 +339,7 @@ def encode(df: DataFrame, vocabulary: Vocabulary, text: str = "text", out: str =
         for batch in batches:
             for first, part in shards(batch.column(at).cast(pa.large_string())):
                 for a, ids, counts in encoder.shard(part):
+                    pa.default_memory_pool().release_unused()
                     rows = batch.slice(first + a, len(counts))
                     yield pa.RecordBatch.from_arrays([*(rows.column(i) for i in kept), _binary(ids, counts).cast(pa.binary())], names=schema.names)
 
@@ -353,8 +356,10 @@ def decode(df: DataFrame, vocabulary: Vocabulary, ids: str = "ids", out: str = "
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         token = held.value.tokens.__getitem__
         for batch in batches:
-            made = [None if x is None else b"".join(map(token, np.frombuffer(x, "<u4").tolist())) for x in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(made, pa.binary())], names=[*batch.schema.names, out])
+            for a in range(0, len(batch), DECODE_ROWS):
+                rows = batch.slice(a, DECODE_ROWS)
+                made = [None if (x := row.as_py()) is None else b"".join(map(token, np.frombuffer(x, "<u4").tolist())) for row in rows.column(at)]
+                yield pa.RecordBatch.from_arrays([*rows.columns, pa.array(made, pa.binary())], names=schema.names)
 
     return df.mapInArrow(run, schema)
 
