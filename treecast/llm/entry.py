@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecast.llm import bagminhash, bpe, common, packing, rules, substrings
+from treecast.llm import bagminhash, bpe, common, lines, packing, pii, rules, substrings, urls
 
 MULTI_RANKS, PLAIN_JSON = "byte_bpe_multi_50k.tiktoken", "byte_bpe_50k.json"
 
@@ -91,5 +91,75 @@ SELECT doc_id, len(words)::BIGINT AS n_words, (len(words) - len(kept))::BIGINT A
 """
 
 
-QUERIES = {"op1_bpe": op1_bpe, "op2_near": op2_near, "op4_quality": op4_quality, "op8_packing": op8_packing, "op9_substrings": op9_substrings}
-SQL = {"op4_quality": OP4_SQL, "op9_substrings": OP9_SQL}
+def op7_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Line dedup: every document without later copies of runs of two lines or more."""
+    rows = lines.remove_runs(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return rows.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+
+
+OP7_SQL = """
+WITH d AS (SELECT row_number() OVER (ORDER BY doc_id, text) AS r, doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
+l AS (SELECT r, doc_id, lines, list_filter(range(1, len(lines) + 1), lambda i: regexp_matches(lines[i], '[^\\x20\\x09-\\x0D]')) AS idx FROM d),
+w AS (SELECT r, s, lines[idx[s]] AS a, lines[idx[s + 1]] AS b FROM (SELECT r, lines, idx, unnest(range(1, len(idx))) AS s FROM l)),
+c AS (SELECT r, s FROM (SELECT r, s, row_number() OVER (PARTITION BY a, b ORDER BY r, s) AS k FROM w) WHERE k > 1),
+g AS (SELECT r, list(DISTINCT p) AS gone FROM (SELECT r, unnest([s, s + 1]) AS p FROM c) GROUP BY r),
+x AS (SELECT doc_id, lines, idx, coalesce(list_transform(gone, lambda p: idx[p]), []) AS gone FROM l LEFT JOIN g USING (r))
+SELECT doc_id, len(idx)::BIGINT AS n_lines, len(gone)::BIGINT AS n_removed,
+  sha256(array_to_string([lines[i] FOR i IN list_filter(range(1, len(lines) + 1), lambda i: NOT list_contains(gone, i))], chr(10))) AS kept_sha256 FROM x
+"""
+
+
+def op3_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """URL filter: rules, and a language-model ratio for the rest."""
+    return urls.judge(common.table(spark, sf_dir, "pages").select("page_id", "url")).select("page_id", "host", "path", "rule", "verdict")
+
+
+def _url_sql() -> str:
+    parts = []
+    for kind in ("accepted", "rejected"):
+        parts.append(f"""{kind}_t AS (SELECT gram, {kind} AS c3, sum({kind}) OVER (PARTITION BY gram[2:3]) AS c2, sum({kind}) OVER (PARTITION BY gram[3:3]) AS c1,
+  sum({kind}) OVER (PARTITION BY gram[1:2]) AS n3, sum({kind}) OVER (PARTITION BY gram[2:2]) AS n2, sum({kind}) OVER () AS n1 FROM t),
+{kind}_u AS (SELECT *, count(CASE WHEN c3 > 0 THEN 1 END) OVER (PARTITION BY gram[1:2]) AS t3,
+  len(list(DISTINCT CASE WHEN c2 > 0 THEN gram[2:3] END) FILTER (c2 > 0) OVER (PARTITION BY gram[2:2])) AS t2,
+  len(list(DISTINCT CASE WHEN c1 > 0 THEN gram[3:3] END) FILTER (c1 > 0) OVER ()) AS t1 FROM {kind}_t),
+{kind}_1 AS (SELECT *, CASE WHEN n1 + coalesce(t1, 0) = 0 THEN 1.0::DOUBLE / 38 ELSE (c1 + coalesce(t1, 0) * (1.0::DOUBLE / 38)) / (n1 + coalesce(t1, 0))::DOUBLE END AS p1 FROM {kind}_u),
+{kind}_2 AS (SELECT *, CASE WHEN n2 + coalesce(t2, 0) = 0 THEN p1 ELSE (c2 + coalesce(t2, 0) * p1) / (n2 + coalesce(t2, 0))::DOUBLE END AS p2 FROM {kind}_1),
+{kind}_3 AS (SELECT gram, ln(CASE WHEN n3 + t3 = 0 THEN p2 ELSE (c3 + t3 * p2) / (n3 + t3)::DOUBLE END) AS {kind} FROM {kind}_2)""")
+    return """
+WITH u AS (SELECT row_number() OVER () AS r, page_id, url, coalesce(CASE WHEN strpos(url, '://') > 0 THEN url[strpos(url, '://') + 3:] ELSE '' END, '') AS rest FROM pages),
+h AS (SELECT *, translate(regexp_extract(rest, '^[^/?#]*', 0), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u),
+v AS (SELECT *, CASE WHEN ('.' || host) LIKE '%.example.org' AND starts_with(path, '/en/1') THEN 'example.org/en/1'
+  WHEN ('.' || host) LIKE '%.example.org' AND starts_with(path, '/es/') THEN 'example.org/es/'
+  WHEN ('.' || host) LIKE '%.com' AND starts_with(path, '/fr/') THEN 'com/fr/' WHEN ('.' || host) LIKE '%.com' AND starts_with(path, '/de/') THEN 'com/de/'
+  WHEN ('.' || host) LIKE '%.org' AND starts_with(path, '/') THEN 'org/' END AS rule FROM h),
+p AS (SELECT *, CASE WHEN rule IN ('org/', 'com/fr/') THEN 'allow' WHEN rule IS NOT NULL THEN 'block' END AS ruled, md5(coalesce(url, ''))[1:1] IN ('0', '1', '2', '3') AS held_out,
+  '^^' || regexp_replace(regexp_replace(lower(host || path), '[0-9]', '0', 'g'), '[^a-z0./_~%-]', '?', 'g') || '$' AS symbols FROM v),
+e AS (SELECT r, ruled, held_out, symbols[i:i + 2] AS gram FROM (SELECT *, unnest(range(1, length(symbols) - 1)) AS i FROM p)),
+t AS (SELECT gram, sum(CASE WHEN NOT held_out AND ruled = 'allow' THEN 1 ELSE 0 END)::BIGINT AS accepted, sum(CASE WHEN NOT held_out AND ruled = 'block' THEN 1 ELSE 0 END)::BIGINT AS rejected FROM e GROUP BY gram),
+""" + ", ".join(parts) + """,
+m AS (SELECT gram, round(1e6 * (accepted - rejected))::BIGINT AS ratio FROM accepted_3 JOIN rejected_3 USING (gram)),
+s AS (SELECT r, floor(sum(ratio)::DOUBLE / count(*)) AS score FROM e JOIN m USING (gram) GROUP BY r),
+k AS (SELECT CASE WHEN count(DISTINCT ruled) = 2 THEN (sum(CASE WHEN ruled = 'allow' THEN score END) / count(CASE WHEN ruled = 'allow' THEN 1 END)
+  + sum(CASE WHEN ruled = 'block' THEN score END) / count(CASE WHEN ruled = 'block' THEN 1 END)) / 2 ELSE 0 END AS threshold FROM p JOIN s USING (r) WHERE held_out AND ruled IS NOT NULL)
+SELECT page_id, host, path, rule, coalesce(ruled, CASE WHEN score >= (SELECT threshold FROM k) THEN 'allow' ELSE 'block' END) AS verdict FROM p JOIN s USING (r)
+"""
+
+
+def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Personal data: base matches, and what their contexts lead to."""
+    rows = pii.find(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
+    counts = [F.expr(f"cast(size(filter(base, s -> s.kind = {k})) AS bigint)").alias(f"n_{kind}") for k, kind in enumerate(pii.KINDS)]
+    return rows.select("doc_id", *counts, F.sha2(pii.listed("base"), 256).alias("base_sha256"), pii.listed("spans").alias("spans"))
+
+
+QUERIES = {
+    "op1_bpe": op1_bpe,
+    "op2_near": op2_near,
+    "op3_urls": op3_urls,
+    "op4_quality": op4_quality,
+    "op6_pii": op6_pii,
+    "op7_lines": op7_lines,
+    "op8_packing": op8_packing,
+    "op9_substrings": op9_substrings,
+}
+SQL = {"op3_urls": _url_sql(), "op4_quality": OP4_SQL, "op7_lines": OP7_SQL, "op9_substrings": OP9_SQL}
