@@ -5,19 +5,19 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecast.llm import bagminhash, bpe, common, lines, packing, pii, rules, substrings, urls
+from treecast.llm import bagminhash, bpe, common, lines, mtree, packing, pii, rules, shards, substrings, urls
 
 MULTI_RANKS, PLAIN_JSON = "byte_bpe_multi_50k.tiktoken", "byte_bpe_50k.json"
 
 
-def _file(name: str) -> bytes:
+def read_file(name: str) -> bytes:
     from treecast import _tokenizer_assets
 
     with open(_tokenizer_assets.path(name), "rb") as f:
         return f.read()
 
 
-def _pattern() -> str:
+def pattern() -> str:
     from treecast import _tokenizer_assets
 
     return _tokenizer_assets.PATTERN
@@ -25,7 +25,7 @@ def _pattern() -> str:
 
 def op1_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Byte-level BPE: ids of every whole text, and back."""
-    vocabulary = bpe.Vocabulary.from_ranks(_file(MULTI_RANKS), _pattern())
+    vocabulary = bpe.Vocabulary.from_ranks(read_file(MULTI_RANKS), pattern())
     coded = bpe.encode(common.table(spark, sf_dir, "documents").select("doc_id", "text"), vocabulary, keep_text=False)
     return bpe.decode(coded, vocabulary).select("doc_id", bpe.n_ids().alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
@@ -61,9 +61,9 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (fai
 
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Best-fit packing: pieces of all documents in sequences of at most 1024 tokens."""
-    content = _file(PLAIN_JSON)
+    content = read_file(PLAIN_JSON)
     docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
-    return packing.pack_documents(docs, bpe.Vocabulary.from_json(content, _pattern()), special=bpe.added_tokens(content))
+    return packing.pack_documents(docs, bpe.Vocabulary.from_json(content, pattern()), special=bpe.added_tokens(content))
 
 
 def op2_near(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -152,14 +152,48 @@ def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", *counts, F.sha2(pii.listed("base"), 256).alias("base_sha256"), pii.listed("spans").alias("spans"))
 
 
+#: Compressed bytes of a full shard.
+SHARD_TARGET = 64_000_000
+
+
+def op5_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sharding: the documents arrive as small shards, are compacted, and each row has its place in the last version."""
+    store = shards.Store(spark, common.scratch(spark, "shards"), SHARD_TARGET)
+    store.append(common.table(spark, sf_dir, "documents"))
+    for everything in (False, True):
+        store.compact(everything)
+        store.vacuum()
+    names = [(s["name"], i) for i, s in enumerate(store.manifest()["shards"])]
+    numbers = spark.createDataFrame(names, "shard string, shard_id int")
+    rows = store.read(places=True).select("doc_id", "shard", "position", F.sha2(F.coalesce("text", F.lit("")), 256).alias("text_sha256"))
+    return rows.join(numbers, "shard", "left").select("doc_id", "shard_id", "position", F.lit(len(names)).alias("n_shards"), "text_sha256")
+
+
+def op10_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact top-k search: the 20 highest inner products for every row whose vec_id is divisible by 20."""
+    rows = mtree.whole_numbers(common.table(spark, sf_dir, "embeddings").select("vec_id", "embedding"))
+    return mtree.top_k(rows, rows.filter("id % 20 = 0"), 20)
+
+
+OP10_SQL = """
+WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(64 * x::DOUBLE)::BIGINT) AS vec FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+s AS (SELECT q.vec_id AS query_id, c.vec_id, list_inner_product(q.vec::DOUBLE[], c.vec::DOUBLE[])::BIGINT AS score FROM v q JOIN v c ON c.vec_id <> q.vec_id WHERE q.vec_id % 20 = 0),
+r AS (SELECT query_id, (row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id))::INT AS rank, vec_id, score FROM s)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 20
+"""
+
+
 QUERIES = {
     "op1_bpe": op1_bpe,
     "op2_near": op2_near,
     "op3_urls": op3_urls,
     "op4_quality": op4_quality,
+    "op5_shards": op5_shards,
     "op6_pii": op6_pii,
     "op7_lines": op7_lines,
     "op8_packing": op8_packing,
     "op9_substrings": op9_substrings,
+    "op10_topk": op10_topk,
 }
-SQL = {"op3_urls": _url_sql(), "op4_quality": OP4_SQL, "op7_lines": OP7_SQL, "op9_substrings": OP9_SQL}
+SQL = {"op3_urls": _url_sql(), "op4_quality": OP4_SQL, "op7_lines": OP7_SQL, "op9_substrings": OP9_SQL, "op10_topk": OP10_SQL}
