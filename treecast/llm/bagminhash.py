@@ -8,9 +8,12 @@ the interval, and points beyond the weight are thinned out. Processes run on in
 the latest component of their document, which ends nearly all of them after one or two points.
 
 Signatures are cut into bands. Within a bucket (equal band) every document is compared with the first one, exactly, by
-multiset overlap; documents that are linked meet in one class, and buckets whose members are not yet of one class go
-on with the next first document, then with all pairs of different classes that are left. Nothing is capped: a link
-between two texts that share a bucket is never lost, yet a group of copies costs one comparison for each of them.
+multiset overlap, and linked documents meet in one class; so a group of copies costs one comparison for each of them.
+Buckets whose members are not yet of one class go on: members of different classes whose signatures agree in at least
+`AGREE` of the components are compared, first each with the few that agree most, then, where that didn't join them, with
+all. At a similarity of 0.8 the agreement of 120 components stays under that bound with a chance of 8e-5; apart
+from this and from the bands' own chance (7e-5), no link is lost, and nothing is capped. A pair is proposed only by the
+first bucket that it shares, and large buckets are dealt out in blocks.
 
 Defined cases: texts with the same words are one node from the start, so copies cost nothing; a text without words is
 a class by itself; a null id takes part like any other and never names a class that also has an id; rows that repeat
@@ -32,8 +35,10 @@ from treecast.llm.bpe import shards
 SHINGLE, BANDS, ROWS = 5, 24, 5
 #: A pair is linked if overlap / union is at least this, as a fraction.
 SIMILAR = (4, 5)
-#: Rounds of comparing with the first document of a bucket before the exact rest.
-ROUNDS = 4
+#: Components that must agree for a comparison, and partners that a member proposes before it proposes all.
+AGREE, NEAREST = 80, 3
+#: Members of a block of a large bucket.
+BUCKET_BLOCK = 1000
 #: Members that are compared with one leader in one go; more leaders' copies are made for more of them.
 MEMBERS = 64
 
@@ -101,7 +106,7 @@ def signatures(text: np.ndarray, value: np.ndarray, weight: np.ndarray, n: int,
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     import xxhash
 
-    names = ["k_id", "k_text", "node", "bands"]
+    names = ["k_id", "k_text", "node", "bands", "signature"]
     for batch in batches:
         for at, part in shards(batch.column(2).cast(pa.large_string()), 8_000_000):
             text, value, weight, own = shingles(part.to_pylist())
@@ -112,11 +117,13 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 band = np.broadcast_to(words.mix(np.arange(BANDS, dtype=np.uint64)), (len(some), BANDS))
                 for r in range(ROWS):
                     band = words.mix(band ^ signed[:, :, r])
-            rows: list = [None] * len(own)
-            for i, b in zip(some.tolist(), band.view(np.int64).tolist(), strict=True):
-                rows[i] = b
+            # 32 bits of each component do for estimates.
+            short = (words.mix(signed.reshape(len(some), -1)) >> np.uint64(32)).astype("<u4")
+            rows, kept = [None] * len(own), [None] * len(own)
+            for i, b, own_row in zip(some.tolist(), band.view(np.int64).tolist(), short, strict=True):
+                rows[i], kept[i] = b, own_row.tobytes()
             nodes = [xxhash.xxh3_128_digest(b" ".join(w)) if w else None for w in own]
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(own)), batch.column(1).slice(at, len(own)), pa.array(nodes, pa.binary()), pa.array(rows, pa.list_(pa.int64()))], names=names)
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(own)), batch.column(1).slice(at, len(own)), pa.array(nodes, pa.binary()), pa.array(rows, pa.list_(pa.int64())), pa.array(kept, pa.binary())], names=names)
 
 
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -179,33 +186,64 @@ def compare(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     return rows.mapInArrow(_verify, "a binary, b binary")
 
 
+def _propose(nearest: int | None):
+    """Pairs of a block of a bucket whose classes differ and whose signatures agree enough: for each member the
+    `nearest` that agree most, or all. Only the first band that a pair shares proposes it."""
+
+    def run(table: pa.Table) -> pa.Table:
+        nodes, own, comps, sides = table["node"].to_pylist(), table["band_no"][0].as_py(), table["comp"].to_pylist(), table["side"].to_numpy()
+        signs = np.frombuffer(b"".join(table["signature"].to_pylist()), "<u4").reshape(len(nodes), BANDS * ROWS)
+        of = {c: i for i, c in enumerate(dict.fromkeys(comps))}
+        comp = np.array([of[c] for c in comps])
+        main = np.bincount(comp).argmax()
+        low, high = table["low"][0].as_py(), table["high"][0].as_py()
+        out = []
+        for i in np.flatnonzero(comp != main).tolist():
+            others = np.flatnonzero((comp != comp[i]) & ((comp == main) | (np.arange(len(nodes)) > i)) & ((sides != sides[i]) if low != high else True))
+            if not len(others):
+                continue
+            same = signs[others] == signs[i]
+            held = same.sum(axis=1)
+            fine = np.flatnonzero(held >= AGREE)
+            if len(fine):
+                fine = fine[same[fine].reshape(len(fine), BANDS, ROWS).all(axis=2).argmax(axis=1) == own]
+            if nearest is not None and len(fine) > nearest:
+                fine = fine[np.argsort(-held[fine], kind="stable")[:nearest]]
+            out += [(min(nodes[i], nodes[j]), max(nodes[i], nodes[j])) for j in others[fine].tolist()]
+        a, b = zip(*out, strict=True) if out else ((), ())
+        return pa.table({"leader": pa.array(a, pa.binary()), "node": pa.array(b, pa.binary())})
+
+    return run
+
+
+def _proposed(held: DataFrame, comps: DataFrame, nodes: DataFrame, nearest: int | None) -> DataFrame:
+    """Pairs to compare in the buckets (band, band_no, node) that still hold different classes."""
+    rows = held.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
+    apart = rows.groupBy("band").agg(F.min("comp").alias("a"), F.max("comp").alias("b"), F.ceil(F.count("*") / BUCKET_BLOCK).cast("int").alias("blocks")).filter("a <> b").select("band", "blocks")
+    rows = rows.join(apart, "band").withColumn("side", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.expr("explode(sequence(0, blocks - 1))"))
+    rows = rows.select("band", "band_no", "node", "comp", "side", F.least("side", "other").alias("low"), F.greatest("side", "other").alias("high"))
+    schema = "leader binary, node binary"
+    return rows.join(nodes.select("node", "signature"), "node").groupBy("band", "low", "high").applyInArrow(_propose(nearest), schema).distinct()
+
+
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """k_id, k_text (see common.doc_key; rows as in df), and rep: the first (k_id, k_text) of the row's class."""
     docs = df.select(*common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
-    signed = common.cut(docs.mapInArrow(_sign, "k_id long, k_text long, node binary, bands array<long>"), "signatures")
-    nodes = common.cut(
-        signed.filter("node IS NOT NULL").groupBy("node").agg(F.min(F.struct("k_id", "k_text")).alias("k"), F.first("bands").alias("bands")).select("node", "k.k_id", "k.k_text", "bands"), "nodes"
-    )
-    rows = nodes.select("node", F.explode("bands").alias("band"))
+    signed = common.cut(docs.mapInArrow(_sign, "k_id long, k_text long, node binary, bands array<long>, signature binary"), "signatures")
+    known = signed.filter("node IS NOT NULL").groupBy("node").agg(F.min(F.struct("k_id", "k_text")).alias("k"), F.first("bands").alias("bands"), F.first("signature").alias("signature"))
+    nodes = common.cut(known.select("node", "k.k_id", "k.k_text", "bands", "signature"), "nodes")
+    rows = nodes.select("node", F.posexplode("bands").alias("band_no", "band"))
     first = rows.groupBy("band").agg(F.min("node").alias("leader"), F.count("*").alias("n")).filter("n > 1").drop("n")
     held = common.cut(rows.join(first, "band"), "buckets")
-    edges = None
-    comps = None
-    for step in range(ROUNDS + 1):
-        if held.isEmpty():
+    edges = comps = None
+    for nearest in (0, NEAREST, None):
+        pairs = held.filter("node > leader").select("leader", "node").distinct() if nearest == 0 else _proposed(held, comps, nodes, nearest)
+        pairs = common.cut(pairs, "pairs")
+        if pairs.isEmpty():
             break
-        if step < ROUNDS:
-            pairs = held.filter("node > leader")
-            pairs = pairs if comps is None else _apart(pairs, comps)
-        else:  # whatever is still apart in a bucket: every pair of different classes
-            side = held.filter("node > leader").select("band", F.col("node").alias("other"))
-            pairs = _apart(held.filter("node > leader").select("band", F.col("node").alias("leader")).join(side, "band").filter("leader < other").select("band", "leader", F.col("other").alias("node")), comps)
-        found = compare(common.cut(pairs.select("leader", "node").distinct(), "pairs"), nodes, docs)
+        found = compare(pairs, nodes, docs)
         edges = common.cut(found if edges is None else found.unionByName(edges), "links")
-        comps = common.cut(components(edges), "comps")
-        rest = held.filter("node > leader").drop("leader").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-        first = rest.groupBy("band").agg(F.min("node").alias("leader"), F.min("comp").alias("low"), F.max("comp").alias("high")).filter("low <> high").select("band", "leader")
-        held = common.cut(rest.select("band", "node").join(first, "band"), "buckets")
+        comps = components(edges)
     if comps is None:
         rep = nodes.select("node", F.struct("k_id", "k_text").alias("rep"))
     else:
@@ -215,12 +253,6 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return signed.select("k_id", "k_text", "node").join(rep, "node", "left").select("k_id", "k_text", F.coalesce("rep", F.struct("k_id", "k_text")).alias("rep"))
 
 
-def _apart(pairs: DataFrame, comps: DataFrame) -> DataFrame:
-    """Those pairs (leader, node) whose ends are not yet of one class."""
-    a, b = comps.select(F.col("node").alias("leader"), F.col("comp").alias("c_a")), comps.select("node", F.col("comp").alias("c_b"))
-    return pairs.join(a, "leader", "left").join(b, "node", "left").filter("coalesce(c_a, leader) <> coalesce(c_b, node)").drop("c_a", "c_b")
-
-
 def keep_first(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row of each class, with all its columns: the one with the least id; of equal rows, any."""
     found = classes(df, id_col, text_col).filter("rep.k_id = k_id AND rep.k_text = k_text").select("k_id", "k_text").distinct()
