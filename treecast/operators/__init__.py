@@ -1 +1,119 @@
-"""Part of treecast; see README.md."""
+"""Post-processing operators over streams: all are set-at-a-time and stay within the partition of a message."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+_HINT = {"merge": "merge", "hash": "shuffle_hash"}
+#: A node's value for a test; v as number where the constant is one, else as string. A failed cast is no match.
+_VALUE = "CASE kind WHEN 'attr' THEN attrs[name] WHEN 'text' THEN text ELSE CAST(pos AS STRING) END"
+_COMPARE = "CASE op WHEN '=' THEN {a} = {b} WHEN '!=' THEN {a} <> {b} WHEN '<' THEN {a} < {b} WHEN '<=' THEN {a} <= {b} WHEN '>' THEN {a} > {b} ELSE {a} >= {b} END"
+PREDICATE = f"IF(numeric, {_COMPARE.format(a='try_cast(v AS DOUBLE)', b='try_cast(constant AS DOUBLE)')}, {_COMPARE.format(a='v', b='constant')})"
+
+
+def indexed_selection(stream: DataFrame, nodes: DataFrame, selections: DataFrame, preds: DataFrame) -> DataFrame:
+    """sel_id, bound_len and the tuple for every selection that a tuple passes.
+
+    Predicates are grouped by signature (path, step, what is compared, operator). A tuple's value is looked up once for
+    a signature; equal constants are found by an equi-join on the value, others by comparing within the signature. A
+    selection of several predicates needs a hit of each."""
+    plain = stream.join(selections.filter("n_preds = 0"), "path_id").select("sel_id", "bound_len", "msg_id", "path_id", "last", "fields")
+    values = nodes.select("msg_id", F.col("pre").alias("node"), "attrs", "text", "pos")
+    signatures = F.broadcast(preds.select("path_id", "step", "kind", "name", "numeric").distinct())  # at most one for each predicate of the catalog
+    looked = stream.join(signatures, "path_id").withColumn("node", F.expr("fields[step - 1]")).join(values, ["msg_id", "node"]).withColumn("v", F.expr(_VALUE)).filter("v IS NOT NULL").drop("attrs", "text", "pos", "node")
+    keyed = looked.withColumn("k_num", F.expr("IF(numeric, try_cast(v AS DOUBLE), NULL)")).withColumn("k_str", F.expr("IF(numeric, NULL, v)"))
+    equal = preds.filter("op = '='").withColumn("c_num", F.expr("IF(numeric, try_cast(constant AS DOUBLE), NULL)")).withColumn("c_str", F.expr("IF(numeric, NULL, constant)"))
+    on = ["path_id", "step", "kind", "name", "numeric"]
+    hit = keyed.filter("NOT numeric OR k_num IS NOT NULL").alias("t").join(equal.alias("p"), [F.col(f"t.{c}") == F.col(f"p.{c}") for c in on] + [F.expr("t.k_num <=> p.c_num"), F.expr("t.k_str <=> p.c_str")])
+    hits = hit.select("p.sel_id", "p.pred_no", "t.msg_id", "t.path_id", "t.last", "t.fields")
+    ranged = looked.join(preds.filter("op <> '='"), on).filter(PREDICATE).select("sel_id", "pred_no", "msg_id", "path_id", "last", "fields")
+    tested = selections.filter("n_preds > 0").select("sel_id", "bound_len", "n_preds")
+    passed = hits.unionByName(ranged).join(tested, "sel_id")
+    single = passed.filter("n_preds = 1")
+    many = passed.filter("n_preds > 1").groupBy("sel_id", "bound_len", "n_preds", "msg_id", "path_id", "last", "fields").agg(F.count("*").alias("n")).filter("n = n_preds")
+    columns = ["sel_id", "bound_len", "msg_id", "path_id", "last", "fields"]
+    return plain.unionByName(single.select(*columns)).unionByName(many.select(*columns))
+
+
+def select_tuples(stream: DataFrame, nodes: DataFrame, step: int, kind: str, name: str, op: str, constant: str) -> DataFrame:
+    """The tuples whose node at a step (from 1) passes one test."""
+    from treecast.lang.paths import Pred
+
+    numeric = Pred(kind, name, op, constant).numeric
+    values = nodes.select("msg_id", F.col("pre").alias("node"), "attrs", "text", "pos")
+    test = {"kind": kind, "name": name, "op": op, "constant": constant}
+    rows = stream.withColumn("node", F.col("fields")[step - 1]).join(values, ["msg_id", "node"]).withColumns({k: F.lit(x) for k, x in test.items()} | {"numeric": F.lit(numeric)})
+    return rows.withColumn("v", F.expr(_VALUE)).filter(PREDICATE).select(*stream.columns)
+
+
+def dedupe(df: DataFrame, key: list[str], method: str = "hash") -> DataFrame:
+    """One row for each key: `hash` keeps a set, `scan` compares neighbours in key order, `none` trusts the planner."""
+    if method == "none":
+        return df
+    if method == "hash":
+        return df.dropDuplicates(key)
+    by = Window.partitionBy(*key[:-1]).orderBy(key[-1])
+    return df.withColumn("_before", F.lag(key[-1]).over(by)).filter(f"_before IS NULL OR _before <> {key[-1]}").drop("_before")
+
+
+def semi_join(left: DataFrame, right: DataFrame, key: list[str], method: str = "hash") -> DataFrame:
+    """Left rows with a partner; multiplicity on the right is ignored, so the right needs no dedupe."""
+    return left.join(right.hint(_HINT[method]), key, "left_semi")
+
+
+def semi_chain(left: DataFrame, where: DataFrame, most: int, method: str = "hash") -> DataFrame:
+    """A left-deep chain. left: left_id, n_where, msg_id, bound; where: left_id, ord, msg_id, bound."""
+    key = ["left_id", "msg_id", "bound"]
+    for i in range(1, most + 1):
+        passed = semi_join(left.filter(f"n_where >= {i}"), where.filter(f"ord = {i}").select(*key), key, method)
+        left = passed if i == 1 and most == 1 else passed.unionByName(left.filter(f"n_where < {i}"))
+    return left.filter("n_where >= 0")
+
+
+def where_counts(left: DataFrame, where: DataFrame) -> DataFrame:
+    """The same as the chain in one step for any number of conditions: as many different ones as there are."""
+    key = ["left_id", "msg_id", "bound"]
+    held = where.dropDuplicates([*key, "ord"]).groupBy(*key).agg(F.count("*").alias("held"))
+    return left.join(held, key, "left").filter("coalesce(held, 0) = n_where").drop("held")
+
+
+def filter_where(bound: DataFrame, matches: DataFrame, key: list[str]) -> DataFrame:
+    """Bound nodes for which the search below found a witness."""
+    return bound.join(matches.select(*key), key, "left_semi")
+
+
+def group_stream(pairs: DataFrame) -> DataFrame:
+    """One grouping of a return stream serves every outer join that reads it; duplicates fall within a group.
+
+    pairs: path_id, bound_len, msg_id, bound, last, dedupe."""
+    items = F.array_sort(F.when(F.max("dedupe"), F.collect_set("last")).otherwise(F.collect_list("last")))
+    return pairs.groupBy("path_id", "bound_len", "msg_id", "bound").agg(items.alias("items"))
+
+
+def nest_outer(left: DataFrame, groups: DataFrame, method: str = "hash") -> DataFrame:
+    """Every left row (path_id, bound_len, msg_id, bound, ...) with its list; without a partner the list is empty."""
+    joined = left.join(groups.hint(_HINT[method]), ["path_id", "bound_len", "msg_id", "bound"], "left")
+    return joined.withColumn("items", F.coalesce("items", F.expr("CAST(array() AS array<int>)")))
+
+
+def contains_join(above: DataFrame, below: DataFrame) -> DataFrame:
+    """Pairs of nodes of a message, one within the other: an equi-join on the message with an interval condition."""
+    a = above.select("msg_id", F.col("pre").alias("above"), F.col("end").alias("above_end"))
+    b = below.select("msg_id", F.col("pre").alias("below"))
+    return a.join(b, "msg_id").filter("below > above AND below <= above_end").select("msg_id", "above", "below")
+
+
+def value_join(left: DataFrame, right: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Tuples (msg_id, last) of two streams whose last nodes have equal text."""
+    text = nodes.select("msg_id", F.col("pre").alias("last"), "text").filter("text IS NOT NULL")
+    a = left.join(text, ["msg_id", "last"]).select("msg_id", F.col("last").alias("a"), "text", *[c for c in left.columns if c == "bound"])
+    b = right.join(text, ["msg_id", "last"]).select("msg_id", F.col("last").alias("b"), "text")
+    return a.join(b, ["msg_id", "text"]).drop("text")
+
+
+def previous_sibling(nodes: DataFrame) -> DataFrame:
+    """Each node with the sibling of its label before it, if any."""
+    by = Window.partitionBy("msg_id", "parent", "label").orderBy("pre")
+    return nodes.select("msg_id", "pre", F.lag("pre").over(by).alias("previous"))

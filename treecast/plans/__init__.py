@@ -1 +1,115 @@
-"""Part of treecast; see README.md."""
+"""Running a catalog over nodes: three share levels, all queries at once."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+from treecast import matching, model
+from treecast import operators as op
+from treecast.catalog import Catalog
+
+
+def _navigated(nodes: DataFrame, catalog: Catalog, bound: DataFrame, lefts: DataFrame, wanted: dict[int, int]) -> DataFrame:
+    """The part of the streams of `wanted` (path id to bound length) that lies below bound nodes, by subtree search."""
+    by_id = {i: p for p, i in catalog.paths.items()}
+    paths = {i: (k, by_id[i]) for i, k in wanted.items()}
+    # A path is searched below the nodes of its own binding path only.
+    prefixes = {p.bare(): i for p, i in catalog.paths.items()}
+    pairs = []
+    from treecast.lang.paths import PathExpr
+
+    for i, (k, p) in paths.items():
+        pairs.append((prefixes[PathExpr(p.steps[:k])], k, i))
+    table = model.small(nodes.sparkSession.createDataFrame(pairs, "b_path int, bound_len int, path_id int"), len(pairs))
+    starts = bound.join(table, ["b_path", "bound_len"]).select("path_id", "msg_id", "bound").distinct()
+    return matching.navigate(starts, nodes, paths)
+
+
+def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """left_id, merge, msg_id, bound after where; and the bound nodes with their binding path, before where."""
+    plans = catalog.plans()
+    b_sels = {p.binding for p in plans}
+    w_sels = {s for p in plans for s in p.where}
+    sel = F.col("sel_id")
+    hits = op.indexed_selection(stream, nodes, t["selections"].filter(sel.isin(*b_sels)) if len(b_sels) <= 1000 else t["selections"].join(t["lefts"].select("sel_id").distinct(), "sel_id", "left_semi"), t["preds"].join(t["lefts"].select("sel_id").distinct(), "sel_id", "left_semi"))
+    rows = hits.join(t["lefts"].drop("bound_len"), "sel_id").select("left_id", "n_where", "dedupe", "merge", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), F.col("path_id").alias("b_path"), "bound_len")
+    key = ["left_id", "msg_id", "bound"]
+    if catalog.opt == "none" or all(p.dedupe_binding for p in plans):
+        bound = op.dedupe(rows, key)
+    elif not any(p.dedupe_binding for p in plans):
+        bound = rows
+    else:
+        bound = op.dedupe(rows.filter("dedupe"), key).unionByName(rows.filter("NOT dedupe"))
+    before = bound
+    most = max((len(set(p.where)) for p in plans), default=0)
+    if most:
+        own = t["left_where"].select("sel_id").distinct()
+        if catalog.share == "for":
+            path_of = {s: k[:2] for k, s in catalog.selections.items()}
+            stream = _navigated(nodes, catalog, before, t["lefts"], dict(path_of[s] for s in w_sels))
+        w_hits = op.indexed_selection(stream, nodes, t["selections"].join(own, "sel_id", "left_semi"), t["preds"].join(own, "sel_id", "left_semi"))
+        where = w_hits.join(t["left_where"], "sel_id").select("left_id", "ord", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"))
+        if catalog.share == "for":
+            bound = op.where_counts(bound, where)
+        else:
+            parts = [(bound.filter(f"merge = {str(m).lower()}") if len({p.merge for p in plans}) > 1 else bound, "merge" if m else "hash") for m in sorted({p.merge for p in plans})]
+            done = [op.semi_chain(rows, where, most, method) for rows, method in parts]
+            bound = done[0] if len(done) == 1 else done[0].unionByName(done[1])
+    return bound.select("left_id", "merge", "msg_id", "bound"), before
+
+
+def return_pairs(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, before: DataFrame) -> DataFrame:
+    """path_id, bound_len, msg_id, bound, last, dedupe of all return streams."""
+    if catalog.share != "for_where_return":
+        stream = _navigated(nodes, catalog, before, t["lefts"], {r: p.bound_len for p in catalog.plans() for r, _ in p.returns})
+    return stream.join(t["groups"], "path_id").select("path_id", "bound_len", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), "last", "dedupe")
+
+
+def run(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> DataFrame:
+    """Flat extracts (model.EXTRACT): one row per node shown, and one with nulls for every empty list."""
+    spark = nodes.sparkSession
+    model.prepare(spark)
+    if not catalog.subs:
+        return spark.createDataFrame([], model.EXTRACT)
+    t = catalog.tables(spark)
+    stream = matching.match_paths(nodes, catalog, mode)
+    bound, before = left_sides(nodes, catalog, t, stream)
+    numbered = bound.withColumn("group_no", F.row_number().over(Window.partitionBy("left_id", "msg_id").orderBy("bound")))
+    groups = op.group_stream(return_pairs(nodes, catalog, t, stream, before))
+    # Queries come in here and only here: everything before is shared by all that have the same left side.
+    wanted = numbered.join(t["queries"], "left_id").join(t["returns"], "query_id")
+    merges = sorted({p.merge for p in catalog.plans()})
+    parts = [op.nest_outer(wanted.filter(f"merge = {str(m).lower()}") if len(merges) > 1 else wanted, groups, "merge" if m else "hash") for m in merges]
+    lists = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
+    return show(lists, nodes, {e for p in catalog.plans() for _, e in p.returns})
+
+
+def show(lists: DataFrame, nodes: DataFrame, emits: set[str]) -> DataFrame:
+    """Lists (query_id, group_no, bound, list_no, items, emit) to flat extracts, with values where they are asked for."""
+    flat = lists.select("msg_id", "query_id", "group_no", F.col("bound").alias("bound_pre"), "list_no", "emit", F.posexplode_outer("items").alias("item", "node_pre")).withColumn("item_no", F.col("item") + 1)
+    if emits - {""}:
+        values = nodes.select("msg_id", F.col("pre").alias("node_pre"), "attrs", "text", "pos")
+        value = F.expr("CASE WHEN emit = 'text' THEN text WHEN emit = 'position' THEN CAST(pos AS STRING) WHEN emit LIKE 'attr:%' THEN attrs[substring(emit, 6)] END")
+        flat = flat.join(values, ["msg_id", "node_pre"], "left").withColumn("item_value", value)
+    else:
+        flat = flat.withColumn("item_value", F.lit(None).cast("string"))
+    return flat.select("msg_id", "query_id", F.col("group_no").cast("int"), "bound_pre", "list_no", F.col("item_no").cast("int"), "node_pre", "item_value")
+
+
+def matches_only(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> DataFrame:
+    """Filtering alone: which message matches which query."""
+    model.prepare(nodes.sparkSession)
+    t = catalog.tables(nodes.sparkSession)
+    bound, _ = left_sides(nodes, catalog, t, matching.match_paths(nodes, catalog, mode))
+    return bound.select("msg_id", "left_id").distinct().join(t["queries"], "left_id").select("msg_id", "query_id")
+
+
+def factorised(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> tuple[DataFrame, DataFrame, DataFrame]:
+    """What to store where queries by far outnumber left sides: left extracts, shared groups, and the query table."""
+    model.prepare(nodes.sparkSession)
+    t = catalog.tables(nodes.sparkSession)
+    stream = matching.match_paths(nodes, catalog, mode)
+    bound, before = left_sides(nodes, catalog, t, stream)
+    return bound, op.group_stream(return_pairs(nodes, catalog, t, stream, before)), t["queries"].join(t["returns"], "query_id")
