@@ -21,29 +21,36 @@ from pyspark.sql import functions as F
 from treecast.llm import common
 
 RUN = 2
-_HAS_WORD = "x RLIKE '[^\\\\x20\\\\x09-\\\\x0D]'"
+#: SQL for the lines of a text, and for whether line x holds a word.
+_LINES = "split(coalesce(text, ''), '\\n', -1)"
+_HAS_WORD = "btrim(x, ' \\t\\r\\u000B\\u000C') <> ''"
+
+
+def _let(name: str, value: str, body: str) -> str:
+    """SQL that evaluates a value once, however often the body names it."""
+    return f"transform(array({value}), {name} -> {body})[0]"
 
 
 def _windows(docs: DataFrame, run: int) -> DataFrame:
     """k_id, k_text and windows: start, place of the fingerprint, its hash, and 128 bits of the lines."""
-    at = [f"h[s + {i}]" for i in range(run)]
+    at = [f"z.h[s + {i}]" for i in range(run)]
     place = "s"
     for i in range(1, run):
-        place = f"IF(h[s + {i}] <= h[{place}], s + {i}, {place})"
-    window = f"named_struct('s', s, 'p', {place}, 'fp', least({', '.join(at)}), 'w1', xxhash64({', '.join(at)}), 'w2', xxhash64({', '.join(x.replace('h[', 'g[') for x in at)}))"
-    return (
-        docs.withColumn("worded", F.expr(f"filter(split(text, '\\n', -1), x -> {_HAS_WORD})"))
-        .selectExpr("k_id", "k_text", "transform(worded, x -> xxhash64(x)) AS h", "transform(worded, x -> xxhash64('line', x)) AS g")
-        .selectExpr("k_id", "k_text", f"transform(IF(size(h) < {run}, cast(array() AS array<int>), sequence(0, size(h) - {run})), s -> {window}) AS windows")
-    )
+        place = f"IF(z.h[s + {i}] <= z.h[{place}], s + {i}, {place})"
+    window = f"named_struct('s', s, 'p', {place}, 'fp', {f'least({", ".join(at)})' if run > 1 else at[0]}, 'w1', xxhash64({', '.join(at)}), 'w2', xxhash64({', '.join(x.replace('z.h[', 'z.g[') for x in at)}))"
+    hashed = "named_struct('h', transform(w, x -> xxhash64(x)), 'g', transform(w, x -> xxhash64('line', x)))"
+    starts = f"IF(size(z.h) < {run}, cast(array() AS array<int>), sequence(0, size(z.h) - {run}))"
+    windows = _let("w", f"filter({_LINES}, x -> {_HAS_WORD})", _let("z", hashed, f"transform({starts}, s -> {window})"))
+    return docs.select("k_id", "k_text", F.expr(windows).alias("windows"))
 
 
 def later_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN) -> DataFrame:
     """k_id, k_text and starts: the windows of `run` worded lines that occur earlier in the corpus."""
     docs = df.select(*common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
     rows = _windows(docs, run)
-    marks = rows.selectExpr("explode(array_distinct(transform(windows, w -> struct(w.p, w.fp)))) AS m").groupBy("m.fp").count().filter("count > 1").select("fp")
-    places = rows.selectExpr("k_id", "k_text", "inline(windows)").join(marks, "fp", "left_semi").select("k_id", "k_text", "s", "w1", "w2")
+    # The outer forms of explode keep the optimiser from evaluating the windows a second time to test for emptiness.
+    marks = rows.selectExpr("explode_outer(array_distinct(transform(windows, w -> struct(w.p, w.fp)))) AS m").select("m.fp").filter("fp IS NOT NULL").groupBy("fp").count().filter("count > 1").select("fp")
+    places = rows.selectExpr("k_id", "k_text", "inline_outer(windows)").filter("fp IS NOT NULL").join(marks, "fp", "left_semi").select("k_id", "k_text", "s", "w1", "w2")
     first = places.groupBy("w1", "w2").agg(F.min(F.struct("k_id", "k_text", "s")).alias("first"), F.count("*").alias("n")).filter("n > 1").drop("n")
     later = places.join(first, ["w1", "w2"]).filter("struct(k_id, k_text, s) <> first")
     return later.groupBy("k_id", "k_text").agg(F.collect_set("s").alias("starts"))
@@ -52,10 +59,14 @@ def later_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def remove_runs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN) -> DataFrame:
     """The rows with the text less its later repeated runs, n_lines (with a word) and n_removed."""
     kept = [c for c in df.columns if c not in ("n_lines", "n_removed") or c == text_col]
-    keyed = df.select(F.struct(*kept).alias("row"), *common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
+    others = [c for c in kept if c != text_col]
+    keyed = df.select(F.struct(F.lit(0).alias("_none"), *others).alias("row"), *common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
     joined = keyed.join(later_copies(df, id_col, text_col, run), ["k_id", "k_text"], "left")
-    parts = joined.withColumn("lines", F.expr("split(coalesce(text, ''), '\\n', -1)")).withColumn("at", F.expr("filter(sequence(0, size(lines) - 1), i -> " + _HAS_WORD.replace("x ", "lines[i] ", 1) + ")"))
-    gone = parts.withColumn("gone", F.expr(f"IF(starts IS NULL, array(), transform(array_distinct(flatten(transform(starts, s -> sequence(s, s + {run - 1})))), p -> at[p]))"))
-    text = F.expr("IF(size(gone) = 0, text, array_join(transform(array_except(sequence(0, size(lines) - 1), gone), i -> lines[i]), '\\n'))")
-    columns = [text.alias(c) if c == text_col else F.col("row")[c].alias(c) for c in kept]
-    return gone.select(*columns, F.size("at").cast("long").alias("n_lines"), F.size("gone").cast("long").alias("n_removed"))
+    at = "filter(sequence(0, size(ls) - 1), i -> " + _HAS_WORD.replace("(x,", "(ls[i],") + ")"
+    gone = f"transform(array_distinct(flatten(transform(starts, s -> sequence(s, s + {run - 1})))), p -> at[p])"
+    text = "array_join(transform(array_except(sequence(0, size(ls) - 1), gone), i -> ls[i]), '\\n')"
+    made = _let("ls", _LINES, _let("at", at, _let("gone", gone, f"named_struct('text', {text}, 'n_lines', size(at), 'n_removed', size(gone))")))
+    same = f"named_struct('text', text, 'n_lines', size(filter({_LINES}, x -> {_HAS_WORD})), 'n_removed', 0)"
+    done = joined.select("row", F.expr(f"IF(starts IS NULL, {same}, {made})").alias("made"))
+    columns = [F.col("made.text").alias(c) if c == text_col else F.col("row")[c].alias(c) for c in kept]
+    return done.select(*columns, F.col("made.n_lines").cast("long").alias("n_lines"), F.col("made.n_removed").cast("long").alias("n_removed"))
