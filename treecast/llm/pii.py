@@ -64,20 +64,36 @@ def _spans(gap: str, hit: str, text: str, number: int, valid: str) -> str:
     return f"transform(filter({placed}, s -> {valid}), s -> named_struct('kind', {number}, 'start', s.start, 'end', s.start + s.n))"
 
 
+def _let(name: str, value: str, body: str) -> str:
+    """SQL that evaluates a value once, however often the body names it."""
+    return f"transform(array({value}), {name} -> {body})[0]"
+
+
 def base_spans(text: str = "text") -> Column:
     """All base spans of a text, by kind and start."""
+    return F.expr(_base_sql(text))
+
+
+def _base_sql(text: str = "text") -> str:
     each = [f"IF(`{text}` RLIKE {_quoted(test)}, {_spans(gap, hit, f'`{text}`', k, VALID[kind])}, cast(array() AS array<{SPAN}>))" for k, (kind, (test, gap, hit)) in enumerate(BASE.items())]
-    return F.expr(f"concat({', '.join(each)})")
+    return f"concat({', '.join(each)})"
+
+
+def _spans_sql(accepted: dict[str, tuple[int, float]]) -> str:
+    """SQL for a struct of base and of all spans, each evaluated once."""
+    if not accepted:
+        return _let("b", _base_sql(), "named_struct('base', b, 'spans', b)")
+    return _let("b", _base_sql(), f"named_struct('base', b, 'spans', array_sort(concat(b, {_added(accepted)})))")
 
 
 def _contexts(rows: DataFrame) -> DataFrame:
     """kind, pattern (the word or two words before a known span), and the identifier."""
-    one = rows.select("text", F.explode("known").alias("s")).select(
+    one = rows.select("text", F.explode_outer("known").alias("s")).filter("s IS NOT NULL").select(
         F.col("s.kind").alias("kind"), F.expr("substring(text, s.start + 1, s.end - s.start)").alias("what"), F.expr("substring(text, greatest(s.start - 80, 0) + 1, least(s.start, 80))").alias("before"), "s.start"
     )
     one = one.withColumn("words", F.expr(rf"filter(split(before, '[\\x20\\x09-\\x0D]+'), (w, i) -> w <> '' AND (i > 0 OR start <= 80))")).filter(r"before RLIKE '[\\x20\\x09-\\x0D]\\z'")
-    one = one.withColumn("pattern", F.expr("explode(filter(array(element_at(words, -1), IF(size(words) > 1, concat(words[size(words) - 2], ' ', words[size(words) - 1]), NULL)), p -> p IS NOT NULL))"))
-    return one.select("kind", "pattern", "what")
+    one = one.withColumn("pattern", F.expr("explode_outer(filter(array(element_at(words, -1), IF(size(words) > 1, concat(words[size(words) - 2], ' ', words[size(words) - 1]), NULL)), p -> p IS NOT NULL))"))
+    return one.filter("pattern IS NOT NULL").select("kind", "pattern", "what")
 
 
 def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
@@ -85,10 +101,11 @@ def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
     ones, twos = [p for p in patterns if " " not in p], [p for p in patterns if " " in p]
     last = sorted({p.split(" ")[-1] for p in patterns})
     listed = lambda x: ", ".join("'" + p.replace("\\", "\\\\").replace("'", "\\'") + "'" for p in x) or "NULL"
-    words = docs.select(F.expr(r"filter(split(text, '[\\x20\\x09-\\x0D]+'), w -> w <> '')").alias("w"))
-    hits = f"filter(sequence(0, size(w) - 2), i -> w[i] IN ({listed(last)}))"
-    found = words.filter("size(w) > 1").select(F.expr(f"flatten(transform({hits}, i -> array(IF(w[i] IN ({listed(ones)}), w[i], NULL), IF(i > 0 AND concat(w[i - 1], ' ', w[i]) IN ({listed(twos)}), concat(w[i - 1], ' ', w[i]), NULL))))").alias("p"))
-    return found.select(F.explode("p").alias("pattern")).filter("pattern IS NOT NULL").groupBy("pattern").agg(F.count("*").alias("places"))
+    one = "IF(w[i] IN ({ones}), w[i], NULL)".format(ones=listed(ones))
+    two = "IF(i > 0 AND concat(w[i - 1], ' ', w[i]) IN ({twos}), concat(w[i - 1], ' ', w[i]), NULL)".format(twos=listed(twos))
+    places = f"flatten(transform(filter(IF(size(w) < 2, cast(array() AS array<int>), sequence(0, size(w) - 2)), i -> w[i] IN ({listed(last)})), i -> array({one}, {two})))"
+    found = docs.select(F.expr("explode_outer(" + _let("w", r"filter(split(text, '[\\x20\\x09-\\x0D]+'), w -> w <> '')", places) + ")").alias("pattern"))
+    return found.filter("pattern IS NOT NULL").groupBy("pattern").agg(F.count("*").alias("places"))
 
 
 def _matches(patterns: dict[str, tuple[int, float]], text: str) -> str:
@@ -105,12 +122,12 @@ def _matches(patterns: dict[str, tuple[int, float]], text: str) -> str:
 
 
 def bootstrap(docs: DataFrame, rounds: int = ROUNDS) -> dict[str, tuple[int, float]]:
-    """Accepted patterns with kind and score. docs: text and base (its base spans)."""
+    """Accepted patterns with kind and score. docs: column text, without nulls."""
     accepted: dict[str, tuple[int, float]] = {}
     tried: set[str] = set()
-    some = docs.filter("size(base) > 0").select("text", F.col("base").alias("known"))
     for _ in range(rounds):
-        counts = _contexts(some).groupBy("kind", "pattern").agg(F.countDistinct("what").alias("support"), F.count("*").alias("known"))
+        known = docs.select("text", F.expr(_spans_sql(accepted) + ".spans").alias("known"))
+        counts = _contexts(known).groupBy("kind", "pattern").agg(F.countDistinct("what").alias("support"), F.count("*").alias("known"))
         best = counts.filter(F.col("support") >= SUPPORT).orderBy(F.desc("support"), "pattern", "kind").limit(CANDIDATES).collect()
         fresh = [r for r in best if r["pattern"] not in tried]
         if not fresh:
@@ -121,25 +138,22 @@ def bootstrap(docs: DataFrame, rounds: int = ROUNDS) -> dict[str, tuple[int, flo
         if not new:
             break
         accepted |= new
-        some = docs.select("text", F.expr(_added(accepted)).alias("added"), "base").select("text", F.concat("base", "added").alias("known")).filter("size(known) > 0")
     return accepted
 
 
 def _added(accepted: dict[str, tuple[int, float]]) -> str:
-    """SQL for what accepted patterns add to the base spans: it overlaps none of them, nor an earlier addition."""
-    if not accepted:
-        return f"cast(array() AS array<{SPAN}>)"
-    free = f"filter({_matches(accepted, 'text')}, s -> NOT exists(base, b -> b.start < s.end AND s.start < b.end))"
-    return f"flatten(transform(array(array_sort({free}, (a, b) -> IF(a.start < b.start, -1, IF(a.start > b.start, 1, a.kind - b.kind)))), z -> filter(z, (s, i) -> NOT exists(slice(z, 1, i), e -> e.end > s.start))))"
+    """SQL for what accepted patterns add to the base spans b: it overlaps none of them, nor an earlier addition."""
+    free = f"filter({_matches(accepted, 'text')}, s -> NOT exists(b, y -> y.start < s.end AND s.start < y.end))"
+    return f"flatten(transform(array(array_sort({free}, (a, y) -> IF(a.start < y.start, -1, IF(a.start > y.start, 1, a.kind - y.kind)))), z -> filter(z, (s, i) -> NOT exists(slice(z, 1, i), e -> e.end > s.start))))"
 
 
 def find(df: DataFrame, text_col: str = "text", rounds: int = ROUNDS) -> DataFrame:
     """The rows with base and spans: arrays of (kind number, start, end), by kind and start."""
     kept = [c for c in df.columns if c not in ("base", "spans") or c == text_col]
-    rows = df.select(F.struct(*kept).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("base", base_spans())
-    accepted = bootstrap(rows.select("text", "base"), rounds)
-    spans = F.expr(f"array_sort(concat(base, {_added(accepted)}))")
-    return rows.select(*(F.col("row")[c].alias(c) for c in kept), "base", spans.alias("spans"))
+    rows = df.select(F.struct(*kept).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    accepted = bootstrap(rows.select("text"), rounds)
+    found = rows.select("row", F.expr(_spans_sql(accepted)).alias("found"))
+    return found.select(*(F.col("row")[c].alias(c) for c in kept), F.col("found.base").alias("base"), F.col("found.spans").alias("spans"))
 
 
 def listed(spans: str) -> Column:
