@@ -13,28 +13,39 @@ _COMPARE = "CASE op WHEN '=' THEN {a} = {b} WHEN '!=' THEN {a} <> {b} WHEN '<' T
 PREDICATE = f"IF(numeric, {_COMPARE.format(a='try_cast(v AS DOUBLE)', b='try_cast(constant AS DOUBLE)')}, {_COMPARE.format(a='v', b='constant')})"
 
 
-def indexed_selection(stream: DataFrame, nodes: DataFrame, selections: DataFrame, preds: DataFrame) -> DataFrame:
+def indexed_selection(stream: DataFrame, nodes: DataFrame, selections: DataFrame, preds: DataFrame, kinds: frozenset[str] = frozenset({"plain", "equal", "range", "many"})) -> DataFrame:
     """sel_id, bound_len and the tuple for every selection that a tuple passes.
 
     Predicates are grouped by signature (path, step, what is compared, operator). A tuple's value is looked up once for
     a signature; equal constants are found by an equi-join on the value, others by comparing within the signature. A
-    selection of several predicates needs a hit of each."""
-    plain = stream.join(selections.filter("n_preds = 0"), "path_id").select("sel_id", "bound_len", "msg_id", "path_id", "last", "fields")
-    values = nodes.select("msg_id", F.col("pre").alias("node"), "attrs", "text", "pos")
-    signatures = F.broadcast(preds.select("path_id", "step", "kind", "name", "numeric").distinct())  # at most one for each predicate of the catalog
-    looked = stream.join(signatures, "path_id").withColumn("node", F.expr("fields[step - 1]")).join(values, ["msg_id", "node"]).withColumn("v", F.expr(_VALUE)).filter("v IS NOT NULL").drop("attrs", "text", "pos", "node")
-    keyed = looked.withColumn("k_num", F.expr("IF(numeric, try_cast(v AS DOUBLE), NULL)")).withColumn("k_str", F.expr("IF(numeric, NULL, v)"))
-    equal = preds.filter("op = '='").withColumn("c_num", F.expr("IF(numeric, try_cast(constant AS DOUBLE), NULL)")).withColumn("c_str", F.expr("IF(numeric, NULL, constant)"))
-    on = ["path_id", "step", "kind", "name", "numeric"]
-    hit = keyed.filter("NOT numeric OR k_num IS NOT NULL").alias("t").join(equal.alias("p"), [F.col(f"t.{c}") == F.col(f"p.{c}") for c in on] + [F.expr("t.k_num <=> p.c_num"), F.expr("t.k_str <=> p.c_str")])
-    hits = hit.select("p.sel_id", "p.pred_no", "t.msg_id", "t.path_id", "t.last", "t.fields")
-    ranged = looked.join(preds.filter("op <> '='"), on).filter(PREDICATE).select("sel_id", "pred_no", "msg_id", "path_id", "last", "fields")
-    tested = selections.filter("n_preds > 0").select("sel_id", "bound_len", "n_preds")
-    passed = hits.unionByName(ranged).join(tested, "sel_id")
-    single = passed.filter("n_preds = 1")
-    many = passed.filter("n_preds > 1").groupBy("sel_id", "bound_len", "n_preds", "msg_id", "path_id", "last", "fields").agg(F.count("*").alias("n")).filter("n = n_preds")
+    selection of several predicates needs a hit of each. `kinds`: what occurs among the selections, so that branches
+    for the rest are not even planned."""
     columns = ["sel_id", "bound_len", "msg_id", "path_id", "last", "fields"]
-    return plain.unionByName(single.select(*columns)).unionByName(many.select(*columns))
+    parts = []
+    if "plain" in kinds:
+        parts.append(stream.join(selections.filter("n_preds = 0"), "path_id").select(*columns))
+    if kinds & {"equal", "range"}:
+        on = ["path_id", "step", "kind", "name", "numeric"]
+        signatures = F.broadcast(preds.select(*on).distinct())  # at most one for each predicate of the catalog
+        values = nodes.select("msg_id", F.col("pre").alias("node"), "attrs", "text", "pos")
+        looked = stream.join(signatures, "path_id").withColumn("node", F.expr("fields[step - 1]")).join(values, ["msg_id", "node"]).withColumn("v", F.expr(_VALUE)).filter("v IS NOT NULL").drop("attrs", "text", "pos", "node")
+        hits = []
+        if "equal" in kinds:
+            keyed = looked.withColumn("k_num", F.expr("IF(numeric, try_cast(v AS DOUBLE), NULL)")).withColumn("k_str", F.expr("IF(numeric, NULL, v)"))
+            equal = preds.filter("op = '='").withColumn("c_num", F.expr("IF(numeric, try_cast(constant AS DOUBLE), NULL)")).withColumn("c_str", F.expr("IF(numeric, NULL, constant)"))
+            hit = keyed.filter("NOT numeric OR k_num IS NOT NULL").alias("t").join(equal.alias("p"), [F.col(f"t.{c}") == F.col(f"p.{c}") for c in on] + [F.expr("t.k_num <=> p.c_num"), F.expr("t.k_str <=> p.c_str")])
+            hits.append(hit.select("p.sel_id", "p.pred_no", "t.msg_id", "t.path_id", "t.last", "t.fields"))
+        if "range" in kinds:
+            hits.append(looked.join(preds.filter("op <> '='"), on).filter(PREDICATE).select("sel_id", "pred_no", "msg_id", "path_id", "last", "fields"))
+        found = hits[0] if len(hits) == 1 else hits[0].unionByName(hits[1])
+        passed = found.join(selections.filter("n_preds > 0").select("sel_id", "bound_len", "n_preds"), "sel_id")
+        if "many" in kinds:
+            passed = passed.groupBy("n_preds", *columns).agg(F.count("*").alias("n")).filter("n = n_preds")
+        parts.append(passed.select(*columns))
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
 
 
 def select_tuples(stream: DataFrame, nodes: DataFrame, step: int, kind: str, name: str, op: str, constant: str) -> DataFrame:

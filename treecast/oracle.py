@@ -48,10 +48,18 @@ def subscription_sql(sub: Subscription, query_id: int) -> str:
     for j, w in enumerate(sub.where):
         c, d, _ = path_sql(w, "b", f"w{j}_")
         where.append(f"EXISTS (SELECT 1 FROM {c} WHERE {d})")
-    bound = f"""SELECT b.*, row_number() OVER (PARTITION BY msg_id ORDER BY pre) AS group_no FROM (SELECT DISTINCT {k}.msg_id, {k}.pre, {k}."end" FROM {a} WHERE {b}) b WHERE {" AND ".join(where) or "true"}"""
+    order = "pre"
+    if sub.order_by is not None:
+        shown = lambda n: f"{n}.attrs['{sub.order_by.emit[5:]}']" if sub.order_by.emit else f"{n}.text"
+        if sub.order_by.steps:
+            c, d, last = path_sql(PathExpr(sub.order_by.steps), "b", "o")
+            order = f"(SELECT min({shown(last)}) FROM {c} WHERE {d}) NULLS LAST, pre"
+        else:
+            order = f"(SELECT {shown('o')} FROM n o WHERE o.msg_id = b.msg_id AND o.pre = b.pre) NULLS LAST, pre"
+    bound = f"""SELECT b.*, row_number() OVER (PARTITION BY msg_id ORDER BY {order}) AS group_no FROM (SELECT DISTINCT {k}.msg_id, {k}.pre, {k}."end" FROM {a} WHERE {b}) b WHERE {" AND ".join(where) or "true"}"""
     lists = []
     for j, r in enumerate(sub.returns, 1):
-        c, d, last = path_sql(r, "b", f"r{j}_")
+        c, d, last = path_sql(r, "b", f"r{j}_") if r.steps else ("n r", "r.msg_id = b.msg_id AND r.pre = b.pre", "r")
         value = {"": "NULL", "text": f"{last}.text", "position": f"{last}.pos"}.get(r.emit, f"{last}.attrs['{r.emit[5:]}']")
         items = f"SELECT DISTINCT b.msg_id, b.pre AS bound, {last}.pre AS node, CAST({value} AS VARCHAR) AS item_value FROM bound b, {c} WHERE {d}"
         lists.append(f"""SELECT bound.msg_id, {query_id}::BIGINT AS query_id, group_no::INT AS group_no, bound.pre::INT AS bound_pre, {j}::INT AS list_no,

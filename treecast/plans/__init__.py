@@ -27,13 +27,20 @@ def _navigated(nodes: DataFrame, catalog: Catalog, bound: DataFrame, lefts: Data
     return matching.navigate(starts, nodes, paths)
 
 
+def _hits(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, wanted: set[int], own: DataFrame) -> DataFrame:
+    """Hits of some selections, given as a set of ids and as a table of them."""
+    kinds = set()
+    for key, sel in catalog.selections.items():
+        if sel in wanted:
+            tests = [p for _, p in key[2]]
+            kinds |= {"equal" if p.op == "=" else "range" for p in tests} | ({"many"} if len(tests) > 1 else set()) | (set() if tests else {"plain"})
+    return op.indexed_selection(stream, nodes, t["selections"].join(own, "sel_id", "left_semi"), t["preds"].join(own, "sel_id", "left_semi"), frozenset(kinds))
+
+
 def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame) -> tuple[DataFrame, DataFrame]:
     """left_id, merge, msg_id, bound after where; and the bound nodes with their binding path, before where."""
     plans = catalog.plans()
-    b_sels = {p.binding for p in plans}
-    w_sels = {s for p in plans for s in p.where}
-    sel = F.col("sel_id")
-    hits = op.indexed_selection(stream, nodes, t["selections"].filter(sel.isin(*b_sels)) if len(b_sels) <= 1000 else t["selections"].join(t["lefts"].select("sel_id").distinct(), "sel_id", "left_semi"), t["preds"].join(t["lefts"].select("sel_id").distinct(), "sel_id", "left_semi"))
+    hits = _hits(nodes, catalog, t, stream, {p.binding for p in plans}, t["lefts"].select("sel_id").distinct())
     rows = hits.join(t["lefts"].drop("bound_len"), "sel_id").select("left_id", "n_where", "dedupe", "merge", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), F.col("path_id").alias("b_path"), "bound_len")
     key = ["left_id", "msg_id", "bound"]
     if catalog.opt == "none" or all(p.dedupe_binding for p in plans):
@@ -46,15 +53,16 @@ def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stre
     most = max((len(set(p.where)) for p in plans), default=0)
     if most:
         own = t["left_where"].select("sel_id").distinct()
+        w_sels = {s for p in plans for s in p.where}
         if catalog.share == "for":
             path_of = {s: k[:2] for k, s in catalog.selections.items()}
             stream = _navigated(nodes, catalog, before, t["lefts"], dict(path_of[s] for s in w_sels))
-        w_hits = op.indexed_selection(stream, nodes, t["selections"].join(own, "sel_id", "left_semi"), t["preds"].join(own, "sel_id", "left_semi"))
-        where = w_hits.join(t["left_where"], "sel_id").select("left_id", "ord", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"))
+        where = _hits(nodes, catalog, t, stream, w_sels, own).join(t["left_where"], "sel_id").select("left_id", "ord", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"))
         if catalog.share == "for":
             bound = op.where_counts(bound, where)
         else:
-            parts = [(bound.filter(f"merge = {str(m).lower()}") if len({p.merge for p in plans}) > 1 else bound, "merge" if m else "hash") for m in sorted({p.merge for p in plans})]
+            merges = sorted({p.merge for p in plans})
+            parts = [(bound.filter(f"merge = {str(m).lower()}") if len(merges) > 1 else bound, "merge" if m else "hash") for m in merges]
             done = [op.semi_chain(rows, where, most, method) for rows, method in parts]
             bound = done[0] if len(done) == 1 else done[0].unionByName(done[1])
     return bound.select("left_id", "merge", "msg_id", "bound"), before

@@ -1 +1,40 @@
-"""Part of treecast; see README.md."""
+"""Messages as they arrive: stateless matching in micro-batches, and assembly of messages from events."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from treecast import plans
+from treecast.catalog import Catalog
+from treecast.sources.levels import number_nodes
+
+
+def stream_extracts(elements: DataFrame, catalog: Callable[[], Catalog], depth: int, sink: str, checkpoint: str):
+    """Match a stream of elements (msg_id, key, label, attrs, text; a message within one batch) and append extracts.
+
+    The catalog is asked for anew in every batch, so subscriptions change between batches. A batch writes its own
+    folder and overwrites it when it is run again, so a restart adds nothing twice."""
+
+    def one(batch: DataFrame, number: int) -> None:
+        nodes = number_nodes(batch, depth)
+        plans.run(nodes, catalog()).write.mode("overwrite").parquet(f"{sink}/batch={number}")
+
+    return elements.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint)
+
+
+def assemble(events: DataFrame, kind: str = "session", width: str = "30 minutes", slide: str | None = None, watermark: str = "1 hour") -> DataFrame:
+    """Messages of one user's events in a session, tumbling or sliding window: user, start, end and events in order.
+
+    Events later than the watermark are dropped by Spark, as is usual for windows."""
+    by = F.session_window("ts", width) if kind == "session" else F.window("ts", width, slide) if slide else F.window("ts", width)
+    rows = events.withWatermark("ts", watermark).groupBy("user_id", by.alias("w"))
+    out = rows.agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type", "value", "props"))).alias("events"))
+    return out.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "events")
+
+
+def drop_resent(events: DataFrame, key: str = "event_id", watermark: str = "1 hour") -> DataFrame:
+    """Each event once within the watermark."""
+    return events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark([key])
