@@ -69,12 +69,12 @@ def _frontier(nodes: DataFrame, machine: Automaton) -> DataFrame:
     for level in range(1, depth + 1):
         below = tree.filter(F.col("level") == level).select("msg_id", F.col("parent").alias("node"), "pre", "label")
         reached = live.join(below, ["msg_id", "node"])
-        step = reached.join(moves.withColumnRenamed("label", "test"), "state").filter(f"(test = label OR test = '*') AND (axis = 'desc' OR coalesce(element_at(align, -1), 0) = {level - 1})".replace("element_at(align, -1)", "try_element_at(align, -1)"))
+        step = reached.join(moves.withColumnRenamed("label", "test"), "state").filter(f"(test = label OR test = '*') AND (axis = 'desc' OR coalesce(try_element_at(align, -1), 0) = {level - 1})")
         new = step.select("msg_id", F.col("pre").alias("node"), F.col("to_state").alias("state"), F.expr(f"concat(align, array({level}))").alias("align"), F.expr("concat(fields, array(pre))").alias("fields"))
         found = new.join(ends, "state").select("msg_id", "path_id", F.col("node").alias("last"), "align", "fields")
         out = found if out is None else out.unionByName(found)
         stay = reached.join(again, "state").select("msg_id", F.col("pre").alias("node"), "state", "align", "fields")
-        live = new.unionByName(stay)
+        live = model.cut(new.unionByName(stay))  # it is read twice on every level
     return out if out is not None else spark.createDataFrame([], model.STREAM)
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import tempfile
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -25,3 +27,11 @@ def small(df: DataFrame, n_rows: int) -> DataFrame:
 def by_message(nodes: DataFrame, partitions: int | None = None) -> DataFrame:
     """The one shuffle that a message-wise plan needs; sources of one row per message don't need even that."""
     return nodes.repartition(partitions, "msg_id") if partitions else nodes.repartition("msg_id")
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Cut the lineage by a checkpoint in the folder that the cluster names; one of our own only where there is none."""
+    context = df.sparkSession.sparkContext
+    if context._jsc.sc().getCheckpointDir().isEmpty():
+        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="treecast-"))
+    return df.checkpoint()

@@ -9,22 +9,20 @@ from pyspark.sql.window import Window
 from treecast import matching, model
 from treecast import operators as op
 from treecast.catalog import Catalog
+from treecast.lang.paths import PathExpr
 
 
-def _navigated(nodes: DataFrame, catalog: Catalog, bound: DataFrame, lefts: DataFrame, wanted: dict[int, int]) -> DataFrame:
-    """The part of the streams of `wanted` (path id to bound length) that lies below bound nodes, by subtree search."""
+def _navigated(nodes: DataFrame, catalog: Catalog, bound: DataFrame, wanted: set[tuple[int, int]]) -> DataFrame:
+    """The part of the streams of `wanted` (path id, bound length) that lies below bound nodes, by subtree search."""
     by_id = {i: p for p, i in catalog.paths.items()}
-    paths = {i: (k, by_id[i]) for i, k in wanted.items()}
+    # One path can go on from bindings of several lengths: each of them is searched under an id of its own.
+    own = {n: w for n, w in enumerate(sorted(wanted))}
     # A path is searched below the nodes of its own binding path only.
-    prefixes = {p.bare(): i for p, i in catalog.paths.items()}
-    pairs = []
-    from treecast.lang.paths import PathExpr
-
-    for i, (k, p) in paths.items():
-        pairs.append((prefixes[PathExpr(p.steps[:k])], k, i))
-    table = model.small(nodes.sparkSession.createDataFrame(pairs, "b_path int, bound_len int, path_id int"), len(pairs))
+    pairs = [(catalog.paths[PathExpr(by_id[i].steps[:k])], k, n, i) for n, (i, k) in own.items()]
+    table = model.small(nodes.sparkSession.createDataFrame(pairs, "b_path int, bound_len int, path_id int, true_id int"), len(pairs))
     starts = bound.join(table, ["b_path", "bound_len"]).select("path_id", "msg_id", "bound").distinct()
-    return matching.navigate(starts, nodes, paths)
+    found = matching.navigate(starts, nodes, {n: (k, by_id[i]) for n, (i, k) in own.items()})
+    return found.join(table.select("path_id", "true_id"), "path_id").drop("path_id").withColumnRenamed("true_id", "path_id")
 
 
 def _hits(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, wanted: set[int], own: DataFrame) -> DataFrame:
@@ -55,8 +53,7 @@ def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stre
         own = t["left_where"].select("sel_id").distinct()
         w_sels = {s for p in plans for s in p.where}
         if catalog.share == "for":
-            path_of = {s: k[:2] for k, s in catalog.selections.items()}
-            stream = _navigated(nodes, catalog, before, t["lefts"], dict(path_of[s] for s in w_sels))
+            stream = _navigated(nodes, catalog, before, {k[:2] for k, s in catalog.selections.items() if s in w_sels})
         where = _hits(nodes, catalog, t, stream, w_sels, own).join(t["left_where"], "sel_id").select("left_id", "ord", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"))
         if catalog.share == "for":
             bound = op.where_counts(bound, where)
@@ -70,9 +67,13 @@ def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stre
 
 def return_pairs(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, before: DataFrame) -> DataFrame:
     """path_id, bound_len, msg_id, bound, last, dedupe of all return streams."""
-    if catalog.share != "for_where_return":
-        stream = _navigated(nodes, catalog, before, t["lefts"], {r: p.bound_len for p in catalog.plans() for r, _ in p.returns})
-    return stream.join(t["groups"], "path_id").select("path_id", "bound_len", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), "last", "dedupe")
+    below = catalog.share != "for_where_return"
+    if below:
+        stream = _navigated(nodes, catalog, before, {(r, p.bound_len) for p in catalog.plans() for r, _ in p.returns})
+    rows = stream.join(t["groups"], "path_id")
+    if below:  # a search from another bound step than the group's is not the group's
+        rows = rows.filter("fields[bound_len - 1] IS NOT NULL AND forall(slice(fields, 1, bound_len - 1), x -> x IS NULL)")
+    return rows.select("path_id", "bound_len", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), "last", "dedupe" if not below else F.lit(True).alias("dedupe"))
 
 
 def run(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> DataFrame:
