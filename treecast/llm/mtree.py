@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 #: Entries of a page, rows of a part, queries of a block: bounds at any size of the input.
-PAGE, PART, BLOCK = 64, 20_000, 2_000
+PAGE, PART, BLOCK = 512, 20_000, 2_000
 #: Rows of the sample that gives queries a first k-th score.
 SAMPLE = 2_000
 #: Share of a distance by which bounds are widened, far above the rounding of double precision.
@@ -42,7 +42,7 @@ class Tree:
     """An M-tree over the rows of x (whole numbers), bulk-loaded."""
 
     def __init__(self, x: np.ndarray, ids: np.ndarray, reach: int, page: int = PAGE) -> None:
-        self.x, self.ids, self.page = x, ids, page
+        self.x, self.ids, self.page = x.astype(np.float64), ids, page  # whole numbers of this size are exact as floats
         rest = np.sqrt(np.maximum(reach - (x * x).sum(axis=1), 0.0))
         self.points = np.concatenate([x.astype(np.float64), rest[:, None]], axis=1)
         #: For each node: centre, radius, children (nodes) or rows, and their distances to the centre.
@@ -51,15 +51,16 @@ class Tree:
         self.kids: list[np.ndarray] = []
         self.leaf: list[bool] = []
         self.apart: list[np.ndarray] = []
+        #: What a search reads of a page: whole-number vectors and ids of a leaf, or centres and radii of children.
+        self.pages: list[tuple[np.ndarray, np.ndarray]] = []
         self.rng = np.random.default_rng(7)
         self.root = self._load(np.arange(len(x))) if len(x) else -1
-        self.radii = np.array(self.radius)
 
     def _load(self, rows: np.ndarray) -> int:
         """The node of these rows: a leaf page, or a page of nodes around routing objects chosen far from each other."""
         if len(rows) <= self.page:
             return self._node(self.points[rows].mean(axis=0), rows, True)
-        n = int(min(self.page, max(2, -(-len(rows) // (self.page // 2)))))
+        n = int(min(64, max(2, -(-len(rows) // (self.page // 2)))))
         tried = self.points[self.rng.choice(rows, min(len(rows), 4 * n), replace=False)]
         picked = [0]
         nearest = ((tried - tried[0]) ** 2).sum(axis=1)
@@ -85,13 +86,15 @@ class Tree:
         self.kids.append(kids)
         self.leaf.append(leaf)
         self.apart.append(apart)
+        self.pages.append((self.x[kids], self.ids[kids]) if leaf else (spots, np.array([self.radius[k] for k in kids])))
         return len(self.centre) - 1
 
     def search(self, q: np.ndarray, own: int, k: int, floor: int | None) -> list[tuple[int, int]]:
         """(score, id) of the k best rows but those of the query's own id, best first; those under `floor` may lack."""
         if self.root < 0:
             return []
-        wide = np.append(q.astype(np.float64), 0.0)
+        asked = q.astype(np.float64)
+        wide = np.append(asked, 0.0)
         norm = float((q * q).sum())
         reach = self.points[0] @ self.points[0]
         limit = lambda score: np.sqrt(max(norm + reach - 2.0 * score, 0.0)) * (1 + SLACK) + SLACK
@@ -105,9 +108,22 @@ class Tree:
                 break
             kids, apart = self.kids[node], self.apart[node]
             if self.leaf[node]:
-                kids = kids[np.abs(away - apart) <= top * (1 + SLACK) + SLACK]
-                scores = self.x[kids] @ q
-                for score, i in zip(scores.tolist(), self.ids[kids].tolist(), strict=True):
+                x, ids = self.pages[node]
+                near = np.abs(away - apart) <= top * (1 + SLACK) + SLACK
+                if not near.all():
+                    x, ids = x[near], ids[near]
+                scores = x @ asked
+                if len(best) == k:
+                    fine = scores >= best[0][0]
+                    ids, scores = ids[fine], scores[fine]
+                elif floor is not None:
+                    fine = scores >= floor
+                    ids, scores = ids[fine], scores[fine]
+                if len(ids) > 2 * k:  # no more than k of a page can matter, besides ties and the query's own rows
+                    keep = k + int((ids == own).sum())
+                    fine = scores >= np.partition(scores, -min(keep, len(scores)))[-min(keep, len(scores))]
+                    ids, scores = ids[fine], scores[fine]
+                for score, i in zip(scores.tolist(), ids.tolist(), strict=True):
                     if i != own:
                         if len(best) < k:
                             heapq.heappush(best, (score, -i))
@@ -116,14 +132,18 @@ class Tree:
                 if len(best) == k:
                     top = min(top, limit(best[0][0]))
             else:
-                kids = kids[np.abs(away - apart) - self.radii[kids] <= top * (1 + SLACK) + SLACK]
-                if len(kids):
-                    far = np.sqrt(_squares(np.array([self.centre[c] for c in kids]), wide[None])[:, 0])
-                    bounds = np.maximum(0.0, far - self.radii[kids])
-                    for b, c, f in zip(bounds.tolist(), kids.tolist(), far.tolist(), strict=True):
-                        if b <= top:
-                            heapq.heappush(heap, (b, c, f))
-        return [(score, -i) for score, i in sorted(best, key=lambda r: (-r[0], -r[1]))]
+                spots, radii = self.pages[node]
+                near = np.abs(away - apart) - radii <= top * (1 + SLACK) + SLACK
+                if near.any():
+                    if not near.all():
+                        spots, radii, kids = spots[near], radii[near], kids[near]
+                    gaps = spots - wide
+                    far = np.sqrt(np.einsum("ij,ij->i", gaps, gaps))
+                    bounds = np.maximum(0.0, far - radii)
+                    fine = bounds <= top
+                    for b, c, f in zip(bounds[fine].tolist(), kids[fine].tolist(), far[fine].tolist(), strict=True):
+                        heapq.heappush(heap, (b, c, f))
+        return [(int(score), -i) for score, i in sorted(best, key=lambda r: (-r[0], -r[1]))]
 
 
 def _squares(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -158,14 +178,14 @@ def top_k(df: DataFrame, queries: DataFrame, k: int) -> DataFrame:
     parts = max(1, -(-sizes["count"] // PART))
     # Any rows will do for a first k-th score: those of least hash, a bounded number.
     sample = df.orderBy(F.xxhash64("id"), "id").limit(SAMPLE).toArrow()
-    tried, tried_ids = _vectors(sample["vec"]), sample["id"].to_numpy()
+    tried, tried_ids = _vectors(sample["vec"]).astype(np.float64), sample["id"].to_numpy()
 
     def floors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, q = batch.column(0).to_numpy(), _vectors(batch.column(1))
             out = []
             for i, v in zip(ids.tolist(), q, strict=True):
-                scores = (tried @ v)[tried_ids != i]
+                scores = (tried @ v.astype(np.float64))[tried_ids != i]
                 out.append(int(np.partition(scores, -k)[-k]) if len(scores) >= k else None)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.int64())], names=["id", "vec", "floor"])
 
