@@ -25,6 +25,8 @@ from treecast.llm import common
 
 #: Bytes of a full shard, and how many runs of one tier are merged.
 TARGET, FAN_IN = 256_000_000, 4
+#: Groups that are merged by one job and one commit.
+GROUPS = 64
 #: A row's shard by name.
 FILE = "concat_ws('/', slice(split(_metadata.file_path, '/'), -2, 2))"
 
@@ -117,23 +119,22 @@ class Store:
                 if sum(x.n_bytes for x in run) >= self.target or not all_of_them and len(run) == self.fan_in:
                     groups.append(run)
                     run = []
-            if all_of_them and len(run) > 1:
+            if all_of_them and len(run) > 1 and len(groups) == 0:
                 groups.append(run)
         return groups
 
     def compact(self, all_of_them: bool = False) -> int:
-        """Merge until no tier has a group left; each turn is one job over all groups and one commit."""
+        """Merge until no tier has a group left; a turn is one job over some groups and one commit."""
         while groups := self.plan(self._live(was := self.manifest()), all_of_them):
-            merged = {s.name: k for k, g in enumerate(groups) for s in g}
-            rows = self._rows([s for g in groups for s in g], was)
-            table = self.spark.createDataFrame(list(merged.items()), "_treecast_file string, _treecast_group int")
-            placed = rows.withColumn("_treecast_file", F.expr(FILE)).join(table, "_treecast_file")
-            # Rows of one group go to one task and so to one file of about the target size.
-            dealt = placed.repartitionById(len(groups), F.col("_treecast_group")).select(*rows.columns)
+            groups = groups[:GROUPS]
+            merged = {s.name for g in groups for s in g}
+            # A group is read by one task and becomes one file of about the target size; nothing is shuffled.
+            parts = [self._rows(g, was).coalesce(1) for g in groups]
+            dealt = parts[0]
+            for p in parts[1:]:
+                dealt = dealt.union(p)
             kept = [s for s in self._live(was) if s.name not in merged]
-            self._commit(was, [*kept, *self._write(dealt)], rows.schema, "compact")
-            if all_of_them:
-                break
+            self._commit(was, [*kept, *self._write(dealt)], dealt.schema, "compact")
         return self.version()
 
     def _rows(self, shards: list[Shard], manifest: dict) -> DataFrame:
