@@ -37,6 +37,8 @@ SHINGLE, BANDS, ROWS = 5, 24, 5
 SIMILAR = (4, 5)
 #: Components that must agree for a comparison, and partners that a member proposes before it proposes all.
 AGREE, NEAREST = 80, 3
+#: Bytes of text that are shingled in one go.
+SHARD_BYTES = 3_000_000
 #: Members of a block of a large bucket.
 BUCKET_BLOCK = 1000
 #: Members that are compared with one leader in one go; more leaders' copies are made for more of them.
@@ -108,7 +110,7 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     names = ["k_id", "k_text", "node", "bands", "signature"]
     for batch in batches:
-        for at, part in shards(batch.column(2).cast(pa.large_string()), 8_000_000):
+        for at, part in shards(batch.column(2).cast(pa.large_string()), SHARD_BYTES):
             text, value, weight, own = shingles(part.to_pylist())
             some = np.unique(text)
             place = np.searchsorted(some, text)
@@ -129,19 +131,22 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows of one leader come together, its own text first; out come the linked pairs."""
     leader = bag = None
-    for batch in batches:
-        text, value, weight, own = shingles(batch.column(4).to_pylist())
-        cuts = np.searchsorted(text, np.arange(len(own) + 1))
-        out = []
-        for i, (lead, flag, node) in enumerate(zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)):
-            v, w = value[cuts[i] : cuts[i + 1]], weight[cuts[i] : cuts[i + 1]]
-            if flag == 0:
-                leader, bag = lead, (v, w)
-            elif leader == lead and linked(*bag, v, w):
-                out.append((lead, node))
-        if out:
-            a, b = zip(*out, strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], names=["a", "b"])
+    for whole in batches:
+        for at, part in shards(whole.column(4).cast(pa.large_string()), SHARD_BYTES):
+            batch = whole.slice(at, len(part))
+            text, value, weight, own = shingles(part.to_pylist())
+            cuts = np.searchsorted(text, np.arange(len(own) + 1))
+            out = []
+            for i, (lead, flag, node) in enumerate(zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)):
+                v, w = value[cuts[i] : cuts[i + 1]], weight[cuts[i] : cuts[i + 1]]
+                if flag == 0:
+                    leader, bag = lead, (v, w)
+                elif leader == lead and linked(*bag, v, w):
+                    out.append((lead, node))
+            if out:
+                a, b = zip(*out, strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], names=["a", "b"])
+        pa.default_memory_pool().release_unused()
 
 
 def linked(a: np.ndarray, n_a: np.ndarray, b: np.ndarray, n_b: np.ndarray) -> bool:
