@@ -74,13 +74,14 @@ def semi_join(left: DataFrame, right: DataFrame, key: list[str], method: str = "
     return left.join(right.hint(_HINT[method]), key, "left_semi")
 
 
-def semi_chain(left: DataFrame, where: DataFrame, most: int, method: str = "hash") -> DataFrame:
-    """A left-deep chain. left: left_id, n_where, msg_id, bound; where: left_id, ord, msg_id, bound."""
+def semi_chain(left: DataFrame, where: DataFrame, least: int, most: int, method: str = "hash") -> DataFrame:
+    """A left-deep chain. left: left_id, n_where, msg_id, bound; where: left_id, ord, msg_id, bound. least, most: how
+    many conditions the left sides have; those with fewer than the step's number pass by it."""
     key = ["left_id", "msg_id", "bound"]
     for i in range(1, most + 1):
-        passed = semi_join(left.filter(f"n_where >= {i}"), where.filter(f"ord = {i}").select(*key), key, method)
-        left = passed if i == 1 and most == 1 else passed.unionByName(left.filter(f"n_where < {i}"))
-    return left.filter("n_where >= 0")
+        passed = semi_join(left if i <= least else left.filter(f"n_where >= {i}"), where.filter(f"ord = {i}").select(*key), key, method)
+        left = passed if i <= least else passed.unionByName(left.filter(f"n_where < {i}"))
+    return left
 
 
 def where_counts(left: DataFrame, where: DataFrame) -> DataFrame:

@@ -60,7 +60,7 @@ def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stre
         else:
             merges = sorted({p.merge for p in plans})
             parts = [(bound.filter(f"merge = {str(m).lower()}") if len(merges) > 1 else bound, "merge" if m else "hash") for m in merges]
-            done = [op.semi_chain(rows, where, most, method) for rows, method in parts]
+            done = [op.semi_chain(rows, where, min(len(set(p.where)) for p in plans), most, method) for rows, method in parts]
             bound = done[0] if len(done) == 1 else done[0].unionByName(done[1])
     return bound.select("left_id", "merge", "msg_id", "bound"), before
 
