@@ -25,12 +25,13 @@ def to_rows(groups: DataFrame) -> DataFrame:
 
 def serialised(nodes: DataFrame) -> DataFrame:
     """msg_id, pre and xml of every node with its whole subtree: tokens of the nodes within, in order."""
-    esc = lambda c: F.replace(F.replace(F.replace(c, F.lit("&"), F.lit("&amp;")), F.lit("<"), F.lit("&lt;")), F.lit('"'), F.lit("&quot;"))
-    attrs = F.array_join(F.transform(F.array_sort(F.map_entries(F.coalesce("attrs", F.expr("CAST(map() AS map<string,string>)")))), lambda e: F.concat(F.lit(" "), e["key"], F.lit('="'), esc(F.coalesce(e["value"], F.lit(""))), F.lit('"'))), "")
-    start = nodes.select("msg_id", F.col("pre").alias("node"), F.explode("ancestors").alias("pre"), F.struct(F.col("pre").alias("at"), F.lit(0).alias("turn"), F.lit(0).alias("up"), F.concat(F.lit("<"), F.col("label"), attrs, F.lit(">"), esc(F.coalesce("text", F.lit("")))).alias("token")).alias("t"))
+    esc = "replace(replace(replace({}, '&', '&amp;'), '<', '&lt;'), '\"', '&quot;')"
+    shown = "array_join(transform(array_sort(map_keys(attrs)), k -> concat(' ', k, '=\"', " + esc.format("coalesce(attrs[k], '')") + ", '\"')), '')"
+    start = f"struct(pre AS place, 0 AS turn, 0 AS up, concat('<', label, coalesce({shown}, ''), '>', {esc.format("coalesce(text, '')")}) AS token)"
     # An end tag stands after the last node within; of several there, that of the deepest node comes first.
-    stop = nodes.select("msg_id", F.col("pre").alias("node"), F.explode("ancestors").alias("pre"), F.struct(F.col("end").alias("at"), F.lit(1).alias("turn"), (-F.col("level")).alias("up"), F.concat(F.lit("</"), F.col("label"), F.lit(">")).alias("token")).alias("t"))
-    return start.unionByName(stop).groupBy("msg_id", "pre").agg(F.array_join(F.transform(F.array_sort(F.collect_list("t")), lambda t: t["token"]), "").alias("xml"))
+    stop = "struct(`end` AS place, 1 AS turn, -level AS up, concat('</', label, '>') AS token)"
+    rows = nodes.selectExpr("msg_id", "ancestors", f"array({start}, {stop}) AS tokens").select("msg_id", F.explode("ancestors").alias("top"), "tokens")
+    return rows.groupBy("msg_id", "top").agg(F.expr("array_join(transform(array_sort(flatten(collect_list(tokens))), y -> y.token), '')").alias("xml")).withColumnRenamed("top", "pre")
 
 
 def render(extracts: DataFrame, nodes: DataFrame, subs: dict[int, Subscription]) -> DataFrame:
