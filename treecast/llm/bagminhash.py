@@ -9,11 +9,12 @@ the latest component of their document, which ends nearly all of them after one
 
 Signatures are cut into bands. Within a bucket (equal band) every document is compared with the first one, exactly, by
 multiset overlap, and linked documents meet in one class; so a group of copies costs one comparison for each of them.
-Buckets whose members are not yet of one class go on: members of different classes whose signatures agree in at least
-`AGREE` of the components are compared, first each with the few that agree most, then, where that didn't join them, with
-all. At a similarity of 0.8 the agreement of 120 components stays under that bound with a chance of 8e-5; apart
-from this and from the bands' own chance (7e-5), no link is lost, and nothing is capped. A pair is proposed only by the
-first bucket that it shares, and large buckets are dealt out in blocks.
+Buckets whose members are not yet of one class go on: their members get a long signature of 1000 components, and
+members of different classes whose signatures agree in at least `AGREE` short and `AGREE_LONG` long components are
+compared, first each with the few that agree most, then, where that didn't join them, with all. At a similarity of 0.8
+an agreement stays under its bound with a chance of some 1e-4; apart from this and from the bands' own chance (7e-5),
+no link is lost, and nothing is capped. A pair is proposed only by the first bucket that it shares, and large buckets
+are dealt out in blocks.
 
 Defined cases: texts with the same words are one node from the start, so copies cost nothing; a text without words is
 a class by itself; a null id takes part like any other and never names a class that also has an id; rows that repeat
@@ -35,8 +36,9 @@ from treecast.llm.bpe import shards
 SHINGLE, BANDS, ROWS = 5, 24, 5
 #: A pair is linked if overlap / union is at least this, as a fraction.
 SIMILAR = (4, 5)
-#: Components that must agree for a comparison, and partners that a member proposes before it proposes all.
-AGREE, NEAREST = 80, 3
+#: Components of a long signature; how many of either signature must agree for a comparison; and partners that a member
+#: proposes before it proposes all.
+LONG, AGREE, AGREE_LONG, NEAREST = 1000, 80, 752, 3
 #: Bytes of text that are shingled in one go.
 SHARD_BYTES = 3_000_000
 #: Members of a block of a large bucket.
@@ -128,6 +130,14 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(own)), batch.column(1).slice(at, len(own)), pa.array(nodes, pa.binary()), pa.array(rows, pa.list_(pa.int64())), pa.array(kept, pa.binary())], names=names)
 
 
+def _sign_long(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for at, part in shards(batch.column(1).cast(pa.large_string()), SHARD_BYTES // 3):
+            text, value, weight, own = shingles(part.to_pylist())
+            signed = (words.mix(signatures(text, value, weight, len(own), LONG)) >> np.uint64(32)).astype("<u4")
+            yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, len(own)), pa.array([x.tobytes() for x in signed], pa.binary())], names=["node", "long"])
+
+
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows of one leader come together, its own text first; out come the linked pairs."""
     leader = bag = None
@@ -198,6 +208,7 @@ def _propose(nearest: int | None):
     def run(table: pa.Table) -> pa.Table:
         nodes, own, comps, sides = table["node"].to_pylist(), table["band_no"][0].as_py(), table["comp"].to_pylist(), table["side"].to_numpy()
         signs = np.frombuffer(b"".join(table["signature"].to_pylist()), "<u4").reshape(len(nodes), BANDS * ROWS)
+        longs = np.frombuffer(b"".join(table["long"].to_pylist()), "<u4").reshape(len(nodes), LONG)
         of = {c: i for i, c in enumerate(dict.fromkeys(comps))}
         comp = np.array([of[c] for c in comps])
         main = np.bincount(comp).argmax()
@@ -212,8 +223,11 @@ def _propose(nearest: int | None):
             fine = np.flatnonzero(held >= AGREE)
             if len(fine):
                 fine = fine[same[fine].reshape(len(fine), BANDS, ROWS).all(axis=2).argmax(axis=1) == own]
+            if len(fine):
+                held = (longs[others[fine]] == longs[i]).sum(axis=1)
+                fine, held = fine[held >= AGREE_LONG], held[held >= AGREE_LONG]
             if nearest is not None and len(fine) > nearest:
-                fine = fine[np.argsort(-held[fine], kind="stable")[:nearest]]
+                fine = fine[np.argsort(-held, kind="stable")[:nearest]]
             out += [(min(nodes[i], nodes[j]), max(nodes[i], nodes[j])) for j in others[fine].tolist()]
         a, b = zip(*out, strict=True) if out else ((), ())
         return pa.table({"leader": pa.array(a, pa.binary()), "node": pa.array(b, pa.binary())})
@@ -221,14 +235,26 @@ def _propose(nearest: int | None):
     return run
 
 
-def _proposed(held: DataFrame, comps: DataFrame, nodes: DataFrame, nearest: int | None) -> DataFrame:
-    """Pairs to compare in the buckets (band, band_no, node) that still hold different classes."""
+def _unresolved(held: DataFrame, comps: DataFrame) -> DataFrame:
+    """The rows of buckets (band, band_no, node) that still hold different classes, with comp and blocks."""
     rows = held.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
     apart = rows.groupBy("band").agg(F.min("comp").alias("a"), F.max("comp").alias("b"), F.ceil(F.count("*") / BUCKET_BLOCK).cast("int").alias("blocks")).filter("a <> b").select("band", "blocks")
-    rows = rows.join(apart, "band").withColumn("side", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.expr("explode(sequence(0, blocks - 1))"))
+    return rows.join(apart, "band").select("band", "band_no", "node", "comp", "blocks")
+
+
+def _long_signatures(rows: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """node, signature and long for the nodes of some rows."""
+    own = nodes.join(rows.select("node").distinct(), "node", "left_semi").select("node", "k_id", "k_text", "signature")
+    # Rows repeated with the same id and text give a node more than once; they are all the same.
+    longs = docs.join(own.drop("signature"), ["k_id", "k_text"]).select("node", "text").mapInArrow(_sign_long, "node binary, long binary").groupBy("node").agg(F.first("long").alias("long"))
+    return common.cut(own.select("node", "signature").join(longs, "node"), "longs")
+
+
+def _proposed(rows: DataFrame, signs: DataFrame, nearest: int | None) -> DataFrame:
+    """Pairs to compare in unresolved buckets."""
+    rows = rows.withColumn("side", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.expr("explode(sequence(0, blocks - 1))"))
     rows = rows.select("band", "band_no", "node", "comp", "side", F.least("side", "other").alias("low"), F.greatest("side", "other").alias("high"))
-    schema = "leader binary, node binary"
-    return rows.join(nodes.select("node", "signature"), "node").groupBy("band", "low", "high").applyInArrow(_propose(nearest), schema).distinct()
+    return rows.join(signs, "node").groupBy("band", "low", "high").applyInArrow(_propose(nearest), "leader binary, node binary").distinct()
 
 
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -240,15 +266,21 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     rows = nodes.select("node", F.posexplode("bands").alias("band_no", "band"))
     first = rows.groupBy("band").agg(F.min("node").alias("leader"), F.count("*").alias("n")).filter("n > 1").drop("n")
     held = common.cut(rows.join(first, "band"), "buckets")
-    edges = comps = None
+    comps = signs = None
     for nearest in (0, NEAREST, None):
-        pairs = held.filter("node > leader").select("leader", "node").distinct() if nearest == 0 else _proposed(held, comps, nodes, nearest)
+        if nearest == 0:
+            pairs = held.filter("node > leader").select("leader", "node").distinct()
+        else:
+            rows = common.cut(_unresolved(held, comps), "unresolved")
+            signs = _long_signatures(rows, nodes, docs) if signs is None else signs
+            pairs = _proposed(rows, signs, nearest)
         pairs = common.cut(pairs, "pairs")
         if pairs.isEmpty():
             break
         found = compare(pairs, nodes, docs)
-        edges = common.cut(found if edges is None else found.unionByName(edges), "links")
-        comps = components(edges)
+        # What is known already goes in as stars, which settle at once.
+        known = None if comps is None else comps.filter("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))
+        comps = components(found if known is None else found.unionByName(known))
     if comps is None:
         rep = nodes.select("node", F.struct("k_id", "k_text").alias("rep"))
     else:
