@@ -49,7 +49,7 @@ def main() -> None:
     seconds: dict[str, float] = {}
     per_message: dict[str, float] = {}
     work: dict[str, dict[str, float]] = {}
-    for family, d1, q in (("order_feed", 2, int(os.environ.get("BENCH_Q_FLAT", "5000"))), ("outline", 3, int(os.environ.get("BENCH_Q_REC", "10000")))):
+    for family, d1, q in (("order_feed", 2, int(os.environ.get("BENCH_Q_FLAT", "1000"))), ("outline", 3, int(os.environ.get("BENCH_Q_REC", "1000")))):
         spec = levels.FAMILIES[family]()
         graph = ElementGraph(spec.edges, [spec.root])
         nodes = model.by_message(levels.build(spark, SF, spec), 2 * int(CPUS)).persist()
