@@ -124,6 +124,12 @@ def test_personal_data(spark):
     assert "0171" not in found[20]["m"] and found[21]["m"] == "nothing here" and "@" not in found[0]["m"]
 
 
+def test_personal_data_scores_every_supported_pattern(spark):
+    common_ones = [f"common{i} user{i}x{j}@mail.example.com common{i} nothing common{i} nothing" for i in range(300) for j in range(6)]
+    told = ["\n".join(common_ones), *(f"rare zz{i}@mail.example.com" for i in range(5)), "rare unseen7@localhost now"]
+    assert pii.find(docs(spark, told)).filter("doc_id = 6").select(pii.masked().alias("m")).first()["m"] == "rare <EMAIL> now"
+
+
 def test_lines(spark):
     texts = [None, "", "a b\nc d\ne f", "x\na b\nc d\ny", "a b\nz", "q\nq\nq"]
     rows = {r["doc_id"]: (r["text"], r["n_removed"]) for r in lines.remove_runs(docs(spark, texts)).collect()}

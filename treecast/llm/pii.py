@@ -7,8 +7,7 @@ corpus that follow it. Patterns that enough different identifiers support and wh
 follows them and looks like an identifier joins the known ones, and so on until a round accepts nothing new. In a text
 where identifiers stand in no telling context nothing is added.
 
-Only the `CANDIDATES` best-supported patterns of a round are scored (as usual in bootstrapping), and that bounds what
-the driver holds; their counts are over the whole corpus.
+Every pattern with enough support is scored, over the whole corpus and by joins; the driver holds the accepted ones only.
 
 Spans are code points, end exclusive. Defined cases: a null text is empty; repeated rows are handled each by itself; an
 empty table gives an empty result; columns named base or spans are replaced.
@@ -43,7 +42,9 @@ VALID = {
     "card": f"exists(array({_DIGITS}), d -> {_LUHN})",
     "phone": f"length({_DIGITS}) BETWEEN 8 AND 15",
 }
-ROUNDS, CANDIDATES = 3, 256
+ROUNDS = 3
+#: Up to so many last words of patterns, the places are narrowed to them before they are counted.
+BROADCAST = 100_000
 #: Different identifiers that a pattern needs, and the score from which it is accepted.
 SUPPORT, CONFIDENT = 5, 0.8
 SPAN = "struct<kind:int,start:bigint,end:bigint>"
@@ -96,16 +97,15 @@ def _contexts(rows: DataFrame) -> DataFrame:
     return one.filter("pattern IS NOT NULL").select("kind", "pattern", "what")
 
 
-def _occurrences(docs: DataFrame, patterns: list[str]) -> DataFrame:
-    """How often each pattern of a bounded list stands before any word, over all documents."""
-    ones, twos = [p for p in patterns if " " not in p], [p for p in patterns if " " in p]
-    last = sorted({p.split(" ")[-1] for p in patterns})
-    listed = lambda x: ", ".join("'" + p.replace("\\", "\\\\").replace("'", "\\'") + "'" for p in x) or "NULL"
-    one = "IF(w[i] IN ({ones}), w[i], NULL)".format(ones=listed(ones))
-    two = "IF(i > 0 AND concat(w[i - 1], ' ', w[i]) IN ({twos}), concat(w[i - 1], ' ', w[i]), NULL)".format(twos=listed(twos))
-    places = f"flatten(transform(filter(IF(size(w) < 2, cast(array() AS array<int>), sequence(0, size(w) - 2)), i -> w[i] IN ({listed(last)})), i -> array({one}, {two})))"
-    found = docs.select(F.expr("explode_outer(" + _let("w", r"filter(split(text, '[\\x20\\x09-\\x0D]+'), w -> w <> '')", places) + ")").alias("pattern"))
-    return found.filter("pattern IS NOT NULL").groupBy("pattern").agg(F.count("*").alias("places"))
+def _occurrences(docs: DataFrame, patterns: DataFrame) -> DataFrame:
+    """pattern and places: how often each of the given patterns (distinct) stands before any word, over all documents."""
+    places = "transform(IF(size(w) < 2, cast(array() AS array<int>), sequence(0, size(w) - 2)), i -> named_struct('a', IF(i > 0, w[i - 1], NULL), 'b', w[i]))"
+    found = docs.select(F.expr("inline_outer(" + _let("w", r"filter(split(text, '[\\x20\\x09-\\x0D]+'), w -> w <> '')", places) + ")")).filter("b IS NOT NULL")
+    lasts = patterns.select(F.substring_index("pattern", " ", -1).alias("b")).distinct()
+    if lasts.count() <= BROADCAST:
+        found = found.join(F.broadcast(lasts), "b", "left_semi")
+    each = found.select(F.expr("explode_outer(array(b, concat(a, ' ', b)))").alias("pattern")).filter("pattern IS NOT NULL")
+    return each.groupBy("pattern").agg(F.count("*").alias("places")).join(patterns, "pattern", "left_semi")
 
 
 def _matches(patterns: dict[str, tuple[int, float]], text: str) -> str:
@@ -124,17 +124,13 @@ def _matches(patterns: dict[str, tuple[int, float]], text: str) -> str:
 def bootstrap(docs: DataFrame, rounds: int = ROUNDS) -> dict[str, tuple[int, float]]:
     """Accepted patterns with kind and score. docs: column text, without nulls."""
     accepted: dict[str, tuple[int, float]] = {}
-    tried: set[str] = set()
     for _ in range(rounds):
         known = docs.select("text", F.expr(_spans_sql(accepted) + ".spans").alias("known"))
         counts = _contexts(known).groupBy("kind", "pattern").agg(F.countDistinct("what").alias("support"), F.count("*").alias("known"))
-        best = counts.filter(F.col("support") >= SUPPORT).orderBy(F.desc("support"), "pattern", "kind").limit(CANDIDATES).collect()
-        fresh = [r for r in best if r["pattern"] not in tried]
-        if not fresh:
-            break
-        tried |= {r["pattern"] for r in fresh}
-        places = {r["pattern"]: r["places"] for r in _occurrences(docs, sorted({r["pattern"] for r in fresh})).collect()}
-        new = {r["pattern"]: (r["kind"], r["known"] / places[r["pattern"]]) for r in fresh if places.get(r["pattern"]) and r["known"] / places[r["pattern"]] >= CONFIDENT}
+        supported = common.cut(counts.filter(F.col("support") >= SUPPORT), "patterns")
+        places = _occurrences(docs, supported.select("pattern").distinct())
+        scored = supported.join(places, "pattern").withColumn("score", F.col("known") / F.col("places")).filter(F.col("score") >= CONFIDENT)
+        new = {r["pattern"]: (r["kind"], r["score"]) for r in scored.collect() if r["pattern"] not in accepted}
         if not new:
             break
         accepted |= new
