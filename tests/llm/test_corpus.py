@@ -130,6 +130,18 @@ def test_personal_data_scores_every_supported_pattern(spark):
     assert pii.find(docs(spark, told)).filter("doc_id = 6").select(pii.masked().alias("m")).first()["m"] == "rare <EMAIL> now"
 
 
+def test_personal_data_scores_patterns_and_places_from_each_other(spark):
+    # "at" leads to an identifier at 12 of 17 places at first; two more become known by "reach at", which has 10 of 12.
+    told = [f"mail at s{i}@mail.example.com" for i in range(2)] + [f"reach at r{i}@mail.example.com" for i in range(10)] + ["reach at u1@localhost", "reach at u2@localhost"]
+    told += [f"q{i} at nothing" for i in range(2)] + ["w at unseen9@localhost now"]
+    # "to" stands before two kinds alike.
+    told += [f"a{i} to t{i}@mail.example.com" for i in range(6)] + [f"b{i} to +1 269 555 32{i}0" for i in range(6)] + ["c to unseen8@localhost now"]
+    scores = pii.bootstrap(docs(spark, told).select("text"))
+    assert (0, "reach at") in scores and (0, "at") in scores and (0, "to") in scores and (3, "to") in scores
+    found = {r["m"] for r in pii.find(docs(spark, told)).select(pii.masked().alias("m")).collect()}
+    assert {"w at <EMAIL> now", "c to <EMAIL> now"} <= found
+
+
 def test_lines(spark):
     texts = [None, "", "a b\nc d\ne f", "x\na b\nc d\ny", "a b\nz", "q\nq\nq"]
     rows = {r["doc_id"]: (r["text"], r["n_removed"]) for r in lines.remove_runs(docs(spark, texts)).collect()}

@@ -1,9 +1,11 @@
 """Personal data: base patterns as seeds, then bootstrapped contextual extraction, with DataFrame functions only.
 
-Seeds are the matches of four patterns. The words that stand before them are candidate patterns; a pattern and the
-places it precedes form a graph whose two sides score each other. A place's score is 1 if it is a known identifier,
-else the chance that one of its accepted patterns is right; a pattern's score is the mean score of all places in the
-corpus that follow it. Patterns that enough different identifiers support and whose score is high are accepted, what
+Seeds are the matches of four patterns. The word, and the two words, that stand before one are candidate patterns of its
+kind; a pattern and the places it precedes form a graph whose two sides score each other in every round. A place's score
+is 1 if a seed of the kind starts there, the chance that one of its accepted patterns is right if they found an
+identifier there, else 0; no pattern vouches for a place in its own score. A pattern's score is the mean score of all
+places in the corpus that follow it, less those that identifiers of other kinds take: these are settled, so a pattern
+may lead to several kinds. Patterns that enough different identifiers support and whose score is high are accepted, what
 follows them and looks like an identifier joins the known ones, and so on until a round accepts nothing new. In a text
 where identifiers stand in no telling context nothing is added.
 
@@ -15,10 +17,12 @@ empty table gives an empty result; columns named base or spans are replaced.
 
 from __future__ import annotations
 
+import itertools
 import re
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from treecast.llm import common
 
@@ -42,7 +46,8 @@ VALID = {
     "card": f"exists(array({_DIGITS}), d -> {_LUHN})",
     "phone": f"length({_DIGITS}) BETWEEN 8 AND 15",
 }
-ROUNDS = 3
+#: None: as many rounds as accept something new.
+ROUNDS = None
 #: Up to so many last words of patterns, the places are narrowed to them before they are counted.
 BROADCAST = 100_000
 #: Different identifiers that a pattern needs, and the score from which it is accepted.
@@ -80,7 +85,7 @@ def _base_sql(text: str = "text") -> str:
     return f"concat({', '.join(each)})"
 
 
-def _spans_sql(accepted: dict[str, tuple[int, float]]) -> str:
+def _spans_sql(accepted: dict[tuple[int, str], float]) -> str:
     """SQL for a struct of base and of all spans, each evaluated once."""
     if not accepted:
         return _let("b", _base_sql(), "named_struct('base', b, 'spans', b)")
@@ -88,13 +93,30 @@ def _spans_sql(accepted: dict[str, tuple[int, float]]) -> str:
 
 
 def _contexts(rows: DataFrame) -> DataFrame:
-    """kind, pattern (the word or two words before a known span), and the identifier."""
+    """kind, one and two (the word, and the two words, before a known span), the identifier, and whether it is a seed."""
     one = rows.select("text", F.explode_outer("known").alias("s")).filter("s IS NOT NULL").select(
-        F.col("s.kind").alias("kind"), F.expr("substring(text, s.start + 1, s.end - s.start)").alias("what"), F.expr("substring(text, greatest(s.start - 80, 0) + 1, least(s.start, 80))").alias("before"), "s.start"
+        F.col("s.kind").alias("kind"), F.expr("substring(text, s.start + 1, s.end - s.start)").alias("what"), F.expr("substring(text, greatest(s.start - 80, 0) + 1, least(s.start, 80))").alias("before"), "s.start", "s.seed"
     )
-    one = one.withColumn("words", F.expr(rf"filter(split(before, '[\\x20\\x09-\\x0D]+'), (w, i) -> w <> '' AND (i > 0 OR start <= 80))")).filter(r"before RLIKE '[\\x20\\x09-\\x0D]\\z'")
-    one = one.withColumn("pattern", F.expr("explode_outer(filter(array(element_at(words, -1), IF(size(words) > 1, concat(words[size(words) - 2], ' ', words[size(words) - 1]), NULL)), p -> p IS NOT NULL))"))
-    return one.filter("pattern IS NOT NULL").select("kind", "pattern", "what")
+    one = one.withColumn("words", F.expr(rf"filter(split(before, '[\\x20\\x09-\\x0D]+'), (w, i) -> w <> '' AND (i > 0 OR start <= 80))")).filter(r"before RLIKE '[\\x20\\x09-\\x0D]\\z' AND size(words) > 0")
+    return one.select("kind", F.expr("element_at(words, -1)").alias("one"), F.expr("IF(size(words) > 1, concat(words[size(words) - 2], ' ', words[size(words) - 1]), NULL)").alias("two"), "what", "seed")
+
+
+def _weighed(contexts: DataFrame, accepted: dict[tuple[int, str], float]) -> DataFrame:
+    """kind, pattern, support, known (places of identifiers of the kind), settled (of all kinds) and weight, the sum of
+    the known places' scores in millionths."""
+    value = "IF(seed, 1000000L, {other})"
+    if accepted:
+        listed = ", ".join(f"struct({kind}, {_quoted(pattern)}, {round(1e6 * score)}L)" for (kind, pattern), score in accepted.items())
+        scores = contexts.sparkSession.range(1).select(F.expr(f"inline(array({listed}))"))
+        for name in ("one", "two"):
+            contexts = contexts.join(F.broadcast(scores.toDF("kind", name, f"{name}_score")), ["kind", name], "left")
+    else:
+        contexts = contexts.selectExpr("*", "0L AS one_score", "0L AS two_score")
+    # At most one other pattern stands before a place, so its score is the chance that one of the others is right.
+    votes = ", ".join(f"named_struct('pattern', {own}, 'value', {value.format(other=f'coalesce({other}_score, 0L)')})" for own, other in (("one", "two"), ("two", "one")))
+    each = contexts.select("kind", "what", F.expr(f"inline_outer(array({votes}))")).filter("pattern IS NOT NULL")
+    found = each.groupBy("kind", "pattern").agg(F.countDistinct("what").alias("support"), F.count("*").alias("known"), F.sum("value").alias("weight"))
+    return found.withColumn("settled", F.sum("known").over(Window.partitionBy("pattern")))
 
 
 def _occurrences(docs: DataFrame, patterns: DataFrame) -> DataFrame:
@@ -108,11 +130,11 @@ def _occurrences(docs: DataFrame, patterns: DataFrame) -> DataFrame:
     return each.groupBy("pattern").agg(F.count("*").alias("places")).join(patterns, "pattern", "left_semi")
 
 
-def _matches(patterns: dict[str, tuple[int, float]], text: str) -> str:
+def _matches(patterns: dict[tuple[int, str], float], text: str) -> str:
     """SQL for the spans of identifier-like words after one of the accepted patterns of a kind."""
     out = []
     for kind in range(len(KINDS)):
-        own = [p for p, (k, _) in patterns.items() if k == kind]
+        own = [p for k, p in patterns if k == kind]
         if own:
             before = "|".join(r"[\x20\x09-\x0D]++".join(map(re.escape, p.split(" "))) for p in sorted(own, key=len, reverse=True))
             gap = rf"[\s\S]*?(?<![^\x20\x09-\x0D])(?:{before})[\x20\x09-\x0D]++"
@@ -121,29 +143,30 @@ def _matches(patterns: dict[str, tuple[int, float]], text: str) -> str:
     return f"concat({', '.join(out)})"
 
 
-def bootstrap(docs: DataFrame, rounds: int = ROUNDS) -> dict[str, tuple[int, float]]:
-    """Accepted patterns with kind and score. docs: column text, without nulls."""
-    accepted: dict[str, tuple[int, float]] = {}
-    for _ in range(rounds):
-        known = docs.select("text", F.expr(_spans_sql(accepted) + ".spans").alias("known"))
-        counts = _contexts(known).groupBy("kind", "pattern").agg(F.countDistinct("what").alias("support"), F.count("*").alias("known"))
-        supported = common.cut(counts.filter(F.col("support") >= SUPPORT), "patterns")
+def bootstrap(docs: DataFrame, rounds: int | None = ROUNDS) -> dict[tuple[int, str], float]:
+    """Scores of the accepted patterns by kind and pattern. docs: column text, without nulls."""
+    accepted: dict[tuple[int, str], float] = {}
+    for _ in itertools.count() if rounds is None else range(rounds):
+        marked = _let("k", _spans_sql(accepted), "transform(k.spans, s -> named_struct('kind', s.kind, 'start', s.start, 'end', s.end, 'seed', array_contains(k.base, s)))")
+        found = _weighed(_contexts(docs.select("text", F.expr(marked).alias("known"))), accepted)
+        supported = common.cut(found.filter(F.col("support") >= SUPPORT), "patterns")
         places = _occurrences(docs, supported.select("pattern").distinct())
-        scored = supported.join(places, "pattern").withColumn("score", F.col("known") / F.col("places")).filter(F.col("score") >= CONFIDENT)
-        new = {r["pattern"]: (r["kind"], r["score"]) for r in scored.collect() if r["pattern"] not in accepted}
-        if not new:
+        score = F.expr("least(1D, weight / 1e6D / greatest(places - (settled - known), known))")
+        scored = supported.join(places, "pattern").withColumn("score", score).filter(F.col("score") >= CONFIDENT)
+        passed = {(r["kind"], r["pattern"]): r["score"] for r in scored.select("kind", "pattern", "score").collect()}
+        if passed.keys() <= accepted.keys():
             break
-        accepted |= new
+        accepted |= passed
     return accepted
 
 
-def _added(accepted: dict[str, tuple[int, float]]) -> str:
+def _added(accepted: dict[tuple[int, str], float]) -> str:
     """SQL for what accepted patterns add to the base spans b: it overlaps none of them, nor an earlier addition."""
     free = f"filter({_matches(accepted, 'text')}, s -> NOT exists(b, y -> y.start < s.end AND s.start < y.end))"
     return f"flatten(transform(array(array_sort({free}, (a, y) -> IF(a.start < y.start, -1, IF(a.start > y.start, 1, a.kind - y.kind)))), z -> filter(z, (s, i) -> NOT exists(slice(z, 1, i), e -> e.end > s.start))))"
 
 
-def find(df: DataFrame, text_col: str = "text", rounds: int = ROUNDS) -> DataFrame:
+def find(df: DataFrame, text_col: str = "text", rounds: int | None = ROUNDS) -> DataFrame:
     """The rows with base and spans: arrays of (kind number, start, end), by kind and start."""
     kept = [c for c in df.columns if c not in ("base", "spans") or c == text_col]
     rows = df.select(F.struct(*kept).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
