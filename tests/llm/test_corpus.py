@@ -142,6 +142,18 @@ def test_personal_data_scores_patterns_and_places_from_each_other(spark):
     assert {"w at <EMAIL> now", "c to <EMAIL> now"} <= found
 
 
+def test_personal_data_finds_shapes_of_the_seeds(spark):
+    numbers = ["(269) 555-3296", "269 555 3296", "0171 1234567", "4111 1111 1111 1112", "0171-123456", "555-3296"]
+    mails, addresses = ["x" * 90 + "@localhost", "a@b"], ["2001:db8::1", "::1"]
+    told = [f"please call me +1 269 555 3{i}96 now" for i in range(100, 150)] + [f"card number 41111111111111{d} now" for d in ("11", "29", "37", "45", "52", "60", "78", "86", "94")]
+    told += [f"write to s{i}@mail.example.com now" for i in range(50)] + [f"host is 10.0.0.{i} now" for i in range(50)]
+    hidden = [("call me", "PHONE", n) for n in numbers] + [("card number", "CARD", numbers[3])] + [("write to", "EMAIL", m) for m in mails] + [("host is", "IP", x) for x in addresses]
+    told += [f"please {before} {what} now, {n}" for n, (before, _, what) in enumerate(hidden)] + ["please call me on 2 days"]
+    told += [f"ask to +1 269 555 3{i}96 now" for i in range(100, 150)] + [f"ask to t{i}@mail.example.com now" for i in range(50)] + ["ask to 0171-123456 or", "ask to u7@localhost or"]
+    masked = {r["m"] for r in pii.find(docs(spark, told)).select(pii.masked().alias("m")).collect()}
+    assert {f"please {before} <{kind}> now, {n}" for n, (before, kind, _) in enumerate(hidden)} | {"please call me on 2 days", "ask to <PHONE> or", "ask to <EMAIL> or"} <= masked
+
+
 def test_lines(spark):
     texts = [None, "", "a b\nc d\ne f", "x\na b\nc d\ny", "a b\nz", "q\nq\nq"]
     rows = {r["doc_id"]: (r["text"], r["n_removed"]) for r in lines.remove_runs(docs(spark, texts)).collect()}

@@ -5,7 +5,7 @@ kind; a pattern and the places it precedes form a graph whose two sides score ea
 is 1 if a seed of the kind starts there, the chance that one of its accepted patterns is right if they found an
 identifier there, else 0; no pattern vouches for a place in its own score. A pattern's score is the mean score of all
 places in the corpus that follow it, less those that identifiers of other kinds take: these are settled, so a pattern
-may lead to several kinds. Patterns that enough different identifiers support and whose score is high are accepted, what
+may lead to several kinds. What it may find has the shape of its kind's seeds, so numbers may hold single spaces. Patterns that enough different identifiers support and whose score is high are accepted, what
 follows them and looks like an identifier joins the known ones, and so on until a round accepts nothing new. In a text
 where identifiers stand in no telling context nothing is added.
 
@@ -46,6 +46,21 @@ VALID = {
     "card": f"exists(array({_DIGITS}), d -> {_LUHN})",
     "phone": f"length({_DIGITS}) BETWEEN 8 AND 15",
 }
+_SPACE = r"\x20\x09-\x0D"
+#: A token with a digit or an at sign, less the marks around it.
+_TOKEN = rf"(?=[^{_SPACE}0-9@]*+[0-9@]){{first}}(?:[^{_SPACE}]*[A-Za-z0-9)])?"
+#: 5 to 19 digits with brackets, dots, hyphens and single spaces between them; else a token.
+_NUMBER = rf"(?:[+(]{{0,2}}[0-9](?:(?:[().-]|\x20(?!\x20)){{0,3}}[0-9]){{4,18}}(?![A-Za-z0-9])\)?|{_TOKEN.replace('{first}', f'(?=[^{_SPACE}]{{5}})[A-Za-z0-9+(]')})"
+#: What may be found after a pattern of each kind: the shapes of the seeds, but looser. Fewer than 5 characters need an
+#: at sign within, or a dot or colon.
+FOUND = {
+    "email": _TOKEN.replace("{first}", rf"(?=[^{_SPACE}]{{5}}|[^{_SPACE}]*?@[A-Za-z0-9])[A-Za-z0-9+(]"),
+    "ip": _TOKEN.replace("{first}", rf"(?=[^{_SPACE}]{{5}}|[^{_SPACE}]*?[.:][A-Za-z0-9])[A-Za-z0-9+(:]"),
+    "card": _NUMBER,
+    "phone": _NUMBER,
+}
+#: Whether what was found, m, lacks the mark of its kind: such a span gives way to one of another kind at the same place.
+LOOSE = {"email": "NOT contains(m, '@')", "ip": "m RLIKE '[^0-9A-Fa-f.:]' OR NOT m RLIKE '[.:]'", "card": "m RLIKE '[A-Za-z@]'", "phone": "m RLIKE '[A-Za-z@]'"}
 #: None: as many rounds as accept something new.
 ROUNDS = None
 #: Up to so many last words of patterns, the places are narrowed to them before they are counted.
@@ -131,15 +146,14 @@ def _occurrences(docs: DataFrame, patterns: DataFrame) -> DataFrame:
 
 
 def _matches(patterns: dict[tuple[int, str], float], text: str) -> str:
-    """SQL for the spans of identifier-like words after one of the accepted patterns of a kind."""
+    """SQL for the spans of what looks like an identifier of a kind after one of its accepted patterns."""
     out = []
     for kind in range(len(KINDS)):
         own = [p for k, p in patterns if k == kind]
         if own:
             before = "|".join(r"[\x20\x09-\x0D]++".join(map(re.escape, p.split(" "))) for p in sorted(own, key=len, reverse=True))
             gap = rf"[\s\S]*?(?<![^\x20\x09-\x0D])(?:{before})[\x20\x09-\x0D]++"
-            hit = r"(?=[^\x20\x09-\x0D]*+(?<=[0-9@][^\x20\x09-\x0D]{0,64}))[A-Za-z0-9+(][^\x20\x09-\x0D]{3,62}[A-Za-z0-9)](?![^\x20\x09-\x0D]*[A-Za-z0-9])"
-            out.append(f"IF({text} RLIKE {_quoted(before)}, {_spans(gap, hit, text, kind, 'true')}, cast(array() AS array<{SPAN}>))")
+            out.append(f"IF({text} RLIKE {_quoted(before)}, {_spans(gap, FOUND[KINDS[kind]], text, kind, 'true')}, cast(array() AS array<{SPAN}>))")
     return f"concat({', '.join(out)})"
 
 
@@ -161,9 +175,12 @@ def bootstrap(docs: DataFrame, rounds: int | None = ROUNDS) -> dict[tuple[int, s
 
 
 def _added(accepted: dict[tuple[int, str], float]) -> str:
-    """SQL for what accepted patterns add to the base spans b: it overlaps none of them, nor an earlier addition."""
-    free = f"filter({_matches(accepted, 'text')}, s -> NOT exists(b, y -> y.start < s.end AND s.start < y.end))"
-    return f"flatten(transform(array(array_sort({free}, (a, y) -> IF(a.start < y.start, -1, IF(a.start > y.start, 1, a.kind - y.kind)))), z -> filter(z, (s, i) -> NOT exists(slice(z, 1, i), e -> e.end > s.start))))"
+    """SQL for what accepted patterns add to the base spans b: it overlaps none of them, nor an earlier addition; of two
+    that start together the longer comes first, then one that isn't loose."""
+    loose = "CASE s.kind " + " ".join(f"WHEN {k} THEN {re.sub(r'\bm\b', 'substring(text, cast(s.start + 1 AS int), cast(s.end - s.start AS int))', LOOSE[kind])}" for k, kind in enumerate(KINDS)) + " END"
+    free = f"transform(filter({_matches(accepted, 'text')}, s -> NOT exists(b, y -> y.start < s.end AND s.start < y.end)), s -> struct(s.start AS start, -s.end AS back, {loose} AS loose, s.kind AS kind))"
+    own = "named_struct('kind', s.kind, 'start', s.start, 'end', -s.back)"
+    return f"flatten(transform(array(array_sort({free})), z -> transform(filter(z, (s, i) -> NOT exists(slice(z, 1, i), e -> -e.back > s.start)), s -> {own})))"
 
 
 def find(df: DataFrame, text_col: str = "text", rounds: int | None = ROUNDS) -> DataFrame:
