@@ -31,8 +31,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Later copies of runs of lines go, and so do documents that have no word left for it."""
-    return _safely(docs, lambda df: lines.remove_runs(df).filter(r"n_removed = 0 OR text RLIKE '[^\\x20\\x09-\\x0D]'"))
+    """Later copies of lines go, also of single ones, and so do documents that have no word left for it."""
+    return _safely(docs, lambda df: lines.remove_runs(df, run=1).filter(r"n_removed = 0 OR text RLIKE '[^\\x20\\x09-\\x0D]'"))
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

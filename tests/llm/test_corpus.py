@@ -160,6 +160,12 @@ def test_lines(spark):
     assert rows == {0: (None, 0), 1: ("", 0), 2: ("a b\nc d\ne f", 0), 3: ("x\ny", 2), 4: ("a b\nz", 0), 5: ("q", 2)}
 
 
+def test_pipeline_removes_single_lines(spark):
+    texts = [f"a\n{TEXT}\nb", f"c\n{TEXT}\nd", TEXT, None, ""]
+    out = corpus_pipeline.line_dedup(spark, docs(spark, texts), "").collect()
+    assert {r["doc_id"]: r["text"] for r in out} == {0: texts[0], 1: "c\nd", 3: None, 4: ""}
+
+
 def test_packing(spark):
     sizes = [RNG.randint(1, 1023) for _ in range(2000)]
     counts = np.bincount(sizes, minlength=1024)
