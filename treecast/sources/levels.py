@@ -41,7 +41,8 @@ class Level:
 class TreeSpec:
     name: str
     tables: tuple[str, ...]
-    depth: int
+    #: None: as deep as the tables make it.
+    depth: int | None
     levels: tuple[Level, ...]
     edges: tuple[tuple[str, str], ...]
     root: str
@@ -126,8 +127,8 @@ def outline(v: int = 10, top: int = 3, fan: int = 4, docs_per_message: int = 1)
     return TreeSpec("outline", ("documents", "labels"), 7 + (docs_per_message > 1), tuple(levels), tuple(edges), "shelf" if docs_per_message > 1 else "book")
 
 
-def reply_chain(depth: int = 40) -> TreeSpec:
-    """Conversations whose turns nest in one another: the deepest recursion."""
+def reply_chain(depth: int | None = None) -> TreeSpec:
+    """Conversations whose turns nest in one another: the deepest recursion, as deep as the longest conversation."""
     turns = "SELECT conv_id, role, text AS said, row_number() OVER (PARTITION BY conv_id ORDER BY turn, role, text) AS n FROM conversations"
     key = "'0' || repeat('.2', CAST(n AS INT))"
     return TreeSpec(
@@ -183,11 +184,14 @@ def territory() -> TreeSpec:
 FAMILIES = {"order_feed": order_feed, "outline": outline, "reply_chain": reply_chain, "activity": activity, "territory": territory}
 
 
-def number_nodes(elements: DataFrame, depth: int) -> DataFrame:
+def number_nodes(elements: DataFrame, depth: int | None) -> DataFrame:
     """Nodes from elements (msg_id, key, label, attrs, text). One shuffle by message; an ancestor at a level is the
-    last node of that level so far, so running windows over one sort find them all, without a join."""
+    last node of that level so far, so running windows over one sort find them all, without a join. Where no depth is
+    given, the deepest element is looked up first."""
     order = Window.partitionBy("msg_id").orderBy("key")
     level = F.size(F.split("key", "[.]"))
+    if depth is None:
+        depth = elements.agg(F.max(level)).first()[0] or 1
     nodes = elements.withColumn("pre", F.row_number().over(order)).withColumn("level", level)
     so_far = order.rowsBetween(Window.unboundedPreceding, 0)
     nodes = nodes.withColumns(
