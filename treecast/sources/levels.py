@@ -46,6 +46,8 @@ class TreeSpec:
     levels: tuple[Level, ...]
     edges: tuple[tuple[str, str], ...]
     root: str
+    #: Placeholders of this specification, by dialect.
+    own: dict[str, dict[str, str]] = field(default_factory=dict)
 
     def sql(self, dialect: str) -> str:
         out = []
@@ -57,7 +59,7 @@ class TreeSpec:
                 attrs = f"MAP([{', '.join(f"'{k}'" for k, _ in pairs)}]::VARCHAR[], [{', '.join(v for _, v in pairs)}]::VARCHAR[])"
             out.append(f"SELECT CAST({level.msg} AS BIGINT) AS msg_id, {level.key} AS key, '{level.label}' AS label, {attrs} AS attrs, CAST({level.text} AS STRING) AS text FROM ({level.source}) s")
         text = "\nUNION ALL ".join(out)
-        for name, value in DIALECTS[dialect].items():
+        for name, value in (self.own.get(dialect, {}) | DIALECTS[dialect]).items():
             text = text.replace("{" + name + "}", value)
         return text
 
@@ -96,7 +98,8 @@ def order_feed(v: int = 10, feed_size: int = 10, repeats: int = 10_000) -> TreeS
 
 
 def outline(v: int = 10, top: int = 3, fan: int = 4, docs_per_message: int = 1) -> TreeSpec:
-    """Documents as books of nested sections, one for each line: sections recur."""
+    """Documents as books of nested sections, one for each line: sections recur, as deep as the longest document makes
+    them. The SQL for checking stops at four levels, so it differs for documents of more lines."""
     up = lambda x: div(f"{x} - {top}", fan)
     part = lambda x: "'.4' || " + pad(x, 6)
     bounds = [top]
@@ -109,7 +112,11 @@ def outline(v: int = 10, top: int = 3, fan: int = 4, docs_per_message: int = 1)
     book = "'0.' || " + pad("doc_id") if docs_per_message > 1 else "'0'"
     msg = div("doc_id", docs_per_message) if docs_per_message > 1 else "doc_id"
     section = f"{book} || CASE WHEN i < {bounds[0]} THEN {keys[0]} WHEN i < {bounds[1]} THEN {keys[1]} WHEN i < {bounds[2]} THEN {keys[2]} ELSE {keys[3]} END"
-    lines = "SELECT * FROM ({lines}) l WHERE i < " + str(bounds[3])
+    steps = "32" if fan > 1 else "i"
+    chained = f"aggregate(sequence(0, {steps}), named_struct('x', CAST(i AS BIGINT), 'k', ''), (a, n) -> IF(a.x < 0, a, named_struct('x', IF(a.x < {top}, -1L, {up('a.x')}), 'k', concat('.4', {pad('a.x')}, a.k))), a -> a.k)"
+    own = {"spark": {"section": f"{book} || {chained}", "kept": "i >= 0"}, "duckdb": {"section": section, "kept": f"i < {bounds[3]}"}}
+    section = "{section}"
+    lines = "SELECT * FROM ({lines}) l WHERE {kept}"
     figures = lines + " AND length(line) % 3 = 0"
     levels = [
         Level("book", "SELECT d.doc_id, lang, source, quality, toxic FROM documents d LEFT JOIN labels b ON d.doc_id = b.doc_id", msg, book, {"id": "doc_id", "lang": "lang", "source": "source", "quality": "quality", "toxic": "toxic"}),
@@ -124,7 +131,7 @@ def outline(v: int = 10, top: int = 3, fan: int = 4, docs_per_message: int = 1)
     if docs_per_message > 1:
         levels.insert(0, Level("shelf", f"SELECT DISTINCT {msg} AS m FROM documents", "m", "'0'"))
         edges.append(("shelf", "book"))
-    return TreeSpec("outline", ("documents", "labels"), 7 + (docs_per_message > 1), tuple(levels), tuple(edges), "shelf" if docs_per_message > 1 else "book")
+    return TreeSpec("outline", ("documents", "labels"), None, tuple(levels), tuple(edges), "shelf" if docs_per_message > 1 else "book", own)
 
 
 def reply_chain(depth: int | None = None) -> TreeSpec:
