@@ -72,13 +72,15 @@ def div(x: str, by: int) -> str:
     return f"CAST(floor(({x}) / {by}) AS BIGINT)"
 
 
-def order_feed(v: int = 10, feed_size: int = 10, repeats: int = 10_000) -> TreeSpec:
-    """Feeds of orders with customer, priority and line items: no label recurs."""
+def order_feed(v: int = 10, feed_size: int = 10, repeats: int | None = None) -> TreeSpec:
+    """Feeds of orders with customer, priority and line items: no label recurs. An order keeps all its line items unless
+    an experiment sets repeats; the SQL for checking keeps 10,000 at most."""
     feed = div("o_orderkey", feed_size)
     order = "'0.' || " + pad("o_orderkey")
     lines = f"""SELECT * FROM (SELECT l.*, o_orderkey, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax,
-      l_returnflag, l_linestatus, l_shipdate) AS rn FROM lineitem l JOIN orders ON l_orderkey = o_orderkey) r WHERE rn <= {repeats}"""
-    line = order + " || '.3' || " + pad("rn", 6)
+      l_returnflag, l_linestatus, l_shipdate) AS rn FROM lineitem l JOIN orders ON l_orderkey = o_orderkey) r WHERE {{repeats}}"""
+    line = order + " || '.3' || {rn}"
+    own = {"spark": {"repeats": "true" if repeats is None else f"rn <= {repeats}", "rn": pad("rn")}, "duckdb": {"repeats": f"rn <= {10_000 if repeats is None else repeats}", "rn": pad("rn", 6)}}
     return TreeSpec(
         "order_feed",
         ("orders", "lineitem", "customer", "part", "supplier"),
@@ -94,6 +96,7 @@ def order_feed(v: int = 10, feed_size: int = 10, repeats: int = 10_000) -> TreeS
         ),
         (("feed", "order"), ("order", "customer"), ("order", "priority"), ("order", "lineitem"), ("lineitem", "part"), ("lineitem", "supplier")),
         "feed",
+        own,
     )
 
 
