@@ -5,8 +5,6 @@ once for each distinct label path of the data, not for each node."""
 
 from __future__ import annotations
 
-from collections.abc import Iterable
-
 from treecast.lang.paths import PathExpr
 
 
@@ -66,8 +64,3 @@ class Automaton:
         """(state, axis, label, next state) rows, for joins."""
         return [(s, axis, label, to) for axis, moves in (("child", machine.child), ("desc", machine.desc)) for s, m in enumerate(moves) for label, to in m.items()]
 
-
-def anchors(labels: list[str], paths: Iterable[tuple[int, PathExpr]]) -> list[tuple[int, int, tuple[int, ...]]]:
-    """(path id, level of the node the relative path starts from, levels of its steps) that end at the last label."""
-    machine = Automaton.build(dict(paths))
-    return [(p, start, at) for start in range(len(labels)) for p, at in machine.run(labels, start)]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from treecast.kernel import Tree
+from treecast.tree import Tree
 from treecast.lang.paths import PathExpr
 from treecast.lang.subscriptions import Subscription
 
@@ -45,8 +45,8 @@ def brute_force(tree: Tree, sub: Subscription) -> list[tuple[int, int, int, list
         for j, r in enumerate(sub.returns, 1):
             if r.emit.startswith("let:"):
                 let = lets[r.emit[4:]]
-                own = {tree.text[n - 1] for n in reach(tree, b, let.value)} - {None}
-                nodes = [n for n in reach(tree, 0, let.path) if tree.text[n - 1] in own]
+                own = {tree.text[n - 1] for n in (reach(tree, b, let.value) if let.value.steps else [b])} - {None}
+                nodes = [n for n in reach(tree, 0, let.path) if any(tree.text[x - 1] in own for x in (reach(tree, n, let.key) if let.key else [n]))]
                 out.append((g, b, j, [(n, None) for n in nodes]))
             else:
                 out.append((g, b, j, [(n, _shown(tree, n, r.emit)) for n in reach(tree, b, PathExpr(r.steps))] if r.steps else [(b, _shown(tree, b, r.emit))]))

@@ -14,9 +14,9 @@ from pyspark.sql import DataFrame, SparkSession
 from treecast import claims, rewrite
 from treecast.automaton import Automaton
 from treecast.grammar import ElementGraph
-from treecast.lang.paths import PathExpr, Pred, extend
+from treecast.lang.paths import PathExpr, extend
 from treecast.lang.subscriptions import Subscription
-from treecast.model import small
+from treecast.model import BROADCAST_ROWS, small
 
 SHARES, LEVELS = ("for", "for_where", "for_where_return"), ("none", "query", "grammar")
 
@@ -136,27 +136,84 @@ class Catalog:
             out["dedupe", "all"] += p.dedupe_binding + sum(p.dedupe_returns)
         return dict(out)
 
-    def tables(self, spark: SparkSession) -> dict[str, DataFrame]:
-        """The catalog as DataFrames, hinted for broadcast within the bound of their size."""
+    def fits(self) -> bool:
+        """Whether the tables, and what is made of them row by row, are small enough to be broadcast."""
         plans = self.plans()
+        return max(sum(len(p.returns) for p in plans), sum(len(p.where) + 1 for p in plans), sum(len(k[2]) for k in self.selections)) <= BROADCAST_ROWS
+
+    def left_sides(self) -> dict[tuple, int]:
+        """Ids of the left sides (binding and where selections) that the queries have between them."""
         lefts: dict[tuple, int] = {}
-        for p in plans:
+        for p in self.plans():
             lefts.setdefault(self.left_key(p), len(lefts) + 1)
+        return lefts
+
+    def conditions(self) -> list[tuple[int, int, int, int]]:
+        """left_id, all bits, bit, sel_id of what a bound node must meet. A where path goes on from its binding path,
+        so a binding without tests of its own is no condition besides a where path."""
+        tested = {s: bool(k[2]) for k, s in self.selections.items()}
+        out = []
+        for (binding, where, _), left in self.left_sides().items():
+            sels = [binding] * (tested[binding] or not where) + list(where)
+            out += [(left, (1 << len(sels)) - 1, 1 << n, s) for n, s in enumerate(sels)]
+        return out
+
+    def pairs(self) -> list[tuple]:
+        """left_id, all bits, bit, and the two selections (where: None if there is none) of each shared join."""
+        out = []
+        for (binding, where, _), left in self.left_sides().items():
+            sels = list(where) or [None]
+            out += [(left, (1 << len(sels)) - 1, 1 << n, binding, s) for n, s in enumerate(sels)]
+        return out
+
+    def tables(self, spark: SparkSession) -> dict[str, DataFrame]:
+        """The catalog as DataFrames, hinted for broadcast within the bound of their size."""
+        plans = self.plans()
+        lefts = self.left_sides()
         left_of = {p.query_id: lefts[self.left_key(p)] for p in plans}
         one = {left_of[p.query_id]: p for p in plans}
-        sels = [(s, k[0], k[1], len(k[2])) for k, s in sorted(self.selections.items(), key=lambda x: x[1])]
-        preds = [(s, k[0], n, step, p.kind, p.name, p.op, p.numeric, _key(p)) for k, s in self.selections.items() for n, (step, p) in enumerate(k[2])]
+        groups: dict[tuple[int, int], bool] = {}
+        for p in plans:
+            for (r, _), d in zip(p.returns, p.dedupe_returns, strict=True):
+                groups[r, p.bound_len] = groups.get((r, p.bound_len), False) or d
         made = {
             "queries": ("query_id bigint, left_id int", [(p.query_id, left_of[p.query_id]) for p in plans]),
             "lefts": ("left_id int, sel_id int, bound_len int, n_where int, dedupe boolean, merge boolean", [(i, p.binding, p.bound_len, len(set(p.where)), p.dedupe_binding, p.merge) for i, p in sorted(one.items())]),
             "left_where": ("left_id int, ord int, sel_id int", [(i, n, s) for i, p in sorted(one.items()) for n, s in enumerate(sorted(set(p.where)), 1)]),
-            "returns": ("query_id bigint, list_no int, path_id int, bound_len int, emit string", [(p.query_id, n, r, p.bound_len, e) for p in plans for n, (r, e) in enumerate(p.returns, 1)]),
-            "groups": ("path_id int, bound_len int, dedupe boolean", sorted({(r, p.bound_len): (r, p.bound_len, d) for p in plans for (r, _), d in zip(p.returns, p.dedupe_returns, strict=True)}.values())),
-            "selections": ("sel_id int, path_id int, bound_len int, n_preds int", sels),
-            "preds": ("sel_id int, path_id int, pred_no int, step int, kind string, name string, op string, numeric boolean, constant string", preds),
+            "conditions": ("left_id int, full bigint, bit bigint, sel_id int", self.conditions() if self.widest() < 63 else []),
+            "returns": ("query_id bigint, left_id int, list_no int, path_id int, bound_len int, emit string", [(p.query_id, left_of[p.query_id], n, r, p.bound_len, e) for p in plans for n, (r, e) in enumerate(p.returns, 1)]),
+            "groups": ("path_id int, bound_len int, dedupe boolean", sorted((*k, d) for k, d in groups.items())),
         }
         return {name: small(spark.createDataFrame(rows, schema), len(rows)) for name, (schema, rows) in made.items()}
 
+    def selection_index(self, spark: SparkSession, wanted: set[int]) -> tuple[DataFrame, DataFrame, set[int], bool]:
+        """What op.indexed_selection takes for the given selections: signatures (path_id, sig_id, step, kind, name, op,
+        numeric), the index (sig_id, op, numeric, key, cs), the tested steps but the last, and whether a selection has
+        several predicates."""
+        lengths = {i: len(p) for p, i in self.paths.items()}
+        sigs: dict[tuple, int] = {}
+        index: dict[tuple, list[tuple]] = {}
+        steps, many = set(), False
+        for (path, k, preds, _), sel in self.selections.items():
+            if sel not in wanted:
+                continue
+            many |= len(preds) > 1
+            for n, (step, p) in enumerate(preds) if preds else ((0, (lengths[path], None)),):
+                if step != lengths[path]:
+                    steps.add(step)
+                shape = (path, step, p.kind, p.name, p.op, p.numeric) if p else (path, step, "text", "", "any", False)
+                sig = sigs.setdefault(shape, len(sigs) + 1)
+                entry = (float(p.value) if p and p.numeric else None, p.value if p and not p.numeric else None, sel, k, max(1, len(preds)), n)
+                index.setdefault((sig, shape[4], shape[5], p.value if p and p.op == "=" else ""), []).append(entry)
+        rows = [(sig, op, numeric, key, sorted(own, key=lambda e: (e[0] if numeric else e[1] or "", e[2], e[5]))) for (sig, op, numeric, key), own in index.items()]
+        return (
+            small(spark.createDataFrame([(shape[0], sig, *shape[1:]) for shape, sig in sigs.items()], "path_id int, sig_id int, step int, kind string, name string, op string, numeric boolean"), len(sigs)),
+            small(spark.createDataFrame(rows, "sig_id int, op string, numeric boolean, key string, cs array<struct<x:double,s:string,sel_id:int,bound_len:int,n_preds:int,pred_no:int>>"), len(rows)),
+            steps,
+            many,
+        )
+
+    def widest(self) -> int:
+        """The most conditions that a left side has."""
+        return max((len(where) + 1 for _, where, _ in self.left_sides()), default=0)
 
-def _key(p: Pred) -> str:
-    return repr(float(p.value)) if p.numeric else p.value

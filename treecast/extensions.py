@@ -40,34 +40,57 @@ def _below(nodes: DataFrame, sub: Subscription, path: PathExpr) -> DataFrame:
     return tuples(nodes, extend(sub.binding.bare(), path)).select("msg_id", F.col("fields")[k - 1].alias("bound"), "last").distinct()
 
 
-def let_lists(nodes: DataFrame, sub: Subscription, name: str) -> DataFrame:
-    """msg_id, bound and items: the nodes of a let. Values of bound nodes and let nodes meet in one equi-join."""
-    let = next(x for x in sub.lets if x.name == name)
-    values = _below(nodes, sub, let.value)
-    found = op.value_join(values, tuples(nodes, let.path), nodes).select("msg_id", "bound", F.col("b").alias("last"))
-    return found.groupBy("msg_id", "bound").agg(F.array_sort(F.collect_set("last")).alias("items"))
-
+def let_lists(nodes: DataFrame, sub: Subscription, name: str, bound: DataFrame | None = None) -> DataFrame:
+    """msg_id, bound and items: the nodes of a let, in order, for bound nodes that have some. The two streams meet in one
+    equi-join on the value.
 
-def run_extended(nodes: DataFrame, subs: dict[int, Subscription]) -> DataFrame:
-    """Flat extracts of subscriptions with extensions."""
+    bound: only these bound nodes matter (msg_id, bound), so the semijoins of where come before the join on values."""
+    let = next(x for x in sub.lets if x.name == name)
+    if let.value.steps:
+        values = _below(nodes, sub, let.value)
+    else:  # the binding path itself meets the let path: no join of its own for the values
+        values = bound if bound is not None else tuples(nodes, sub.binding).select("msg_id", F.col("last").alias("bound")).distinct()
+        values = values.select("msg_id", "bound", F.col("bound").alias("last"))
+    if bound is not None and let.value.steps:
+        values = values.join(bound.select("msg_id", "bound"), ["msg_id", "bound"], "left_semi")
+    k = len(let.path)
+    keyed = tuples(nodes, extend(let.path, let.key) if let.key else let.path).select("msg_id", F.col("fields")[k - 1].alias("shown"), "last")
+    found = op.value_join(values, keyed, nodes).select("msg_id", "bound", F.col("shown").alias("last")).distinct()
+    return op.collapse(found, ["msg_id", "bound"])
+
+
+def run_extended(nodes: DataFrame, subs: dict[int, Subscription], shortcuts: bool = True) -> DataFrame:
+    """Flat extracts of subscriptions with extensions.
+
+    A let is a sub-plan right before the semijoins of where: the bound nodes, left-outer-joined with the let's nodes,
+    ordered and collapsed to one row each. shortcuts: conditions don't look at lets, so their semijoins go below that
+    sub-plan; and a let is only shown, so its lists come in with the outer join that makes the groups."""
     model.prepare(nodes.sparkSession)
     out = None
     for query_id, sub in sorted(subs.items()):
         k = len(sub.binding)
         bound = tuples(nodes, sub.binding).select("msg_id", F.col("fields")[k - 1].alias("bound")).distinct()
+        names = [] if shortcuts else [let.name for let in sub.lets]
+        for n in names:
+            bound = bound.join(let_lists(nodes, sub, n).withColumnRenamed("items", f"let_{n}"), ["msg_id", "bound"], "left")
         for w in sub.where:
             bound = bound.join(_below(nodes, sub, w).select("msg_id", "bound"), ["msg_id", "bound"], "left_semi")
         bound = _ordered(nodes, sub, bound)
+        key = ["msg_id", "bound", "group_no"]
         for j, r in enumerate(sub.returns, 1):
-            if r.emit.startswith("let:"):
-                lists = let_lists(nodes, sub, r.emit[4:])
-            elif r.steps:
-                lists = _below(nodes, sub, r).groupBy("msg_id", "bound").agg(F.array_sort(F.collect_set("last")).alias("items"))
+            emit = "" if r.emit.startswith("let:") else r.emit
+            if r.emit.startswith("let:") and not shortcuts:
+                rows = bound.select(*key, F.col(f"let_{r.emit[4:]}").alias("items"))
             else:
-                lists = bound.select("msg_id", "bound", F.array("bound").alias("items"))
-            rows = bound.join(lists, ["msg_id", "bound"], "left").withColumns({"query_id": F.lit(query_id).cast("long"), "list_no": F.lit(j), "emit": F.lit("" if r.emit.startswith("let:") else r.emit)})
-            rows = rows.withColumn("items", F.coalesce("items", F.expr("CAST(array() AS array<int>)")))
-            shown = show(rows, nodes, {"" if r.emit.startswith("let:") else r.emit})
+                if r.emit.startswith("let:"):
+                    lists = let_lists(nodes, sub, r.emit[4:], bound)
+                elif r.steps:
+                    lists = op.collapse(_below(nodes, sub, r).distinct(), ["msg_id", "bound"])
+                else:
+                    lists = bound.select("msg_id", "bound", F.array("bound").alias("items"))
+                rows = bound.select(*key).join(lists, ["msg_id", "bound"], "left")
+            rows = rows.withColumns({"query_id": F.lit(query_id).cast("long"), "list_no": F.lit(j), "emit": F.lit(emit), "items": F.coalesce("items", F.expr("CAST(array() AS array<int>)"))})
+            shown = show(rows, nodes, {emit})
             out = shown if out is None else out.unionByName(shown)
     return out if out is not None else nodes.sparkSession.createDataFrame([], model.EXTRACT)
 
@@ -87,5 +110,6 @@ def _ordered(nodes: DataFrame, sub: Subscription, bound: DataFrame) -> DataFrame
 
 
 def aggregate_lists(extracts: DataFrame) -> DataFrame:
-    """Count and, for numeric values, sum of every list."""
-    return extracts.groupBy("msg_id", "query_id", "group_no", "list_no").agg(F.count("node_pre").alias("n"), F.sum(F.expr("try_cast(item_value AS DOUBLE)")).alias("total"))
+    """Count, sum, least and greatest of every list; values that are no whole numbers count, but add nothing."""
+    value = F.expr("try_cast(item_value AS BIGINT)")
+    return extracts.groupBy("msg_id", "query_id", "group_no", "list_no").agg(F.count("node_pre").alias("n"), F.sum(value).alias("total"), F.min(value).alias("least"), F.max(value).alias("greatest"))

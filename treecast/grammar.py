@@ -99,6 +99,20 @@ class ElementGraph:
 
         return sum(count(v) for v in starts & between)
 
+    def label_paths(self, most: int) -> list[tuple[str, ...]] | None:
+        """All walks from the roots; None where a loop makes them endless or there are more than `most`."""
+        if any(self.on_loop(a) for a in self.below):
+            return None
+        out: list[tuple[str, ...]] = []
+        todo = [(r,) for r in self.roots]
+        while todo:
+            if len(out) + len(todo) > most:
+                return None
+            walk = todo.pop()
+            out.append(walk)
+            todo += [(*walk, b) for b in self.below[walk[-1]]]
+        return sorted(out)
+
     def step_labels(self, steps: Iterable[tuple[str, str]]) -> list[frozenset[str]]:
         """For each (axis, label) step the labels that it can take; a wildcard takes all that fit."""
         out: list[frozenset[str]] = []

@@ -1,339 +1,13 @@
-"""One message at a time, in plain Python: trees, matching with a stack, and plans with counters.
+"""One message at a time, in plain Python: what Spark runs over the rows of a message.
 
 It is the mode in which the operators are the textbook ones, merge and scan included, and in which every piece of work
-is counted and timed. Spark runs it over packed messages; nothing here knows Spark."""
+is counted and timed. Trees and matching are in `tree`, operators and their executor in `execution`."""
 
 from __future__ import annotations
 
-import time
-from collections import Counter, defaultdict
-from collections.abc import Iterator
-from dataclasses import dataclass, field
+from treecast.execution import Meter, OperatorGraph, run_message
+from treecast.tree import Tree, match, search
 
-from treecast.automaton import Automaton
-from treecast.lang.paths import PathExpr, Pred
+KernelPlan = OperatorGraph
 
-
-@dataclass
-class Tree:
-    """Arrays over the nodes in document order; index is pre - 1."""
-
-    pre: list[int]
-    end: list[int]
-    level: list[int]
-    parent: list[int]
-    label: list[str]
-    pos: list[int]
-    attrs: list[dict[str, str]]
-    text: list[str | None]
-
-    @classmethod
-    def of(cls, table) -> Tree:
-        """From an Arrow table of NODE rows of one message."""
-        order = sorted(range(table.num_rows), key=table["pre"].to_pylist().__getitem__)
-        take = lambda c: (lambda v: [v[i] for i in order])(table[c].to_pylist())
-        attrs = [dict(a or {}) for a in take("attrs")]
-        return cls(take("pre"), take("end"), take("level"), take("parent"), take("label"), take("pos"), attrs, take("text"))
-
-    def children(self, pre: int) -> Iterator[int]:
-        """Child nodes in order; 0 stands above the root."""
-        at = pre + 1 if pre else 1
-        stop = self.end[pre - 1] if pre else len(self.pre)
-        while at <= stop:
-            yield at
-            at = self.end[at - 1] + 1
-
-    def value(self, pre: int, kind: str, name: str) -> str | None:
-        i = pre - 1
-        return self.attrs[i].get(name) if kind == "attr" else self.text[i] if kind == "text" else str(self.pos[i])
-
-    def passes(self, pre: int, p: Pred) -> bool:
-        value = self.value(pre, p.kind, p.name)
-        if value is None:
-            return False
-        a, b = value, p.value
-        if p.numeric:
-            try:
-                a, b = float(value), float(p.value)
-            except ValueError:
-                return False
-        return {"=": a == b, "!=": a != b, "<": a < b, "<=": a <= b, ">": a > b, ">=": a >= b}[p.op]
-
-
-def match(machine: Automaton, tree: Tree) -> Iterator[tuple[int, tuple[int, ...], tuple[int, ...]]]:
-    """(path id, levels, nodes) in the order of last nodes, with a stack of the live states above the current node."""
-    stack: list[list[tuple[int, tuple[int, ...], tuple[int, ...]]]] = [[(0, (), ())]]
-    for pre, level, label in zip(tree.pre, tree.level, tree.label, strict=True):
-        del stack[level:]
-        new = []
-        for state, at, nodes in stack[level - 1]:
-            near = (at[-1] if at else 0) == level - 1
-            for moves, fits in ((machine.child[state], near), (machine.desc[state], True)):
-                if fits:
-                    for name in (label, "*"):
-                        if (to := moves.get(name)) is not None:
-                            new.append((to, (*at, level), (*nodes, pre)))
-        for state, at, nodes in sorted(new, key=lambda x: x[2]):
-            for path in machine.accepts[state]:
-                yield path, at, nodes
-        stack.append([s for s in stack[level - 1] if machine.desc[s[0]]] + new)
-
-
-def search(tree: Tree, pre: int, steps: tuple, first: bool = False, work: Counter | None = None) -> list[int]:
-    """Distinct nodes that a relative path reaches below a node, in document order; `first`: stop at one."""
-    found: set[int] = set()
-
-    def walk(node: int, i: int) -> bool:
-        step = steps[i]
-        todo = tree.children(node) if step.axis == "child" else range(node + 1, tree.end[node - 1] + 1) if node else range(1, len(tree.pre) + 1)
-        for n in todo:
-            if work is not None:
-                work["visited"] += 1
-            if step.label in ("*", tree.label[n - 1]) and all(tree.passes(n, p) for p in step.preds):
-                if i + 1 == len(steps):
-                    found.add(n)
-                    if first:
-                        return True
-                elif walk(n, i + 1):
-                    return True
-        return False
-
-    if steps:
-        walk(pre, 0)
-    return sorted(found)
-
-
-@dataclass
-class Meter:
-    """Work and milliseconds by operator."""
-
-    work: Counter = field(default_factory=Counter)
-    ms: defaultdict = field(default_factory=lambda: defaultdict(float))
-    began: float = 0.0
-
-    def start(self) -> None:
-        self.began = time.perf_counter()
-
-    def stop(self, name: str) -> None:
-        self.ms[name] += (time.perf_counter() - self.began) * 1000
-
-
-@dataclass
-class KernelPlan:
-    """A catalog as plain data: paths, selections by id, and plans."""
-
-    paths: dict[int, PathExpr]
-    engine: dict[int, PathExpr]
-    selections: dict[int, tuple[int, int, tuple]]
-    plans: list
-    share: str
-    post: str
-    dispatch: str = "slots"
-
-    @classmethod
-    def of(cls, catalog, dispatch: str = "slots") -> KernelPlan:
-        return cls({i: p for p, i in catalog.paths.items()}, catalog.engine_paths(), {s: k[:3] for k, s in catalog.selections.items()}, catalog.plans(), catalog.share, catalog.post, dispatch)
-
-
-def run_message(plan: KernelPlan, tree: Tree, meter: Meter | None = None) -> list[tuple]:
-    """(query_id, group_no, bound, list_no, items) of one message."""
-    m = meter or Meter()
-    work = m.work
-    m.start()
-    streams: dict[int, list[tuple[int, ...]]] = defaultdict(list)
-    for path, _, nodes in match(Automaton.build(plan.engine), tree):
-        streams[path].append(nodes)
-        work["matched"] += 1
-    m.stop("matching")
-    if plan.post == "shared" and plan.share == "for_where_return":
-        return _shared(plan, tree, streams, m)
-    out = []
-    for p in plan.plans:
-        path, k, preds = plan.selections[p.binding]
-        m.start()
-        rows = [t for t in streams[path] if all(tree.passes(t[i - 1], q) for i, q in preds)]
-        work["selected"] += len(streams[path])
-        m.stop("selection")
-        m.start()
-        bound = [t[k - 1] for t in rows]
-        if p.dedupe_binding:
-            work["dedupe_in"] += len(bound)
-            bound = list(dict.fromkeys(bound))
-        m.stop("dedupe")
-        for sel in p.where:
-            w_path, _, w_preds = plan.selections[sel]
-            if plan.share == "for":
-                m.start()
-                steps = _tested(plan.paths[w_path], w_preds)[k:]
-                bound = [b for b in bound if search(tree, b, steps, True, work)]
-                m.stop("where_filter")
-            else:
-                m.start()
-                right = [t[k - 1] for t in streams[w_path] if all(tree.passes(t[i - 1], q) for i, q in w_preds)]
-                work["selected"] += len(streams[w_path])
-                m.stop("selection")
-                m.start()
-                bound = _semijoin(bound, right, p.merge, work)
-                m.stop("semijoin")
-        lists: list[dict[int, list[int]]] = []
-        for (r_path, _), dedupe in zip(p.returns, p.dedupe_returns, strict=True):
-            if plan.share != "for_where_return":
-                m.start()
-                steps = plan.paths[r_path].steps[k:]
-                lists.append({b: search(tree, b, steps, False, work) for b in bound})
-                m.stop("return_select")
-                continue
-            m.start()
-            pairs = [(t[k - 1], t[-1]) for t in streams[r_path]]
-            if dedupe:
-                work["dedupe_in"] += len(pairs)
-                pairs = _scan(pairs) if p.scan_returns else list(dict.fromkeys(pairs))
-            m.stop("dedupe")
-            m.start()
-            lists.append(_group(pairs, p.merge, work))
-            m.stop("outer_join")
-        m.start()
-        for g, b in enumerate(bound, 1):
-            for j, found in enumerate(lists, 1):
-                work["appended"] += len(found.get(b, ()))
-                out.append((p.query_id, g, b, j, found.get(b, [])))
-        m.stop("outer_join")
-    return out
-
-
-def _tested(path: PathExpr, preds: tuple) -> tuple:
-    from dataclasses import replace
-
-    steps = list(path.steps)
-    for i, p in preds:
-        steps[i - 1] = replace(steps[i - 1], preds=(*steps[i - 1].preds, p))
-    return tuple(steps)
-
-
-def _scan(pairs: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """Dedupe of pairs whose first part never falls: equal first parts stand together."""
-    out: list[tuple[int, int]] = []
-    seen: set[int] = set()
-    for i, (b, n) in enumerate(pairs):
-        if i and pairs[i - 1][0] != b:
-            seen.clear()
-        if n not in seen:
-            seen.add(n)
-            out.append((b, n))
-    return out
-
-
-def _semijoin(left: list[int], right: list[int], merge: bool, work: Counter) -> list[int]:
-    if not merge:
-        work["built"] += len(right)
-        work["probed"] += len(left)
-        held = set(right)
-        return [b for b in left if b in held]
-    out, j = [], 0
-    for b in left:
-        while j < len(right) and right[j] < b:
-            j += 1
-        if j < len(right) and right[j] == b:
-            out.append(b)
-    work["merged"] += len(left) + len(right)
-    return out
-
-
-def _group(pairs: list[tuple[int, int]], merge: bool, work: Counter) -> dict[int, list[int]]:
-    """Lists by bound node; ordered input is cut at changes, other input is hashed."""
-    work["merged" if merge else "built"] += len(pairs)
-    out: dict[int, list[int]] = {}
-    for b, n in pairs:
-        out.setdefault(b, []).append(n)
-    return {b: sorted(v) for b, v in out.items()}
-
-
-def _shared(plan: KernelPlan, tree: Tree, streams: dict[int, list[tuple[int, ...]]], m: Meter) -> list[tuple]:
-    """Post-processing shared by all queries: one join for each pair of paths, one selection over pairs of constants,
-    one grouping for each return stream; only the outer joins are made query by query."""
-    work = m.work
-    m.start()
-    groups: dict[tuple[int, int], dict[int, list[int]]] = {}
-    for key in {(r, p.bound_len) for p in plan.plans for r, _ in p.returns}:
-        pairs = dict.fromkeys((t[key[1] - 1], t[-1]) for t in streams[key[0]])
-        work["grouped"] += len(streams[key[0]])
-        groups[key] = _group(list(pairs), False, work)
-    m.stop("group")
-    # Where paths one by one: a query's left side is what passes all of them.
-    lefts: dict[tuple, list] = defaultdict(list)
-    for p in plan.plans:
-        lefts[p.binding, tuple(sorted(set(p.where)))].append(p)
-    sides: dict[tuple[int, int | None], dict[tuple, list[tuple]]] = defaultdict(lambda: defaultdict(list))
-    for b_sel, where in lefts:
-        b_path, k, b_preds = plan.selections[b_sel]
-        for w_sel in where or (None,):
-            w_path, w_preds = (plan.selections[w_sel][0], plan.selections[w_sel][2]) if w_sel is not None else (None, ())
-            signature = tuple((i, q.kind, q.name, q.op) for i, q in b_preds), tuple((i, q.kind, q.name, q.op) for i, q in w_preds)
-            sides[b_path, w_path][signature, k].append((b_sel, w_sel, b_preds, w_preds))
-    hits: dict[tuple[int, int | None], dict[int, None]] = defaultdict(dict)
-    for (b_path, w_path), signatures in sides.items():
-        ks = {k for _, k in signatures}
-        for k in ks:
-            m.start()
-            right: dict[int, list[tuple[int, ...]]] = defaultdict(list)
-            for t in streams[w_path] if w_path is not None else ():
-                right[t[k - 1]].append(t)
-            joined = [(t, u) for t in streams[b_path] for u in (right.get(t[k - 1], ()) if w_path is not None else ((),))]
-            work["joined"] += len(joined)
-            m.stop("join")
-            m.start()
-            for (signature, own_k), pairs in signatures.items():
-                if own_k != k:
-                    continue
-                exact = all(op == "=" for side in signature for _, _, _, op in side)
-                index: dict[tuple, list[tuple[int, int | None]]] = defaultdict(list)
-                for b_sel, w_sel, b_preds, w_preds in dict.fromkeys(pairs):
-                    index[tuple(_constant(q) for _, q in (*b_preds, *w_preds))].append((b_sel, w_sel))
-                numeric = {tuple(q.numeric for _, q in (*b, *w)) for _, _, b, w in pairs}
-                for t, u in joined:
-                    work["selected"] += 1
-                    if exact:
-                        values = [tree.value(t[i - 1], kind, name) for i, kind, name, _ in signature[0]] + [tree.value(u[i - 1], kind, name) for i, kind, name, _ in signature[1]]
-                        for kinds in numeric:
-                            for key in index.get(tuple(_as(v, n) for v, n in zip(values, kinds, strict=True)), ()):
-                                hits[key][t[k - 1]] = None
-                    else:
-                        for b_sel, w_sel, b_preds, w_preds in pairs:
-                            if all(tree.passes(t[i - 1], q) for i, q in b_preds) and all(tree.passes(u[i - 1], q) for i, q in w_preds):
-                                hits[b_sel, w_sel][t[k - 1]] = None
-            m.stop("selection")
-    out = []
-    m.start()
-    for (b_sel, where), plans in lefts.items():
-        bound = sorted(set.intersection(*(set(hits[b_sel, w]) for w in where or (None,))))
-        for p in plans:
-            work["consumers"] += 1
-            if plan.dispatch == "copy":
-                work["copied"] += len(bound)
-                own = list(bound)
-            elif plan.dispatch == "lineage":
-                work["lineage_words"] += len(bound) * -(-len(plan.plans) // 64)
-                own = bound
-            else:
-                own = bound
-            for g, b in enumerate(own, 1):
-                for j, (r, _) in enumerate(p.returns, 1):
-                    items = groups[r, p.bound_len].get(b, [])
-                    work["appended"] += len(items)
-                    work["probed"] += 1
-                    out.append((p.query_id, g, b, j, items))
-    m.stop("outer_join")
-    return out
-
-
-def _constant(q: Pred):
-    return float(q.value) if q.numeric else q.value
-
-
-def _as(value: str | None, numeric: bool):
-    if value is None or not numeric:
-        return value
-    try:
-        return float(value)
-    except ValueError:
-        return None
+__all__ = ["KernelPlan", "Meter", "OperatorGraph", "Tree", "match", "run_message", "search"]

@@ -2,8 +2,8 @@
 
 A tuple follows from its last node and the levels at which its steps stand, and the levels follow from the label path.
 So the automaton runs over the distinct label paths, and its answers are joined back to the nodes: one scan of the data,
-no iteration. `frontier` joins level by level instead, for data with very many label paths; `kernel` walks message by
-message in Python.
+no iteration. Where the element graph has no loop it lists the label paths itself, without a look at the data.
+`frontier` joins level by level instead, for data with very many label paths; `kernel` walks message by message in Python.
 """
 
 from __future__ import annotations
@@ -13,23 +13,31 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from treecast import model
-from treecast.automaton import Automaton, anchors
+from treecast.automaton import Automaton
 from treecast.catalog import Catalog
+from treecast.grammar import ElementGraph
 from treecast.lang.paths import PathExpr
+from treecast.tree import Tree, match
 
-#: Distinct label paths up to which the dictionary is broadcast.
-MAX_LABEL_PATHS = 200_000
+#: Label paths up to which the answers are made on the driver.
+LISTED = 10_000
 
 
 def label_paths(nodes: DataFrame) -> DataFrame:
     return nodes.select("label_path").distinct()
 
 
-def _dictionary(nodes: DataFrame, answer: Callable[[list[str]], list[tuple]], schema: str, names: list[str], types: list[pa.DataType]) -> DataFrame:
-    """The answers for each distinct label path; hinted for broadcast after a count that stops at the bound."""
-    paths = label_paths(nodes)
+def _dictionary(nodes: DataFrame, answer: Callable[[list[str]], list[tuple]], schema: str, names: list[str], types: list[pa.DataType], graph: ElementGraph | None) -> DataFrame:
+    """The answers for each label path, broadcast if there are few enough of them. They are made once: on the driver
+    from the graph, or by a job over the distinct label paths whose result is kept."""
+    spark = nodes.sparkSession
+    listed = graph.label_paths(LISTED) if graph is not None else None
+    if listed is not None:
+        rows = [("/".join(p), *a) for p in listed for a in answer(list(p))]
+        return model.small(spark.createDataFrame(rows, schema), len(rows))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -37,22 +45,34 @@ def _dictionary(nodes: DataFrame, answer: Callable[[list[str]], list[tuple]], sc
             columns = list(zip(*rows, strict=True)) or [()] * len(names)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=names)
 
-    found = paths.mapInArrow(run, schema)
-    return F.broadcast(found) if paths.limit(MAX_LABEL_PATHS + 1).count() <= MAX_LABEL_PATHS else found
+    found = model.stored(label_paths(nodes).mapInArrow(run, schema), "dictionary")
+    return model.small(found, found.count())
+
 
+def match_paths(nodes: DataFrame, paths: Catalog | dict[int, PathExpr], mode: str = "dictionary", graph: ElementGraph | None = None, carry: bool = False) -> DataFrame:
+    """STREAM rows (see model.STREAM) of all given paths, or of those that a catalog gives to the engine.
 
-def match_paths(nodes: DataFrame, paths: Catalog | dict[int, PathExpr], mode: str = "dictionary") -> DataFrame:
-    """STREAM rows (see model.STREAM) of all given paths, or of those that a catalog gives to the engine."""
+    graph: trusted to hold all label paths; a catalog of level grammar brings its own. carry: add `own`, the attributes,
+    text and position of the last node, so that tests on it need no second look at the nodes."""
     own = paths.engine_paths() if isinstance(paths, Catalog) else paths
+    if isinstance(paths, Catalog) and paths.opt == "grammar":
+        graph = paths.graph
     if mode == "dictionary":
         machine = Automaton.build(own)
-        rows = _dictionary(nodes, machine.run, "label_path string, path_id int, align array<int>", ["label_path", "path_id", "align"], [pa.string(), pa.int32(), pa.list_(pa.int32())])
-        return nodes.join(rows, "label_path").select("msg_id", "path_id", F.col("pre").alias("last"), "align", F.expr("transform(align, l -> ancestors[l - 1])").alias("fields"))
+        rows = _dictionary(nodes, machine.run, "label_path string, path_id int, align array<int>", ["label_path", "path_id", "align"], [pa.string(), pa.int32(), pa.list_(pa.int32())], graph)
+        more = [F.expr(OWN)] if carry else []
+        return nodes.join(rows, "label_path").select("msg_id", "path_id", F.col("pre").alias("last"), "align", F.expr("transform(align, l -> ancestors[l - 1])").alias("fields"), *more)
     if mode == "frontier":
-        return _frontier(nodes, Automaton.build(own))
-    if mode == "kernel":
-        return _kernel(nodes, own)
-    raise ValueError(f"unknown mode {mode}")
+        found = _frontier(nodes, Automaton.build(own))
+    elif mode == "kernel":
+        found = _kernel(nodes, own)
+    else:
+        raise ValueError(f"unknown mode {mode}")
+    return found.join(nodes.select("msg_id", F.col("pre").alias("last"), F.expr(OWN)), ["msg_id", "last"]) if carry else found
+
+
+#: What tests look at.
+OWN = "named_struct('attrs', attrs, 'text', text, 'pos', pos) AS own"
 
 
 def _frontier(nodes: DataFrame, machine: Automaton) -> DataFrame:
@@ -80,11 +100,12 @@ def _frontier(nodes: DataFrame, machine: Automaton) -> DataFrame:
 
 def _kernel(nodes: DataFrame, paths: dict[int, PathExpr]) -> DataFrame:
     """Each message by itself, in document order, with a stack of live states."""
+    made: list[Automaton] = []  # once for each task
 
     def run(table: pa.Table) -> pa.Table:
-        from treecast.kernel import Tree, match
-
-        rows = [(table["msg_id"][0].as_py(), p, f[-1], a, f) for p, a, f in match(Automaton.build(paths), Tree.of(table))]
+        if not made:
+            made.append(Automaton.build(paths))
+        rows = [(table["msg_id"][0].as_py(), p, f[-1], a, f) for p, a, f in match(made[0], Tree.of(table))]
         columns = list(zip(*rows, strict=True)) or [()] * 5
         types = [pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.int32()), pa.list_(pa.int32())]
         return pa.table([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["msg_id", "path_id", "last", "align", "fields"])
@@ -93,24 +114,41 @@ def _kernel(nodes: DataFrame, paths: dict[int, PathExpr]) -> DataFrame:
 
 
 def ordered_stream(stream: DataFrame, path_id: int | None = None) -> DataFrame:
-    """The order that streams have: by last node within a message."""
+    """The order that streams have: by last node within a message, then by the levels of the steps."""
     rows = stream if path_id is None else stream.filter(F.col("path_id") == path_id)
-    return rows.sortWithinPartitions("msg_id", "path_id", "last", "fields")
-
-
-def navigate(bound: DataFrame, nodes: DataFrame, paths: dict[int, tuple[int, PathExpr]], mode: str = "all") -> DataFrame:
-    """Search below bound nodes (path_id, msg_id, bound): STREAM rows whose fields before the bound one are null.
-
-    paths: bound length and whole path by id; only the part after the bound step is searched. Mode `any` keeps one
-    match for each bound node and path."""
-    relative = {i: PathExpr(p.steps[k:]) for i, (k, p) in paths.items()}
-    rows = _dictionary(nodes, lambda labels: anchors(labels, relative.items()), "label_path string, path_id int, anchor int, align array<int>", ["label_path", "path_id", "anchor", "align"], [pa.string(), pa.int32(), pa.int32(), pa.list_(pa.int32())])
-    top = nodes.select("msg_id", F.col("pre").alias("bound"), F.col("end").alias("b_end"), F.col("level").alias("b_level"))
-    spans = bound.join(top, ["msg_id", "bound"])
-    below = nodes.join(rows, "label_path").select(F.col("msg_id").alias("d_msg"), "pre", "ancestors", F.col("path_id").alias("d_path"), "anchor", "align")
-    found = spans.join(below, F.expr("msg_id = d_msg AND path_id = d_path AND b_level = anchor AND pre > bound AND pre <= b_end"))
-    lens = F.create_map(*(F.lit(x) for i, (k, _) in paths.items() for x in (i, k))) if paths else F.lit(None)
-    out = found.withColumn("k", lens[F.col("path_id")] if paths else lens).select(
-        "msg_id", "path_id", F.col("pre").alias("last"), F.expr("concat(array_repeat(CAST(NULL AS INT), k - 1), array(b_level), align)").alias("align"), F.expr("concat(array_repeat(CAST(NULL AS INT), k - 1), array(bound), transform(align, l -> ancestors[l - 1]))").alias("fields"), "bound"
+    return rows.sortWithinPartitions("msg_id", "path_id", "last", "align")
+
+
+def stream_facts(stream: DataFrame) -> DataFrame:
+    """For each path and field (from 1): tuples, different last nodes, different pairs of field and last node, and how
+    often the field falls between neighbours in stream order. What a planner's claim says must hold here."""
+    by = F.expr("named_struct('last', last, 'align', align)")
+    fields = stream.select("msg_id", "path_id", "last", by.alias("place"), F.posexplode("fields").alias("at", "node"))
+    before = F.lag("node").over(Window.partitionBy("msg_id", "path_id", "at").orderBy("place"))
+    rows = fields.withColumn("falls", (F.col("node") < before).cast("long"))
+    by_message = rows.groupBy("msg_id", "path_id", "at").agg(F.count("*").alias("n"), F.countDistinct("last").alias("u"), F.countDistinct("node", "last").alias("p"), F.sum(F.coalesce("falls", F.lit(0))).alias("f"))
+    out = by_message.groupBy("path_id", "at").agg(F.sum("n").alias("tuples"), F.sum("u").alias("last_nodes"), F.sum("p").alias("pairs"), F.sum("f").alias("inversions"))
+    return out.select("path_id", (F.col("at") + 1).alias("field"), "tuples", "last_nodes", "pairs", "inversions")
+
+
+def navigate(bound: DataFrame, nodes: DataFrame, paths: dict[int, tuple[int, PathExpr]], mode: str = "all", graph: ElementGraph | None = None) -> DataFrame:
+    """Search below bound nodes (path_id, msg_id, bound): STREAM rows whose fields before the bound one are null, and
+    `own` of the last node.
+
+    paths: bound length and whole path by id; only the part after the bound step is searched. A node below knows its
+    ancestors, so the search is an equi-join on the ancestor at the level where the relative path starts. Mode `any`
+    keeps one match for each bound node and path."""
+    machine = Automaton.build({i: PathExpr(p.steps[k:]) for i, (k, p) in paths.items()})
+    before = {i: k - 1 for i, (k, _) in paths.items()}
+
+    def answer(labels: list[str]) -> list[tuple]:
+        return [(p, before[p], start, at) for start in range(1, len(labels)) for p, at in machine.run(labels, start)]
+
+    rows = _dictionary(nodes, answer, "label_path string, path_id int, before int, anchor int, align array<int>", ["label_path", "path_id", "before", "anchor", "align"], [pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int32())], graph)
+    below = nodes.join(rows, "label_path").withColumn("bound", F.expr("ancestors[anchor - 1]"))
+    found = below.join(bound.select("msg_id", "path_id", "bound").distinct(), ["msg_id", "path_id", "bound"], "left_semi")
+    none = "array_repeat(CAST(NULL AS INT), before)"
+    out = found.select(
+        "msg_id", "path_id", F.col("pre").alias("last"), F.expr(f"concat({none}, array(anchor), align)").alias("align"), F.expr(f"concat({none}, array(bound), transform(align, l -> ancestors[l - 1]))").alias("fields"), F.expr(OWN), "bound"
     )
     return out.drop("bound") if mode == "all" else out.dropDuplicates(["msg_id", "path_id", "bound"]).drop("bound")

@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from treecast.lang.paths import PathExpr, Pred
-from treecast.lang.subscriptions import Subscription
+from treecast.lang.paths import PathExpr, Pred, extend
+from treecast.lang.subscriptions import Let, Subscription
 from treecast.sources.levels import TreeSpec, duckdb_nodes
 
 
@@ -59,7 +59,11 @@ def subscription_sql(sub: Subscription, query_id: int) -> str:
     bound = f"""SELECT b.*, row_number() OVER (PARTITION BY msg_id ORDER BY {order}) AS group_no FROM (SELECT DISTINCT {k}.msg_id, {k}.pre, {k}."end" FROM {a} WHERE {b}) b WHERE {" AND ".join(where) or "true"}"""
     lists = []
     for j, r in enumerate(sub.returns, 1):
-        c, d, last = path_sql(r, "b", f"r{j}_") if r.steps else ("n r", "r.msg_id = b.msg_id AND r.pre = b.pre", "r")
+        if r.emit.startswith("let:"):
+            c, d, last = _let_sql(next(x for x in sub.lets if x.name == r.emit[4:]), j)
+            r = PathExpr(())
+        else:
+            c, d, last = path_sql(r, "b", f"r{j}_") if r.steps else ("n r", "r.msg_id = b.msg_id AND r.pre = b.pre", "r")
         value = {"": "NULL", "text": f"{last}.text", "position": f"{last}.pos"}.get(r.emit, f"{last}.attrs['{r.emit[5:]}']")
         items = f"SELECT DISTINCT b.msg_id, b.pre AS bound, {last}.pre AS node, CAST({value} AS VARCHAR) AS item_value FROM bound b, {c} WHERE {d}"
         lists.append(f"""SELECT bound.msg_id, {query_id}::BIGINT AS query_id, group_no::INT AS group_no, bound.pre::INT AS bound_pre, {j}::INT AS list_no,
@@ -68,6 +72,58 @@ def subscription_sql(sub: Subscription, query_id: int) -> str:
     return f"(WITH bound AS MATERIALIZED ({bound}) {' UNION ALL '.join(lists)})"
 
 
-def extracts_sql(spec: TreeSpec, subs: dict[int, Subscription]) -> str:
+def _let_sql(let: Let, j: int) -> tuple[str, str, str]:
+    """FROM list, conditions and alias of the nodes of a let."""
+    a, b, node = path_sql(let.path, "", f"l{j}_")
+    c, d, value = path_sql(let.value, "b", f"v{j}_") if let.value.steps else (f"n v{j}", f"v{j}.msg_id = b.msg_id AND v{j}.pre = b.pre", f"v{j}")
+    e, f, key = path_sql(let.key, node, f"k{j}_") if let.key else ("", "", node)
+    more = (f", {e}", f" AND {f}") if e else ("", "")
+    return f"{a}, {c}{more[0]}", f"{node}.msg_id = b.msg_id AND {b} AND {d}{more[1]} AND {key}.text = {value}.text", node
+
+
+def nodes_sql(spec: TreeSpec | str) -> str:
+    """Common table expressions for n, the nodes; a string is taken for them as it is."""
+    return spec if isinstance(spec, str) else duckdb_nodes(spec)
+
+
+def extracts_sql(spec: TreeSpec | str, subs: dict[int, Subscription]) -> str:
     body = "\nUNION ALL ".join(f"SELECT * FROM {subscription_sql(s, q)}" for q, s in sorted(subs.items()))
-    return f"WITH {duckdb_nodes(spec)}\n{body}"
+    return f"WITH {nodes_sql(spec)}\n{body}"
+
+
+def many_extracts(subs: dict[int, Subscription], prefix: str = "") -> str:
+    """Common table expression {prefix}x, the flat extracts of any number of generated subscriptions: a stream for each
+    different path, then all queries at once, as rows of tables. The tests must stand on the last step of where paths."""
+    paths: dict[PathExpr, int] = {}
+    kinds: set[str] = set()
+    q_rows, w_rows, r_rows = [], [], []
+    for q, s in sorted(subs.items()):
+        k = len(s.binding)
+        own = lambda p: paths.setdefault(p.bare(), len(paths) + 1)
+        kinds |= {p.kind for w in s.where for _, p in w.preds()}
+        if s.binding.preds() or len(kinds) > 1 or "attr" in kinds or any(i != len(w) for w in s.where for i, _ in w.preds()):
+            raise ValueError("only generated subscriptions can be checked at once")
+        q_rows.append(f"({q}, {own(s.binding)}, {k}, {len(s.where)})")
+        w_rows += [f"({q}, {n}, {own(extend(s.binding.bare(), w))}, {k}, '{p.op}', {float(p.value)!r})" for n, w in enumerate(s.where) for _, p in w.preds()]
+        r_rows += [f"({q}, {n}, {own(extend(s.binding.bare(), r))}, {k})" for n, r in enumerate(s.returns, 1)]
+    streams = []
+    for path, i in paths.items():
+        a, b, last = path_sql(path)
+        streams.append(f"SELECT {i} AS path, {last}.msg_id, [{', '.join(f's{j}.pre' for j in range(1, len(path) + 1))}] AS f, TRY_CAST({last}.{'pos' if kinds == {'position'} else 'text'} AS DOUBLE) AS t FROM {a} WHERE {b}")
+    p = prefix
+    return f"""{p}q(query_id, path, k, n_where) AS (VALUES {', '.join(q_rows)}), {p}w(query_id, ord, path, k, op, c) AS (VALUES {', '.join(w_rows)}), {p}r(query_id, list_no, path, k) AS (VALUES {', '.join(r_rows)}),
+{p}s AS MATERIALIZED ({' UNION ALL '.join(streams)}),
+{p}h AS (SELECT query_id, msg_id, bound, count(*) AS n FROM (SELECT DISTINCT w.query_id, w.ord, s.msg_id, s.f[w.k] AS bound FROM {p}s s JOIN {p}w w ON s.path = w.path
+  WHERE CASE op WHEN '=' THEN t = c WHEN '<' THEN t < c WHEN '<=' THEN t <= c WHEN '>' THEN t > c WHEN '>=' THEN t >= c ELSE t <> c END) GROUP BY query_id, msg_id, bound),
+{p}b AS MATERIALIZED (SELECT query_id, msg_id, bound, row_number() OVER (PARTITION BY query_id, msg_id ORDER BY bound) AS group_no FROM (
+  SELECT DISTINCT q.query_id, s.msg_id, s.f[q.k] AS bound FROM {p}s s JOIN {p}q q ON s.path = q.path LEFT JOIN {p}h h ON h.query_id = q.query_id AND h.msg_id = s.msg_id AND h.bound = s.f[q.k] WHERE coalesce(h.n, 0) = q.n_where)),
+{p}i AS (SELECT DISTINCT s.path, r.k, s.msg_id, s.f[r.k] AS bound, s.f[len(s.f)] AS node FROM {p}s s JOIN (SELECT DISTINCT path, k FROM {p}r) r ON s.path = r.path),
+{p}x AS MATERIALIZED (SELECT b.msg_id, b.query_id::BIGINT AS query_id, b.group_no::INT AS group_no, b.bound::INT AS bound_pre, r.list_no::INT AS list_no,
+  CASE WHEN node IS NOT NULL THEN row_number() OVER (PARTITION BY b.query_id, b.msg_id, b.bound, r.list_no ORDER BY node) END::INT AS item_no, node::INT AS node_pre, NULL::VARCHAR AS item_value
+  FROM {p}b b JOIN {p}r r ON r.query_id = b.query_id LEFT JOIN {p}i i ON i.path = r.path AND i.k = r.k AND i.msg_id = b.msg_id AND i.bound = b.bound)"""
+
+
+def digest_sql(spec: TreeSpec | str, subs: dict[int, Subscription]) -> str:
+    """One row for each message and query, with its whole extract as text (results.to_text)."""
+    part = "concat_ws(':', group_no, bound_pre, list_no, coalesce(item_no, 0), coalesce(node_pre, 0))"
+    return f"WITH {nodes_sql(spec)}, {many_extracts(subs)} SELECT msg_id, query_id, string_agg({part}, ',' ORDER BY group_no, list_no, item_no) AS extract FROM x GROUP BY msg_id, query_id"

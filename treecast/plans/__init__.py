@@ -1,4 +1,8 @@
-"""Running a catalog over nodes: three share levels, all queries at once."""
+"""Running a catalog over nodes: three share levels, all queries at once.
+
+The nodes are partitioned by message, and nothing after that needs another shuffle: catalog tables and dictionaries are
+broadcast, and every join and aggregation has the message in its key. What tests look at travels with the stream, so the
+nodes are not joined again for the last step's tests."""
 
 from __future__ import annotations
 
@@ -6,11 +10,20 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from treecast import matching, model
+from treecast import matching, model, share
 from treecast import operators as op
 from treecast.catalog import Catalog
 from treecast.lang.paths import PathExpr
 
+#: Ways to a left side (bound nodes after where): one aggregation over all conditions, the literal shared join with a
+#: selection by pairs of constants, or a left-deep chain of semijoins.
+LEFTS = ("mask", "join", "chain")
+_BOUND = "fields[bound_len - 1] AS bound"
+
+
+def _graph(catalog: Catalog):
+    return catalog.graph if catalog.opt == "grammar" else None
+
 
 def _navigated(nodes: DataFrame, catalog: Catalog, bound: DataFrame, wanted: set[tuple[int, int]]) -> DataFrame:
     """The part of the streams of `wanted` (path id, bound length) that lies below bound nodes, by subtree search."""
@@ -20,52 +33,54 @@ def _navigated(nodes: DataFrame, catalog: Catalog, bound: DataFrame, wanted: set
     # A path is searched below the nodes of its own binding path only.
     pairs = [(catalog.paths[PathExpr(by_id[i].steps[:k])], k, n, i) for n, (i, k) in own.items()]
     table = model.small(nodes.sparkSession.createDataFrame(pairs, "b_path int, bound_len int, path_id int, true_id int"), len(pairs))
-    starts = bound.join(table, ["b_path", "bound_len"]).select("path_id", "msg_id", "bound").distinct()
-    found = matching.navigate(starts, nodes, {n: (k, by_id[i]) for n, (i, k) in own.items()})
+    starts = bound.join(table, ["b_path", "bound_len"]).select("path_id", "msg_id", "bound")
+    found = matching.navigate(starts, nodes, {n: (k, by_id[i]) for n, (i, k) in own.items()}, graph=_graph(catalog))
     return found.join(table.select("path_id", "true_id"), "path_id").drop("path_id").withColumnRenamed("true_id", "path_id")
 
 
-def _hits(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, wanted: set[int], own: DataFrame) -> DataFrame:
-    """Hits of some selections, given as a set of ids and as a table of them."""
-    kinds = set()
-    for key, sel in catalog.selections.items():
-        if sel in wanted:
-            tests = [p for _, p in key[2]]
-            kinds |= {"equal" if p.op == "=" else "range" for p in tests} | ({"many"} if len(tests) > 1 else set()) | (set() if tests else {"plain"})
-    return op.indexed_selection(stream, nodes, t["selections"].join(own, "sel_id", "left_semi"), t["preds"].join(own, "sel_id", "left_semi"), frozenset(kinds))
+def _hits(nodes: DataFrame, catalog: Catalog, stream: DataFrame, wanted: set[int]) -> DataFrame:
+    """Hits of some selections, given as a set of ids."""
+    signatures, index, steps, many = catalog.selection_index(nodes.sparkSession, wanted)
+    return op.indexed_selection(stream, nodes, signatures, index, steps, many, catalog.fits())
 
 
-def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """left_id, merge, msg_id, bound after where; and the bound nodes with their binding path, before where."""
+def left_sides(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, lefts: str = "mask", dedupe: str = "hash") -> tuple[DataFrame, DataFrame | None]:
+    """left_id, msg_id, bound after where; and, where the share level needs it, the bound nodes with their binding path
+    before where."""
+    if lefts not in LEFTS:
+        raise ValueError(f"unknown way to left sides {lefts}")
     plans = catalog.plans()
-    hits = _hits(nodes, catalog, t, stream, {p.binding for p in plans}, t["lefts"].select("sel_id").distinct())
-    rows = hits.join(t["lefts"].drop("bound_len"), "sel_id").select("left_id", "n_where", "dedupe", "merge", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), F.col("path_id").alias("b_path"), "bound_len")
+    matched = catalog.share == "for_where_return" and catalog.post == "shared"
+    if matched and lefts == "join":
+        return share.shared_lefts(nodes, catalog, stream), None
+    if matched and lefts == "mask" and catalog.widest() < 63:
+        every = t["conditions"]
+        hits = _hits(nodes, catalog, stream, {s for _, _, _, s in catalog.conditions()}).select("sel_id", "msg_id", F.expr(_BOUND))
+        return op.all_conditions(hits.join(every, "sel_id")), None
+    hits = _hits(nodes, catalog, stream, {p.binding for p in plans})
+    rows = hits.join(t["lefts"].drop("bound_len"), "sel_id").select("left_id", "n_where", "dedupe", "msg_id", F.expr(_BOUND), F.col("path_id").alias("b_path"), "bound_len")
     key = ["left_id", "msg_id", "bound"]
-    if catalog.opt == "none" or all(p.dedupe_binding for p in plans):
-        bound = op.dedupe(rows, key)
-    elif not any(p.dedupe_binding for p in plans):
-        bound = rows
+    if catalog.opt == "none" or any(p.dedupe_binding for p in plans):
+        bound = op.dedupe(rows, key, dedupe)
     else:
-        bound = op.dedupe(rows.filter("dedupe"), key).unionByName(rows.filter("NOT dedupe"))
+        bound = rows
     before = bound
     most = max((len(set(p.where)) for p in plans), default=0)
     if most:
-        own = t["left_where"].select("sel_id").distinct()
         w_sels = {s for p in plans for s in p.where}
         if catalog.share == "for":
             stream = _navigated(nodes, catalog, before, {k[:2] for k, s in catalog.selections.items() if s in w_sels})
-        where = _hits(nodes, catalog, t, stream, w_sels, own).join(t["left_where"], "sel_id").select("left_id", "ord", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"))
+        where = _hits(nodes, catalog, stream, w_sels).join(t["left_where"], "sel_id").select("left_id", "ord", "msg_id", F.expr(_BOUND))
         if catalog.share == "for":
             bound = op.where_counts(bound, where)
         else:
-            merges = sorted({p.merge for p in plans})
-            parts = [(bound.filter(f"merge = {str(m).lower()}") if len(merges) > 1 else bound, "merge" if m else "hash") for m in merges]
-            done = [op.semi_chain(rows, where, min(len(set(p.where)) for p in plans), most, method) for rows, method in parts]
-            bound = done[0] if len(done) == 1 else done[0].unionByName(done[1])
-    return bound.select("left_id", "merge", "msg_id", "bound"), before
+            # Spark's merge joins sort their inputs, whatever their order; so one method serves all queries.
+            method = "merge" if all(p.merge for p in plans) else "hash"
+            bound = op.semi_chain(bound, where, min(len(set(p.where)) for p in plans), most, method)
+    return bound.select("left_id", "msg_id", "bound"), before
 
 
-def return_pairs(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, before: DataFrame) -> DataFrame:
+def return_pairs(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, before: DataFrame | None) -> DataFrame:
     """path_id, bound_len, msg_id, bound, last, dedupe of all return streams."""
     below = catalog.share != "for_where_return"
     if below:
@@ -73,25 +88,31 @@ def return_pairs(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], st
     rows = stream.join(t["groups"], "path_id")
     if below:  # a search from another bound step than the group's is not the group's
         rows = rows.filter("fields[bound_len - 1] IS NOT NULL AND forall(slice(fields, 1, bound_len - 1), x -> x IS NULL)")
-    return rows.select("path_id", "bound_len", "msg_id", F.expr("fields[bound_len - 1]").alias("bound"), "last", "dedupe" if not below else F.lit(True).alias("dedupe"))
+    return rows.select("path_id", "bound_len", "msg_id", F.expr(_BOUND), "last", "dedupe" if not below else F.lit(True).alias("dedupe"))
+
+
+def _shared_groups(nodes: DataFrame, catalog: Catalog, t: dict[str, DataFrame], stream: DataFrame, before: DataFrame | None) -> DataFrame:
+    flags = {d for p in catalog.plans() for d in p.dedupe_returns} if catalog.share == "for_where_return" else {True}
+    return op.group_stream(return_pairs(nodes, catalog, t, stream, before), "some" if len(flags) > 1 else "all" if True in flags else "none")
 
 
-def run(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> DataFrame:
-    """Flat extracts (model.EXTRACT): one row per node shown, and one with nulls for every empty list."""
+def run(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary", lefts: str | None = None, dedupe: str = "hash") -> DataFrame:
+    """Flat extracts (model.EXTRACT): one row per node shown, and one with nulls for every empty list.
+
+    lefts: see LEFTS; the default is the mask for shared post-processing and the chain else. dedupe: `hash` or `scan`,
+    where bindings need it."""
     spark = nodes.sparkSession
     model.prepare(spark)
     if not catalog.subs:
         return spark.createDataFrame([], model.EXTRACT)
     t = catalog.tables(spark)
-    stream = matching.match_paths(nodes, catalog, mode)
-    bound, before = left_sides(nodes, catalog, t, stream)
-    numbered = bound.withColumn("group_no", F.row_number().over(Window.partitionBy("left_id", "msg_id").orderBy("bound")))
-    groups = op.group_stream(return_pairs(nodes, catalog, t, stream, before))
+    stream = matching.match_paths(nodes, catalog, mode, carry=True)
+    bound, before = left_sides(nodes, catalog, t, stream, lefts or ("mask" if catalog.post == "shared" else "chain"), dedupe)
+    numbered = bound.withColumn("group_no", F.row_number().over(Window.partitionBy("msg_id", "left_id").orderBy("bound")))
+    groups = _shared_groups(nodes, catalog, t, stream.drop("own"), before)
     # Queries come in here and only here: everything before is shared by all that have the same left side.
-    wanted = numbered.join(t["queries"], "left_id").join(t["returns"], "query_id")
-    merges = sorted({p.merge for p in catalog.plans()})
-    parts = [op.nest_outer(wanted.filter(f"merge = {str(m).lower()}") if len(merges) > 1 else wanted, groups, "merge" if m else "hash") for m in merges]
-    lists = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
+    wanted = numbered.join(t["returns"], "left_id")
+    lists = op.nest_outer(wanted, groups, "merge" if catalog.post == "per_query" and all(p.merge for p in catalog.plans()) else "hash")
     return show(lists, nodes, {e for p in catalog.plans() for _, e in p.returns})
 
 
@@ -107,18 +128,19 @@ def show(lists: DataFrame, nodes: DataFrame, emits: set[str]) -> DataFrame:
     return flat.select("msg_id", "query_id", F.col("group_no").cast("int"), "bound_pre", "list_no", F.col("item_no").cast("int"), "node_pre", "item_value")
 
 
-def matches_only(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> DataFrame:
+def matches_only(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary", lefts: str = "mask") -> DataFrame:
     """Filtering alone: which message matches which query."""
     model.prepare(nodes.sparkSession)
     t = catalog.tables(nodes.sparkSession)
-    bound, _ = left_sides(nodes, catalog, t, matching.match_paths(nodes, catalog, mode))
+    bound, _ = left_sides(nodes, catalog, t, matching.match_paths(nodes, catalog, mode, carry=True), lefts)
     return bound.select("msg_id", "left_id").distinct().join(t["queries"], "left_id").select("msg_id", "query_id")
 
 
 def factorised(nodes: DataFrame, catalog: Catalog, mode: str = "dictionary") -> tuple[DataFrame, DataFrame, DataFrame]:
-    """What to store where queries by far outnumber left sides: left extracts, shared groups, and the query table."""
+    """What to store where queries by far outnumber left sides: left extracts, shared groups, and the return lists of
+    the queries (`returns` of the catalog). Their join on left_id, then on the bound node, gives the extracts."""
     model.prepare(nodes.sparkSession)
     t = catalog.tables(nodes.sparkSession)
-    stream = matching.match_paths(nodes, catalog, mode)
+    stream = matching.match_paths(nodes, catalog, mode, carry=True)
     bound, before = left_sides(nodes, catalog, t, stream)
-    return bound, op.group_stream(return_pairs(nodes, catalog, t, stream, before)), t["queries"].join(t["returns"], "query_id")
+    return bound, _shared_groups(nodes, catalog, t, stream.drop("own"), before), t["returns"]

@@ -8,10 +8,17 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from treecast import model
+from treecast.sources.markup import Rows
+
+#: Levels up to which running windows find ancestors.
+WINDOWED = 16
+
 #: What the two dialects write differently: placeholders in specifications.
 DIALECTS = {
     "spark": {
@@ -48,6 +55,8 @@ class TreeSpec:
     root: str
     #: Placeholders of this specification, by dialect.
     own: dict[str, dict[str, str]] = field(default_factory=dict)
+    #: Messages are few and huge: they are numbered by ranges of keys, not message by message.
+    huge: bool = False
 
     def sql(self, dialect: str) -> str:
         out = []
@@ -74,13 +83,12 @@ def div(x: str, by: int) -> str:
 
 def order_feed(v: int = 10, feed_size: int = 10, repeats: int | None = None) -> TreeSpec:
     """Feeds of orders with customer, priority and line items: no label recurs. An order keeps all its line items unless
-    an experiment sets repeats; the SQL for checking keeps 10,000 at most."""
+    an experiment sets repeats."""
     feed = div("o_orderkey", feed_size)
     order = "'0.' || " + pad("o_orderkey")
-    lines = f"""SELECT * FROM (SELECT l.*, o_orderkey, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax,
-      l_returnflag, l_linestatus, l_shipdate) AS rn FROM lineitem l JOIN orders ON l_orderkey = o_orderkey) r WHERE {{repeats}}"""
-    line = order + " || '.3' || {rn}"
-    own = {"spark": {"repeats": "true" if repeats is None else f"rn <= {repeats}", "rn": pad("rn")}, "duckdb": {"repeats": f"rn <= {10_000 if repeats is None else repeats}", "rn": pad("rn", 6)}}
+    lines = """SELECT * FROM (SELECT l.*, o_orderkey, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice, l_discount, l_tax,
+      l_returnflag, l_linestatus, l_shipdate) AS rn FROM lineitem l JOIN orders ON l_orderkey = o_orderkey) r WHERE {repeats}""".format(repeats="true" if repeats is None else f"rn <= {repeats}")
+    line = order + " || '.3' || " + pad("rn")
     return TreeSpec(
         "order_feed",
         ("orders", "lineitem", "customer", "part", "supplier"),
@@ -96,31 +104,26 @@ def order_feed(v: int = 10, feed_size: int = 10, repeats: int | None = None) ->
         ),
         (("feed", "order"), ("order", "customer"), ("order", "priority"), ("order", "lineitem"), ("lineitem", "part"), ("lineitem", "supplier")),
         "feed",
-        own,
     )
 
 
 def outline(v: int = 10, top: int = 3, fan: int = 4, docs_per_message: int = 1) -> TreeSpec:
     """Documents as books of nested sections, one for each line: sections recur, as deep as the longest document makes
-    them. The SQL for checking stops at four levels, so it differs for documents of more lines."""
+    them. The SQL for checking goes up twenty times, which is enough for any document where fan is 2 or more."""
     up = lambda x: div(f"{x} - {top}", fan)
-    part = lambda x: "'.4' || " + pad(x, 6)
-    bounds = [top]
-    for _ in range(3):
-        bounds.append(top + fan * bounds[-1])
-    chain = ["i"]
-    for _ in range(3):
-        chain.append(up(chain[-1]))
-    keys = [" || ".join(part(c) for c in reversed(chain[: n + 1])) for n in range(4)]
+    part = lambda x: "'.4' || " + pad(x, 12)
     book = "'0.' || " + pad("doc_id") if docs_per_message > 1 else "'0'"
     msg = div("doc_id", docs_per_message) if docs_per_message > 1 else "doc_id"
-    section = f"{book} || CASE WHEN i < {bounds[0]} THEN {keys[0]} WHEN i < {bounds[1]} THEN {keys[1]} WHEN i < {bounds[2]} THEN {keys[2]} ELSE {keys[3]} END"
     steps = "32" if fan > 1 else "i"
     chained = f"aggregate(sequence(0, {steps}), named_struct('x', CAST(i AS BIGINT), 'k', ''), (a, n) -> IF(a.x < 0, a, named_struct('x', IF(a.x < {top}, -1L, {up('a.x')}), 'k', concat('.4', {pad('a.x')}, a.k))), a -> a.k)"
-    own = {"spark": {"section": f"{book} || {chained}", "kept": "i >= 0"}, "duckdb": {"section": section, "kept": f"i < {bounds[3]}"}}
+    numbered = "SELECT *, i AS x0 FROM ({lines}) l0"
+    for n in range(1, 21):
+        numbered = f"SELECT *, CASE WHEN x{n - 1} >= {top} THEN {up(f'x{n - 1}')} END AS x{n} FROM ({numbered}) l{n}"
+    whole = " || ".join(f"coalesce({part(f'x{n}')}, '')" for n in range(20, -1, -1))
+    own = {"spark": {"numbered": "{lines}", "section": f"{book} || {chained}"}, "duckdb": {"numbered": numbered, "section": f"{book} || {whole}"}}
     section = "{section}"
-    lines = "SELECT * FROM ({lines}) l WHERE {kept}"
-    figures = lines + " AND length(line) % 3 = 0"
+    lines = "SELECT * FROM ({numbered}) l"
+    figures = lines + " WHERE length(line) % 3 = 0"
     levels = [
         Level("book", "SELECT d.doc_id, lang, source, quality, toxic FROM documents d LEFT JOIN labels b ON d.doc_id = b.doc_id", msg, book, {"id": "doc_id", "lang": "lang", "source": "source", "quality": "quality", "toxic": "toxic"}),
         Level("section", lines, msg, section, {"id": "i"}),
@@ -188,42 +191,114 @@ def territory() -> TreeSpec:
         ),
         (("region", "nation"), ("nation", "customer"), ("nation", "supplier")),
         "region",
+        huge=True,
     )
 
 
 FAMILIES = {"order_feed": order_feed, "outline": outline, "reply_chain": reply_chain, "activity": activity, "territory": territory}
 
 
-def number_nodes(elements: DataFrame, depth: int | None) -> DataFrame:
-    """Nodes from elements (msg_id, key, label, attrs, text). One shuffle by message; an ancestor at a level is the
-    last node of that level so far, so running windows over one sort find them all, without a join. Where no depth is
-    given, the deepest element is looked up first."""
-    order = Window.partitionBy("msg_id").orderBy("key")
+NODE_COLUMNS = ("msg_id", "pre", "end", "level", "parent", "label", "label_path", "ancestors", "pos", "attrs", "text")
+
+
+def number_nodes(elements: DataFrame, depth: int | None, partitions: int | None = None, huge: bool = False) -> DataFrame:
+    """Nodes from elements (msg_id, key, label, attrs, text). One shuffle by message (into `partitions`, if given); an
+    ancestor at a level is the last node of that level so far, so running windows over one sort find them all, without
+    a join. Where no depth is given, the deepest element is looked up first; beyond `WINDOWED` levels a stack walks each
+    message instead, since a window for each level would cost shallow messages what the deepest needs. `huge`: few
+    messages with very many nodes each, see number_huge."""
     level = F.size(F.split("key", "[.]"))
     if depth is None:
         depth = elements.agg(F.max(level)).first()[0] or 1
+    if huge:
+        return _number_huge(elements, depth, partitions)
+    if partitions:
+        elements = elements.repartition(partitions, "msg_id")
+    if depth > WINDOWED:
+        return elements.groupBy("msg_id").applyInArrow(_walk, model.NODE)
+    order = Window.partitionBy("msg_id").orderBy("key")
     nodes = elements.withColumn("pre", F.row_number().over(order)).withColumn("level", level)
     so_far = order.rowsBetween(Window.unboundedPreceding, 0)
     nodes = nodes.withColumns(
         {f"a{i}": F.max(F.when(F.col("level") == i, F.col("pre"))).over(so_far) for i in range(1, depth + 1)}
         | {f"l{i}": F.last(F.when(F.col("level") == i, F.col("label")), ignorenulls=True).over(so_far) for i in range(1, depth + 1)}
     )
-    cut = lambda p: F.slice(F.array(*(f"{p}{i}" for i in range(1, depth + 1))), 1, F.col("level"))
-    nodes = nodes.withColumns({"ancestors": cut("a"), "label_path": F.array_join(cut("l"), "/")}).drop(*(f"{p}{i}" for p in "al" for i in range(1, depth + 1)))
     # The subtree ends before the next node of the same level or a smaller one.
     after = Window.partitionBy("msg_id").orderBy(F.desc("pre")).rowsBetween(Window.unboundedPreceding, -1)
-    nodes = nodes.withColumns({f"e{i}": F.min(F.when(F.col("level") <= i, F.col("pre"))).over(after) for i in range(1, depth + 1)} | {"n": F.max("pre").over(Window.partitionBy("msg_id"))})
-    end = F.coalesce(F.element_at(F.array(*(f"e{i}" for i in range(1, depth + 1))), F.col("level")) - 1, F.col("n"))
-    nodes = nodes.withColumn("end", end).withColumn("parent", F.expr("IF(level > 1, ancestors[level - 2], 0)"))
+    nodes = _placed(nodes, depth).withColumns({f"e{i}": F.min(F.when(F.col("level") <= i, F.col("pre"))).over(after) for i in range(1, depth + 1)} | {"n": F.max("pre").over(Window.partitionBy("msg_id"))})
+    nodes = _ended(nodes, depth)
     nodes = nodes.withColumn("pos", F.row_number().over(Window.partitionBy("msg_id", "parent", "label").orderBy("pre")))
-    return nodes.select("msg_id", "pre", "end", "level", "parent", "label", "label_path", "ancestors", "pos", "attrs", "text")
+    return nodes.select(*NODE_COLUMNS)
 
 
-def build(spark: SparkSession, sf_dir: str, spec: TreeSpec) -> DataFrame:
+def _placed(nodes: DataFrame, depth: int) -> DataFrame:
+    """ancestors, label_path and parent from a1.. and l1.., the last node and label of each level so far."""
+    cut = lambda p: F.slice(F.array(*(f"{p}{i}" for i in range(1, depth + 1))), 1, F.col("level"))
+    nodes = nodes.withColumns({"ancestors": cut("a"), "label_path": F.array_join(cut("l"), "/")}).drop(*(f"{p}{i}" for p in "al" for i in range(1, depth + 1)))
+    return nodes.withColumn("parent", F.expr("IF(level > 1, ancestors[level - 2], 0)"))
+
+
+def _ended(nodes: DataFrame, depth: int) -> DataFrame:
+    """end from e1.., the next node of each level or a smaller one, and n, the nodes of the message."""
+    end = F.coalesce(F.element_at(F.array(*(f"e{i}" for i in range(1, depth + 1))), F.col("level")) - 1, F.col("n")).cast("int")
+    return nodes.withColumn("end", end)
+
+
+def _walk(table: pa.Table) -> pa.Table:
+    """The nodes of one message, however deep, with a stack."""
+    table = table.sort_by("key")
+    rows = Rows()
+    msg = table["msg_id"][0].as_py()
+    for key, label, attrs, text in zip(table["key"].to_pylist(), table["label"].to_pylist(), table["attrs"].to_pylist(), table["text"].to_pylist(), strict=True):
+        rows.close_to(key.count("."))
+        rows.open(label, attrs, text)
+    rows.close_to(0)
+    return pa.Table.from_batches([rows.batch(msg)])
+
+
+def _number_huge(elements: DataFrame, depth: int, partitions: int | None) -> DataFrame:
+    """The same for messages of any size: a message is cut into ranges of keys, each numbered by itself; what a range
+    needs of those before it (how many nodes, the last node of each level) and after it (the next node of each level) is
+    a row for each range and message, from running windows over these few rows."""
+    spark = elements.sparkSession
+    parts = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    ranges = elements.repartitionByRange(parts, "msg_id", "key").sortWithinPartitions("msg_id", "key")
+    # Kept, since ranges are drawn from a sample and a second run might draw others.
+    rows = model.stored(ranges.select("*", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("i"), F.size(F.split("key", "[.]")).alias("level")), "ranges")
+    before = Window.partitionBy("msg_id").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    behind = Window.partitionBy("msg_id").orderBy("part").rowsBetween(1, Window.unboundedFollowing)
+    heads = rows.groupBy("part", "msg_id").agg(F.min("i").alias("first"), F.count("*").alias("held"))
+    heads = heads.select("part", "msg_id", "first", F.coalesce(F.sum("held").over(before), F.lit(0)).alias("offset"), F.sum("held").over(Window.partitionBy("msg_id")).alias("n"))
+    rows = rows.join(heads, ["part", "msg_id"]).withColumn("pre", F.expr("CAST(i - first + 1 + offset AS INT)")).drop("i", "first", "offset", "key")
+    here = lambda l: F.when(F.col("level") == l, F.struct("pre", "label"))
+    under = lambda l: F.when(F.col("level") <= l, F.col("pre"))
+    levels = range(1, depth + 1)
+    carried = rows.groupBy("part", "msg_id").agg(*(F.max(here(i)).alias(f"b{i}") for i in levels), *(F.min(under(i)).alias(f"f{i}") for i in levels))
+    carried = carried.select("part", "msg_id", *(F.max(f"b{i}").over(before).alias(f"b{i}") for i in levels), *(F.min(f"f{i}").over(behind).alias(f"f{i}") for i in levels))
+    own = Window.partitionBy("part", "msg_id").orderBy("pre")
+    so_far, after = own.rowsBetween(Window.unboundedPreceding, 0), own.rowsBetween(1, Window.unboundedFollowing)
+    nodes = rows.withColumns({f"c{i}": F.max(here(i)).over(so_far) for i in levels} | {f"d{i}": F.min(under(i)).over(after) for i in levels}).join(carried, ["part", "msg_id"])
+    last = lambda i: F.coalesce(f"c{i}", f"b{i}")
+    nodes = nodes.select("part", "msg_id", "pre", "level", "label", "attrs", "text", "n", *(x for i in levels for x in (last(i)["pre"].alias(f"a{i}"), last(i)["label"].alias(f"l{i}"), F.coalesce(f"d{i}", f"f{i}").alias(f"e{i}"))))
+    nodes = _ended(_placed(nodes, depth), depth).drop("n", *(f"e{i}" for i in levels))
+    # Siblings of a label before this range: rows only where a parent's children lie in several ranges.
+    kin = ["msg_id", "parent", "label"]
+    earlier = nodes.groupBy("part", *kin).agg(F.count("*").alias("held"))
+    earlier = earlier.withColumn("earlier", F.sum("held").over(Window.partitionBy(*kin).orderBy("part").rowsBetween(Window.unboundedPreceding, -1))).filter("earlier IS NOT NULL").drop("held")
+    nodes = nodes.withColumn("pos", F.row_number().over(Window.partitionBy("part", *kin).orderBy("pre"))).join(earlier, ["part", *kin], "left")
+    return nodes.withColumn("pos", F.expr("CAST(pos + coalesce(earlier, 0) AS INT)")).select(*NODE_COLUMNS)
+
+
+def build(spark: SparkSession, sf_dir: str, spec: TreeSpec, partitions: int | None = None) -> DataFrame:
     """The nodes of a family over the given tables."""
+    return number_nodes(elements(spark, sf_dir, spec), spec.depth, partitions, spec.huge)
+
+
+def elements(spark: SparkSession, sf_dir: str, spec: TreeSpec) -> DataFrame:
+    """msg_id, key, label, attrs and text of a family's elements, not numbered yet."""
     for t in spec.tables:
         spark.read.parquet(f"{sf_dir}/{t}.parquet").createOrReplaceTempView(t)
-    return number_nodes(spark.sql(spec.sql("spark")), spec.depth)
+    return spark.sql(spec.sql("spark"))
 
 
 def duckdb_nodes(spec: TreeSpec) -> str:

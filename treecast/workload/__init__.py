@@ -5,21 +5,10 @@ from __future__ import annotations
 import random
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
-
 from treecast.grammar import ElementGraph
 from treecast.lang.paths import PathExpr, Pred, Step
 from treecast.lang.subscriptions import Subscription
 from treecast.rewrite import canonical_query
-from treecast.sources.levels import FAMILIES, TreeSpec, build
-
-
-def messages(spark: SparkSession, sf_dir: str, family: str, v: int = 10, level_cut: int | None = None, **knobs) -> tuple[DataFrame, TreeSpec]:
-    """Nodes of a family; v: how many values there are; level_cut: nothing below this level."""
-    make = FAMILIES[family]
-    spec = make(v, **knobs) if family in ("order_feed", "outline", "activity") else make(**knobs)
-    nodes = build(spark, sf_dir, spec)
-    return (nodes.filter(f"level <= {level_cut}") if level_cut else nodes), spec
 
 
 def _walk(rng: random.Random, graph: ElementGraph, start: str | None, steps: int, prob: float) -> tuple[Step, ...] | None:
@@ -38,10 +27,10 @@ def _walk(rng: random.Random, graph: ElementGraph, start: str | None, steps: int
     return tuple(out)
 
 
-def subscriptions(graph: ElementGraph, q: int, d1: int = 2, pp: int = 1, rp: int = 2, d2: int = 2, prob: float = 0.2, v: int = 10, seed: int = 42, ranges: float = 0.0, tries: int = 400) -> list[Subscription]:
+def subscriptions(graph: ElementGraph, q: int, d1: int = 2, pp: int = 1, rp: int = 2, d2: int = 2, prob: float = 0.2, v: int = 10, seed: int = 42, ranges: float = 0.0, tries: int = 400, kind: str = "text") -> list[Subscription]:
     """q different subscriptions: bindings of d1 steps, pp conditions and rp return paths of up to d2 steps.
 
-    Two are the same if they differ only in the order of conditions and return paths. Raises where the space is too
+    Conditions test the text, or the position (`kind`), of their last node against one of v values. Two are the same if they differ only in the order of conditions and return paths. Raises where the space is too
     small for q of them: raise v, or the depths, then."""
     rng = random.Random(seed)
 
@@ -60,7 +49,7 @@ def subscriptions(graph: ElementGraph, q: int, d1: int = 2, pp: int = 1, rp: int
                 return None
             if k < pp:
                 op = rng.choice(("<", "<=", ">", ">=")) if rng.random() < ranges else "="
-                steps = (*steps[:-1], Step(steps[-1].axis, steps[-1].label, (Pred("text", "", op, str(rng.randrange(v))),)))
+                steps = (*steps[:-1], Step(steps[-1].axis, steps[-1].label, (Pred(kind, "", op, str(rng.randrange(v) + (kind == "position"))),)))
                 where.append(PathExpr(steps))
             else:
                 returns.append(PathExpr(steps, "", False))
