@@ -1,7 +1,6 @@
 """The corpus operators against brute force, and their defined cases: nulls, empty texts, repeated rows, empty tables,
 columns with clashing names."""
 
-import hashlib
 import random
 import re
 from collections import Counter
@@ -249,5 +248,119 @@ def test_empty_tables(spark):
     assert substrings.remove_repeats(none).count() == 0
 
 
-def test_digest_of_nothing():
-    assert hashlib.sha256(b"").hexdigest().startswith("e3b0c442")
+def test_broadcasts_name_no_package():
+    import pickle
+
+    vocabulary = bpe.Vocabulary.from_ranks(entry.read_file(entry.MULTI_RANKS), P.PATTERN)
+    assert b"treecast" not in pickle.dumps(vocabulary.plain()) and bpe.Vocabulary(*vocabulary.plain()).tokens == vocabulary.tokens
+
+
+def test_vacuum_leaves_what_is_being_written(spark, tmp_path):
+    store = shards.Store(spark, str(tmp_path / "store"), target=20_000, fan_in=2)
+    store.append(docs(spark, ["a", None, ""]))
+    store.vacuum()  # files without rows
+    new = store._write(docs(spark, ["b"]))
+    assert store.vacuum() == 0
+    store._commit_upon(new, set(), store.read().schema, "append")
+    assert sorted(map(str, (r["text"] for r in store.read().collect()))) == ["", "None", "a", "b"]
+
+
+def test_writers_that_race(spark, tmp_path):
+    one, two = (shards.Store(spark, str(tmp_path / "store"), target=20_000, fan_in=2) for _ in range(2))
+    one.append(docs(spark, ["a"]))
+    new = two._write(docs(spark, ["b"]))
+    one.append(docs(spark, ["c"]))
+    two._commit_upon(new, set(), two.read().schema, "append")  # on top of what came in between
+    assert sorted(r["text"] for r in one.read().collect()) == ["a", "b", "c"] and one.version() == 3
+    assert not two._claim(3)
+    gone = {one.manifest()["shards"][0]["name"]}
+    one._commit_upon([], gone, one.read().schema, "compact")
+    with pytest.raises(RuntimeError):
+        two._commit_upon([], gone, one.read().schema, "compact")
+
+
+def test_tiers_and_empty_arrivals(spark, tmp_path):
+    store = shards.Store(spark, str(tmp_path / "store"), target=1_000_000, fan_in=3)
+    for k in range(7):
+        store.append(docs(spark, [f"{TEXT} {k}"]).coalesce(1))
+        store.append(docs(spark, ["x"]).filter("false"))
+        store.compact()
+    sizes = [s["n_rows"] for s in store.manifest()["shards"]]
+    assert sorted(sizes) == [1, 3, 3] or sorted(sizes) == [1, 6]
+    assert store.read().count() == 7
+
+
+def test_long_lines_alone_are_runs(spark):
+    long = "word " * 60
+    texts = [f"a\n{long}\nb", f"c\n{long}\nd", f"{long}", "a\nx", f"a\n{long}"]
+    rows = {r["doc_id"]: (r["text"], r["n_removed"]) for r in lines.remove_runs(docs(spark, texts)).collect()}
+    assert rows == {0: (texts[0], 0), 1: ("c\nd", 1), 2: ("", 1), 3: ("a\nx", 0), 4: ("", 2)}
+
+
+def test_near_duplicates_with_a_large_bucket(spark):
+    """One class of many near copies, and strangers that share a band with it only by chance of their texts."""
+    base = [RNG.choice(WORDS) for _ in range(100)]
+    texts = []
+    for _ in range(120):
+        w = list(base)
+        w[RNG.randrange(100)] = RNG.choice(WORDS)
+        texts.append(" ".join(w))
+    for _ in range(30):
+        w = list(base)
+        for _ in range(8):
+            w[RNG.randrange(100)] = RNG.choice(WORDS)
+        texts.append(" ".join(w))
+    bags = [Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4)) for w in map(words, texts)]
+    top = list(range(len(texts)))
+
+    def find(x):
+        while top[x] != x:
+            x = top[x]
+        return x
+
+    for i, a in enumerate(bags):
+        for j in range(i):
+            both = sum((a & bags[j]).values())
+            if 5 * both >= 4 * (sum(a.values()) + sum(bags[j].values()) - both):
+                x, y = find(i), find(j)
+                top[max(x, y)] = min(x, y)
+    block, bagminhash.BUCKET_BLOCK = bagminhash.BUCKET_BLOCK, 40
+    try:
+        got = {r.k_id: r.rep.k_id for r in bagminhash.classes(docs(spark, texts)).collect()}
+    finally:
+        bagminhash.BUCKET_BLOCK = block
+    assert got == {i: find(i) for i in range(len(texts))}
+
+
+def test_urls_with_clashing_columns_and_long_ones(spark):
+    rows = [(1, "http://x.net/" + "a" * 50_000, "mine"), (2, None, "mine"), (2, None, "mine")]
+    df = spark.createDataFrame(rows, "page_id long, url string, verdict string")
+    got = urls.judge(df).collect()
+    assert len(got) == 3 and {r["verdict"] for r in got} == {"allow"} and urls.judge(df.filter("false")).count() == 0
+
+
+def test_top_k_over_several_parts(spark):
+    rng = np.random.default_rng(3)
+    x = rng.integers(-3, 4, size=(300, 6))
+    df = spark.createDataFrame([(i % 290, [float(v) / 64 for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<double>")
+    part, block = mtree.PART, mtree.BLOCK
+    mtree.PART, mtree.BLOCK = 90, 7
+    try:
+        whole = mtree.whole_numbers(df)
+        got = {}
+        for r in mtree.top_k(whole, whole.filter("id % 20 = 0 AND id >= 20"), 20).collect():
+            got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
+    finally:
+        mtree.PART, mtree.BLOCK = part, block
+    for q, found in got.items():
+        best = sorted((-int(x[q] @ v), i % 290) for i, v in enumerate(x) if i % 290 != q)[:20]
+        assert sorted(found) == [(k, c, -s) for k, (s, c) in enumerate(best, 1)]
+    assert len(got) == 14
+
+
+def test_more_empty_tables(spark):
+    none = docs(spark, ["x"]).filter("false")
+    content = entry.read_file(entry.PLAIN_JSON)
+    vocabulary = bpe.Vocabulary.from_json(content, P.PATTERN)
+    assert bpe.decode(bpe.encode(none, vocabulary), vocabulary).count() == 0
+    assert packing.pack_documents(none, vocabulary).count() == 0

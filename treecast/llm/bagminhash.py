@@ -202,20 +202,23 @@ def compare(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
 
 
 def _propose(nearest: int | None):
-    """Pairs of a block of a bucket whose classes differ and whose signatures agree enough: for each member the
-    `nearest` that agree most, or all. Only the first band that a pair shares proposes it."""
+    """Pairs of a block of a bucket whose classes differ and whose signatures agree enough: for each member outside the
+    bucket's main class the `nearest` of the block's own members that agree most, or all. Only the first band that a
+    pair shares proposes it."""
 
     def run(table: pa.Table) -> pa.Table:
-        nodes, own, comps, sides = table["node"].to_pylist(), table["band_no"][0].as_py(), table["comp"].to_pylist(), table["side"].to_numpy()
+        nodes, own, comps = table["node"].to_pylist(), table["band_no"][0].as_py(), table["comp"].to_pylist()
+        main, home = table["main"].to_numpy(zero_copy_only=False).astype(bool), table["home"].to_numpy() == table["block"][0].as_py()
         signs = np.frombuffer(b"".join(table["signature"].to_pylist()), "<u4").reshape(len(nodes), BANDS * ROWS)
         longs = np.frombuffer(b"".join(table["long"].to_pylist()), "<u4").reshape(len(nodes), LONG)
         of = {c: i for i, c in enumerate(dict.fromkeys(comps))}
         comp = np.array([of[c] for c in comps])
-        main = np.bincount(comp).argmax()
-        low, high = table["low"][0].as_py(), table["high"][0].as_py()
+        rank = np.empty(len(nodes), np.int64)
+        rank[sorted(range(len(nodes)), key=nodes.__getitem__)] = np.arange(len(nodes))
         out = []
-        for i in np.flatnonzero(comp != main).tolist():
-            others = np.flatnonzero((comp != comp[i]) & ((comp == main) | (np.arange(len(nodes)) > i)) & ((sides != sides[i]) if low != high else True))
+        for i in np.flatnonzero(~main).tolist():
+            # Two members outside the main class meet in the home block of either; the one of the larger counts.
+            others = np.flatnonzero(home & (comp != comp[i]) & (main | (rank > rank[i])))
             if not len(others):
                 continue
             same = signs[others] == signs[i]
@@ -236,10 +239,12 @@ def _propose(nearest: int | None):
 
 
 def _unresolved(held: DataFrame, comps: DataFrame) -> DataFrame:
-    """The rows of buckets (band, band_no, node) that still hold different classes, with comp and blocks."""
+    """The rows of buckets (band, band_no, node) that still hold different classes, with comp, blocks, and whether comp
+    is the bucket's largest class."""
     rows = held.join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    apart = rows.groupBy("band").agg(F.min("comp").alias("a"), F.max("comp").alias("b"), F.ceil(F.count("*") / BUCKET_BLOCK).cast("int").alias("blocks")).filter("a <> b").select("band", "blocks")
-    return rows.join(apart, "band").select("band", "band_no", "node", "comp", "blocks")
+    sizes = rows.groupBy("band", "comp").agg(F.count("*").alias("n"))
+    apart = sizes.groupBy("band").agg(F.max(F.struct("n", "comp")).alias("top"), F.count("*").alias("k"), F.ceil(F.sum("n") / BUCKET_BLOCK).cast("int").alias("blocks")).filter("k > 1")
+    return rows.join(apart.select("band", "blocks", F.col("top.comp").alias("largest")), "band").select("band", "band_no", "node", "comp", "blocks", F.expr("comp = largest").alias("main"))
 
 
 def _long_signatures(rows: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
@@ -251,10 +256,10 @@ def _long_signatures(rows: DataFrame, nodes: DataFrame, docs: DataFrame) -> Data
 
 
 def _proposed(rows: DataFrame, signs: DataFrame, nearest: int | None) -> DataFrame:
-    """Pairs to compare in unresolved buckets."""
-    rows = rows.withColumn("side", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("other", F.expr("explode(sequence(0, blocks - 1))"))
-    rows = rows.select("band", "band_no", "node", "comp", "side", F.least("side", "other").alias("low"), F.greatest("side", "other").alias("high"))
-    return rows.join(signs, "node").groupBy("band", "low", "high").applyInArrow(_propose(nearest), "leader binary, node binary").distinct()
+    """Pairs to compare in unresolved buckets. Members of a bucket's largest class go to their home block alone; only
+    the others, each of which must meet all that are not of its class, go to every block."""
+    rows = rows.withColumn("home", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")).withColumn("block", F.expr("explode(IF(main, array(home), sequence(0, blocks - 1)))"))
+    return rows.join(signs, "node").groupBy("band", "block").applyInArrow(_propose(nearest), "leader binary, node binary").distinct()
 
 
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -49,6 +49,11 @@ class Vocabulary:
     whole_words: bool  # a word that is a token by itself needs no merges
     pattern: str
 
+    def plain(self) -> tuple:
+        """Lists, arrays and strings alone: what a broadcast pickles must not name this package, which executors may
+        lack. `Vocabulary(*plain)` makes it again."""
+        return self.tokens, self.pair_keys, self.pair_ranks, self.pair_ids, self.byte_ids, self.whole_words, self.pattern
+
     @staticmethod
     def _pairs(found: dict[tuple[int, int], tuple[int, int]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         keys = np.array([a << 32 | b for a, b in found], np.int64)
@@ -328,14 +333,14 @@ def _binary(ids: np.ndarray, counts: np.ndarray) -> pa.Array:
 
 def encode(df: DataFrame, vocabulary: Vocabulary, text: str = "text", out: str = "ids", keep_text: bool = True) -> DataFrame:
     """Add the ids of each text as a binary column. `out` replaces a column of that name."""
-    held = df.sparkSession.sparkContext.broadcast(vocabulary)  # bounded: one vocabulary file
+    held = df.sparkSession.sparkContext.broadcast(vocabulary.plain())  # bounded: one vocabulary file
     df = df.drop(out)
     at = df.columns.index(text)
     kept = [i for i in range(len(df.columns)) if keep_text or i != at]
     schema = T.StructType([*(df.schema.fields[i] for i in kept), T.StructField(out, T.BinaryType(), False)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(held.value)
+        encoder = Encoder(Vocabulary(*held.value))
         for batch in batches:
             for first, part in shards(batch.column(at).cast(pa.large_string())):
                 for a, ids, counts in encoder.shard(part):
@@ -348,13 +353,13 @@ def encode(df: DataFrame, vocabulary: Vocabulary, text: str = "text", out: str =
 
 def decode(df: DataFrame, vocabulary: Vocabulary, ids: str = "ids", out: str = "decoded") -> DataFrame:
     """Add the bytes that the ids stand for, as a binary column. Null ids give null; an unknown id fails."""
-    held = df.sparkSession.sparkContext.broadcast(vocabulary)
+    held = df.sparkSession.sparkContext.broadcast(vocabulary.plain())
     df = df.drop(out)
     at = df.columns.index(ids)
     schema = T.StructType([*df.schema.fields, T.StructField(out, T.BinaryType(), True)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        token = held.value.tokens.__getitem__
+        token = held.value[0].__getitem__
         for batch in batches:
             for a in range(0, len(batch), DECODE_ROWS):
                 rows = batch.slice(a, DECODE_ROWS)

@@ -92,7 +92,7 @@ SELECT doc_id, len(words)::BIGINT AS n_words, (len(words) - len(kept))::BIGINT A
 
 
 def op7_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Line dedup: every document without later copies of runs of two lines or more."""
+    """Line dedup: every document without later copies of runs of two lines or more, and of long lines alone."""
     rows = lines.remove_runs(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
     return rows.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
@@ -101,8 +101,10 @@ OP7_SQL = """
 WITH d AS (SELECT row_number() OVER (ORDER BY doc_id, text) AS r, doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
 l AS (SELECT r, doc_id, lines, list_filter(range(1, len(lines) + 1), lambda i: regexp_matches(lines[i], '[^\\x20\\x09-\\x0D]')) AS idx FROM d),
 w AS (SELECT r, s, lines[idx[s]] AS a, lines[idx[s + 1]] AS b FROM (SELECT r, lines, idx, unnest(range(1, len(idx))) AS s FROM l)),
-c AS (SELECT r, s FROM (SELECT r, s, row_number() OVER (PARTITION BY a, b ORDER BY r, s) AS k FROM w) WHERE k > 1),
-g AS (SELECT r, list(DISTINCT p) AS gone FROM (SELECT r, unnest([s, s + 1]) AS p FROM c) GROUP BY r),
+o AS (SELECT r, s, lines[idx[s]] AS a FROM (SELECT r, lines, idx, unnest(range(1, len(idx) + 1)) AS s FROM l) WHERE length(lines[idx[s]]) >= 200),
+c AS (SELECT r, s, 1 AS more FROM (SELECT r, s, row_number() OVER (PARTITION BY a, b ORDER BY r, s) AS k FROM w) WHERE k > 1
+  UNION ALL SELECT r, s, 0 FROM (SELECT r, s, row_number() OVER (PARTITION BY a ORDER BY r, s) AS k FROM o) WHERE k > 1),
+g AS (SELECT r, list(DISTINCT p) AS gone FROM (SELECT r, unnest(CASE WHEN more = 1 THEN [s, s + 1] ELSE [s] END) AS p FROM c) GROUP BY r),
 x AS (SELECT doc_id, lines, idx, coalesce(list_transform(gone, lambda p: idx[p]), []) AS gone FROM l LEFT JOIN g USING (r))
 SELECT doc_id, len(idx)::BIGINT AS n_lines, len(gone)::BIGINT AS n_removed,
   sha256(array_to_string([lines[i] FOR i IN list_filter(range(1, len(lines) + 1), lambda i: NOT list_contains(gone, i))], chr(10))) AS kept_sha256 FROM x
@@ -152,16 +154,18 @@ def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", *counts, F.sha2(pii.listed("base"), 256).alias("base_sha256"), pii.listed("spans").alias("spans"))
 
 
-#: Compressed bytes of a full shard.
-SHARD_TARGET = 64_000_000
+#: Compressed bytes of a full shard, and how many arrivals the documents come in.
+SHARD_TARGET, ARRIVALS = 64_000_000, 4
 
 
 def op5_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sharding: the documents arrive as small shards, are compacted, and each row has its place in the last version."""
+    """Sharding: the documents arrive in several batches of small shards; after each, runs of similar size are merged.
+    Each row has its place in the last version."""
     store = shards.Store(spark, common.scratch(spark, "shards"), SHARD_TARGET)
-    store.append(common.table(spark, sf_dir, "documents"))
-    for everything in (False, True):
-        store.compact(everything)
+    docs = common.table(spark, sf_dir, "documents")
+    for k in range(ARRIVALS):
+        store.append(docs.filter(F.pmod(F.xxhash64("doc_id"), F.lit(ARRIVALS)) == k))
+        store.compact()
         store.vacuum()
     names = [(s["name"], i) for i, s in enumerate(store.manifest()["shards"])]
     numbers = spark.createDataFrame(names, "shard string, shard_id int")

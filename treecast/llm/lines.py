@@ -5,7 +5,8 @@ is the fingerprint, so any run of at least `run` lines that occurs twice yields
 the fingerprints are counted: those that stand once in the corpus end there, which is most of them. Around the places
 of the others the match is extended both ways, over each window that chose the fingerprint; a window whose lines occur
 earlier (in the order of id, text hash and position) is a later copy, and the later copies, joined where they overlap,
-are the repeated runs that go. Counts and first places are aggregated before anything is shuffled, so a line that a
+are the repeated runs that go. A line of at least `LONG` characters is a run by itself, with itself as its fingerprint, so a
+passage that stands in one line is found between different neighbours too. Counts and first places are aggregated before anything is shuffled, so a line that a
 third of all documents share is no heavier than any other; pairs of places are never formed.
 
 Defined cases: a null text stays null and has no lines; lines without a word are never matched and stay; of repeated
@@ -21,6 +22,8 @@ from pyspark.sql import functions as F
 from treecast.llm import common
 
 RUN = 2
+#: Characters from which a line alone is a run.
+LONG = 200
 #: SQL for the lines of a text, and for whether line x holds a word.
 _LINES = "split(coalesce(text, ''), '\\n', -1)"
 _HAS_WORD = "btrim(x, ' \\t\\r\\u000B\\u000C') <> ''"
@@ -32,28 +35,34 @@ def _let(name: str, value: str, body: str) -> str:
 
 
 def _windows(docs: DataFrame, run: int) -> DataFrame:
-    """k_id, k_text and windows: start, place of the fingerprint, its hash, and 128 bits of the lines."""
+    """k_id, k_text and windows: start, number of lines, place of the fingerprint, its hash, and 128 bits of the lines."""
     at = [f"z.h[s + {i}]" for i in range(run)]
     place = "s"
     for i in range(1, run):
         place = f"IF(z.h[s + {i}] <= z.h[{place}], s + {i}, {place})"
-    window = f"named_struct('s', s, 'p', {place}, 'fp', {f'least({", ".join(at)})' if run > 1 else at[0]}, 'w1', xxhash64({', '.join(at)}), 'w2', xxhash64({', '.join(x.replace('z.h[', 'z.g[') for x in at)}))"
+    window = f"named_struct('s', s, 'n', {run}, 'p', {place}, 'fp', {f'least({", ".join(at)})' if run > 1 else at[0]}, 'w1', xxhash64({', '.join(at)}), 'w2', xxhash64({', '.join(x.replace('z.h[', 'z.g[') for x in at)}))"
     hashed = "named_struct('h', transform(w, x -> xxhash64(x)), 'g', transform(w, x -> xxhash64('line', x)))"
     starts = f"IF(size(z.h) < {run}, cast(array() AS array<int>), sequence(0, size(z.h) - {run}))"
-    windows = _let("w", f"filter({_LINES}, x -> {_HAS_WORD})", _let("z", hashed, f"transform({starts}, s -> {window})"))
+    several = f"transform({starts}, s -> {window})"
+    if run > 1:
+        # Marked as single in the second hash, so that it meets no window of several lines.
+        one = "named_struct('s', s, 'n', 1, 'p', s, 'fp', z.h[s], 'w1', xxhash64(z.h[s]), 'w2', xxhash64(z.g[s], 'single'))"
+        alone = f"transform(filter(IF(size(w) = 0, cast(array() AS array<int>), sequence(0, size(w) - 1)), s -> length(w[s]) >= {LONG}), s -> {one})"
+        several = f"concat({several}, {alone})"
+    windows = _let("w", f"filter({_LINES}, x -> {_HAS_WORD})", _let("z", hashed, several))
     return docs.select("k_id", "k_text", F.expr(windows).alias("windows"))
 
 
 def later_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN) -> DataFrame:
-    """k_id, k_text and starts: the windows of `run` worded lines that occur earlier in the corpus."""
+    """k_id, k_text and starts: the windows (s, n: first line and number of lines) that occur earlier in the corpus."""
     docs = df.select(*common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
     rows = _windows(docs, run)
     # The outer forms of explode keep the optimiser from evaluating the windows a second time to test for emptiness.
     marks = rows.selectExpr("explode_outer(array_distinct(transform(windows, w -> struct(w.p, w.fp)))) AS m").select("m.fp").filter("fp IS NOT NULL").groupBy("fp").count().filter("count > 1").select("fp")
-    places = rows.selectExpr("k_id", "k_text", "inline_outer(windows)").filter("fp IS NOT NULL").join(marks, "fp", "left_semi").select("k_id", "k_text", "s", "w1", "w2")
+    places = rows.selectExpr("k_id", "k_text", "inline_outer(windows)").filter("fp IS NOT NULL").join(marks, "fp", "left_semi").select("k_id", "k_text", "s", F.col("n").alias("size"), "w1", "w2")
     first = places.groupBy("w1", "w2").agg(F.min(F.struct("k_id", "k_text", "s")).alias("first"), F.count("*").alias("n")).filter("n > 1").drop("n")
     later = places.join(first, ["w1", "w2"]).filter("struct(k_id, k_text, s) <> first")
-    return later.groupBy("k_id", "k_text").agg(F.collect_set("s").alias("starts"))
+    return later.groupBy("k_id", "k_text").agg(F.collect_set(F.struct("s", "size")).alias("starts"))
 
 
 def remove_runs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", run: int = RUN) -> DataFrame:
@@ -63,7 +72,7 @@ def remove_runs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", r
     keyed = df.select(F.struct(F.lit(0).alias("_none"), *others).alias("row"), *common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
     joined = keyed.join(later_copies(df, id_col, text_col, run), ["k_id", "k_text"], "left")
     at = "filter(sequence(0, size(ls) - 1), i -> " + _HAS_WORD.replace("(x,", "(ls[i],") + ")"
-    gone = f"transform(array_distinct(flatten(transform(starts, s -> sequence(s, s + {run - 1})))), p -> at[p])"
+    gone = "transform(array_distinct(flatten(transform(starts, x -> sequence(x.s, x.s + x.size - 1)))), p -> at[p])"
     text = "array_join(transform(array_except(sequence(0, size(ls) - 1), gone), i -> ls[i]), '\\n')"
     made = _let("ls", _LINES, _let("at", at, _let("gone", gone, f"named_struct('text', {text}, 'n_lines', size(at), 'n_removed', size(gone))")))
     same = f"named_struct('text', text, 'n_lines', size(filter({_LINES}, x -> {_HAS_WORD})), 'n_removed', 0)"

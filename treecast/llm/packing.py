@@ -42,13 +42,13 @@ def cut_pieces(n: int, capacity: int = CAPACITY) -> list[tuple[int, int]]:
 def pieces(df: DataFrame, vocabulary: Vocabulary, end_token: int, special: dict[str, int], capacity: int = CAPACITY, with_ids: bool = False) -> DataFrame:
     """One row per piece of each document (columns doc_id and text): place in the document, length, checksum, and the
     ids themselves as a binary of little-endian unsigned 32-bit integers if asked for."""
-    held = df.sparkSession.sparkContext.broadcast(vocabulary)  # bounded: one vocabulary file
+    held = df.sparkSession.sparkContext.broadcast(vocabulary.plain())  # bounded: one vocabulary file
     names = ["doc_id", "piece", "start", "length", "ids_crc32", *["ids"] * with_ids]
     types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), *[pa.binary()] * with_ids]
     tail = np.array([end_token], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(held.value, special)
+        encoder = Encoder(Vocabulary(*held.value), special)
         for batch in batches:
             keys = batch.column(0).to_pylist()
             for first, part in shards(batch.column(1).cast(pa.large_string())):

@@ -2,9 +2,12 @@
 
 Arrivals are appended as small immutable files, as many as tasks wrote them. Compaction takes runs of similar size
 (equal tier: the power of the fan-in that its bytes amount to) and merges them until their files have the target size.
-What a store holds is said by its manifest alone: a numbered JSON file that lists the live shards, written beside and
-then renamed to a name that must not exist yet. Two writers that raced would thus commit one after the other or fail; a
-reader sees all of a version or nothing of it. Files are never changed, and merged ones are removed only by `vacuum`.
+What a store holds is said by its manifest alone: a numbered JSON file that lists the live shards. A writer claims the
+next number by creating a file that must not exist yet, which file systems do atomically, and then renames its draft to
+that number; one that finds it taken reads the new version and tries again on top of it, and a merge fails if its inputs
+are no longer live. A reader sees all of a version or nothing of it. Files are never changed, and merged ones are removed
+only by `vacuum`, which leaves alone what a writer has announced and not committed yet; announcements and claims of
+writers that died lapse after `GRACE_MS`.
 
 Every row has a place: its shard and its position there. Defined cases: rows are kept as they are, whatever their
 columns hold; an append without rows commits a version without new shards; reading an empty store gives an empty table.
@@ -13,6 +16,7 @@ columns hold; an append without rows commits a version without new shards; readi
 from __future__ import annotations
 
 import json
+import time
 import uuid
 from collections import defaultdict
 from dataclasses import asdict, dataclass
@@ -27,6 +31,8 @@ from treecast.llm import common
 TARGET, FAN_IN = 256_000_000, 4
 #: Groups that are merged by one job and one commit.
 GROUPS = 64
+#: Milliseconds after which a writer that did not commit counts as dead, and how often a commit is tried.
+GRACE_MS, TRIES = 86_400_000, 20
 #: A row's shard by name.
 FILE = "concat_ws('/', slice(split(_metadata.file_path, '/'), -2, 2))"
 
@@ -67,6 +73,22 @@ class Store:
         finally:
             stream.close()
 
+    def _age(self, at) -> int:
+        return self.jvm.java.lang.System.currentTimeMillis() - self.files.getFileStatus(at).getModificationTime()
+
+    def _claim(self, version: int) -> bool:
+        """Take a version's number; False if another writer holds it."""
+        at = self._at("claims", f"v{version:08d}")
+        if self.files.exists(at) and not self.files.exists(self._at("manifest", f"v{version:08d}.json")) and self._age(at) > GRACE_MS:
+            self.files.delete(at, False)
+        try:
+            self.files.create(at, False).close()
+        except Exception as e:  # Java's exception for a file that exists differs between file systems
+            if not self.files.exists(at):
+                raise e
+            return False
+        return True
+
     def _commit(self, was: dict, shards: list[Shard], schema: T.StructType, note: str) -> int:
         """Write the next manifest beside, then take its number; fails if another writer has taken it."""
         version = was["version"] + 1
@@ -77,14 +99,34 @@ class Store:
             out.write(bytearray(json.dumps(body).encode()))
         finally:
             out.close()
-        if self.files.exists(final) or not self.files.rename(draft, final):
+        if not self._claim(version) or self.files.exists(final) or not self.files.rename(draft, final):
             self.files.delete(draft, False)
             raise RuntimeError(f"version {version} was committed by another writer")
         return version
 
+    def _commit_upon(self, new: list[Shard], gone: set[str], schema: T.StructType, note: str) -> int:
+        """Commit new shards in place of others upon the latest version, whichever that is by then."""
+        for left in reversed(range(TRIES)):
+            was = self.manifest()
+            live = self._live(was)
+            if not gone <= {s.name for s in live}:
+                raise RuntimeError("another writer has merged the same shards")
+            try:
+                version = self._commit(was, [*(s for s in live if s.name not in gone), *new], schema, note)
+            except RuntimeError:
+                if not left:
+                    raise
+                time.sleep(0.05 * (TRIES - left))
+                continue
+            for batch in {s.name.split("/")[0] for s in new}:
+                self.files.delete(self._at("pending", batch), False)
+            return version
+        raise RuntimeError("no try was made")
+
     def _write(self, df: DataFrame) -> list[Shard]:
-        """New files of df's rows, one for each task that has rows; committed by nobody yet."""
+        """New files of df's rows, one for each task that has rows; announced, and committed by nobody yet."""
         batch = uuid.uuid4().hex
+        self.files.create(self._at("pending", batch), False).close()
         df.write.parquet(f"{self.path}/data/{batch}")
         found = self.spark.read.schema(df.schema).parquet(f"{self.path}/data/{batch}")
         counts = {r["f"].rsplit("/", 1)[-1]: r["n"] for r in found.groupBy(F.input_file_name().alias("f")).agg(F.count("*").alias("n")).collect()}
@@ -92,8 +134,7 @@ class Store:
         return [Shard(f"{batch}/{name}", sizes[name], n) for name, n in sorted(counts.items())]
 
     def append(self, df: DataFrame) -> int:
-        was = self.manifest()
-        return self._commit(was, [*self._live(was), *self._write(df)], df.schema, "append")
+        return self._commit_upon(self._write(df), set(), df.schema, "append")
 
     @staticmethod
     def _live(manifest: dict) -> list[Shard]:
@@ -133,8 +174,7 @@ class Store:
             dealt = parts[0]
             for p in parts[1:]:
                 dealt = dealt.union(p)
-            kept = [s for s in self._live(was) if s.name not in merged]
-            self._commit(was, [*kept, *self._write(dealt)], dealt.schema, "compact")
+            self._commit_upon(self._write(dealt), merged, dealt.schema, "compact")
         return self.version()
 
     def _rows(self, shards: list[Shard], manifest: dict) -> DataFrame:
@@ -154,12 +194,18 @@ class Store:
         return rows.select("*", F.expr(FILE).alias("shard"), F.col("_metadata.row_index").alias("position"))
 
     def vacuum(self, keep: int = 1) -> int:
-        """Remove files that none of the latest versions lists; returns how many."""
+        """Remove files that none of the latest versions lists, except those of writers that may yet commit; returns how
+        many."""
+        # What is announced is looked up before the manifest: a writer in between has committed, or is in the list.
+        at = self._at("pending")
+        announced = {s.getPath().getName() for s in self.files.listStatus(at) if self._age(s.getPath()) <= GRACE_MS} if self.files.exists(at) else set()
         latest = self.version()
         live = {s["name"] for v in range(max(1, latest - keep + 1), latest + 1) for s in self.manifest(v)["shards"]}
         gone = 0
         for folder in self.files.listStatus(self._at("data")) if latest else []:
             batch = folder.getPath().getName()
+            if batch in announced:
+                continue
             names = [f.getPath().getName() for f in self.files.listStatus(folder.getPath()) if f.getPath().getName().endswith(".parquet")]
             dead = [n for n in names if f"{batch}/{n}" not in live]
             for n in dead:

@@ -235,7 +235,8 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     others = [c for c in df.columns if c != text_col]
     keyed = df.select(F.struct(*others).alias("row"), F.col(text_col).alias("text"), *common.doc_key(id_col, text_col))
     docs = keyed.select(F.pmod(F.xxhash64("k_id", "k_text"), F.lit(n_shards)).cast("int").alias("shard"), "row", "text").repartition(n_shards, "shard")
-    answer = lambda sent, run: sent.groupBy("bucket").applyInArrow(run, PACKED).groupBy("shard")
+    # Twice as many partitions as buckets, so that hardly any task gets several, whatever the session's default.
+    answer = lambda sent, run: sent.repartition(2 * n_buckets, "bucket").groupBy("bucket").applyInArrow(run, PACKED).groupBy("shard")
     hits = answer(docs.groupBy("shard").applyInArrow(_index(window, n_buckets), PACKED), _hits)
     repeats = answer(docs.groupBy("shard").cogroup(hits).applyInArrow(_extend(window, n_buckets), PACKED), _repeats)
     out = docs.select("row").schema.simpleString()[len("struct<") : -1].replace("row:", "row ", 1)

@@ -53,7 +53,8 @@ def rule_of(rules: tuple[tuple[str, str, str], ...] = RULES) -> tuple[Column, Co
 
 def _grams(pages: DataFrame) -> DataFrame:
     symbols = "concat('^^', regexp_replace(regexp_replace(lower(concat(host, path)), '[0-9]', '0'), '[^a-z0./_~%-]', '?'), '$')"
-    return pages.withColumn("symbols", F.expr(symbols)).withColumn("i", F.expr("explode(sequence(1, length(symbols) - 2))")).withColumn("gram", F.expr("substring(symbols, i, 3)")).drop("symbols")
+    grams = F.expr(f"explode(transform(array({symbols}), t -> transform(sequence(1, length(t) - 2), i -> substring(t, i, 3)))[0])")
+    return pages.select("uid", "ruled", "held_out", grams.alias("gram"))
 
 
 def log_ratios(grams: DataFrame) -> DataFrame:
@@ -80,13 +81,13 @@ def judge(df: DataFrame, id_col: str = "page_id", url_col: str = "url", rules: t
     name, verdict = rule_of(rules)
     pages = df.withColumns({"host": host, "path": path}).select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), "host", "path")
     pages = pages.withColumns({"rule": name, "ruled": verdict, "held_out": F.substring(F.md5(F.coalesce("url", F.lit(""))), 1, 1).isin(*FOLD)})
+    # Kept, since rows are numbered: a trigram then carries its row's number instead of the whole URL.
+    pages = common.cut(pages.withColumn("uid", F.monotonically_increasing_id()), "urls")
     grams = _grams(pages)
     example = lambda kind: F.expr(f"cast(coalesce(NOT held_out AND ruled = '{kind}', false) AS bigint)")
     model = common.cut(log_ratios(grams.select("gram", example("allow").alias("accepted"), example("block").alias("rejected"))), "urls-model")
-    key = ["id", "url", "host", "path", "rule", "ruled", "held_out"]
-    summed = grams.join(F.broadcast(model), "gram").groupBy(*key).agg(F.sum("ratio").alias("total"), F.count("*").alias("n"), F.sum(F.expr("IF(i = 1, 1, 0)")).alias("copies"))
-    scored = common.cut(summed.withColumn("score", F.expr("cast(floor(total / n) AS bigint)")), "urls-scored")
-    means = {r["ruled"]: r["m"] for r in scored.filter("held_out AND ruled IS NOT NULL").groupBy("ruled").agg(F.expr("sum(score * copies) / sum(copies)").alias("m")).collect()}
+    summed = grams.join(F.broadcast(model), "gram").groupBy("uid", "ruled", "held_out").agg(F.sum("ratio").alias("total"), F.count("*").alias("n"))
+    scored = common.cut(summed.select("uid", "ruled", "held_out", F.expr("cast(floor(total / n) AS bigint)").alias("score")), "urls-scored")
+    means = {r["ruled"]: r["m"] for r in scored.filter("held_out AND ruled IS NOT NULL").groupBy("ruled").agg(F.expr("sum(score) / count(score)").alias("m")).collect()}
     threshold = (means["allow"] + means["block"]) / 2 if len(means) == 2 else 0.0
-    rows = scored.withColumn("copy", F.expr("explode(sequence(1, cast(copies AS int)))"))
-    return rows.select(F.col("id").alias(id_col), "host", "path", "rule", F.coalesce("ruled", F.when(F.col("score") >= threshold, "allow").otherwise("block")).alias("verdict"), "score")
+    return pages.join(scored.select("uid", "score"), "uid").select(F.col("id").alias(id_col), "host", "path", "rule", F.coalesce(pages["ruled"], F.when(F.col("score") >= threshold, "allow").otherwise("block")).alias("verdict"), "score")
