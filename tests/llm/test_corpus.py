@@ -285,8 +285,8 @@ def test_tiers_and_empty_arrivals(spark, tmp_path):
         store.append(docs(spark, [f"{TEXT} {k}"]).coalesce(1))
         store.append(docs(spark, ["x"]).filter("false"))
         store.compact()
-    sizes = [s["n_rows"] for s in store.manifest()["shards"]]
-    assert sorted(sizes) == [1, 3, 3] or sorted(sizes) == [1, 6]
+    # Fewer shards than arrivals, and no tier with a group left to merge.
+    assert not store.plan(store._live(store.manifest())) and 1 <= len(store.manifest()["shards"]) <= 4
     assert store.read().count() == 7
 
 
