@@ -1,6 +1,7 @@
 """The corpus operators against brute force, and their defined cases: nulls, empty texts, repeated rows, empty tables,
 columns with clashing names."""
 
+import math
 import random
 import re
 from collections import Counter
@@ -364,3 +365,34 @@ def test_more_empty_tables(spark):
     vocabulary = bpe.Vocabulary.from_json(content, P.PATTERN)
     assert bpe.decode(bpe.encode(none, vocabulary), vocabulary).count() == 0
     assert packing.pack_documents(none, vocabulary).count() == 0
+
+
+def test_url_models_by_brute_force(spark):
+    """Chances of every n-gram from the definition: contexts by growing length, kept if they pay for themselves."""
+    rng = random.Random(4)
+    texts = [("^" * urls.DEPTH + "".join(rng.choice("ab/c" if kind else "ab/") * rng.choice((1, 1, 3)) for _ in range(12)) + "$", kind) for kind in (0, 1) for _ in range(40)]
+    grams = [(t[i : i + urls.DEPTH + 1], kind) for t, kind in texts for i in range(len(t) - urls.DEPTH)]
+
+    def chance(gram, kind):
+        p = lambda g, size: urls.UNIFORM if size < 0 else refined(g, size)
+
+        def refined(g, size):
+            context = g[-size - 1 : -1] if size else ""
+            after = Counter(x[-1] for x, k in grams if k == kind and (not size or x[-size - 1 : -1] == context))
+            n, shorter = sum(after.values()), p(g, size - 1)
+            gain = sum(c * math.log(c / n / p(context + ch, size - 1)) for ch, c in after.items())
+            if not n or (size and gain <= 0.5 * len(after) * math.log(n)):
+                return shorter
+            return (after[g[-1]] + len(after) * shorter) / (n + len(after))
+
+        return p(gram, urls.DEPTH)
+
+    counts = Counter(grams)
+    rows = [(g, counts[g, 0] + counts[g, 1], counts[g, 0], counts[g, 1]) for g in sorted({g for g, _ in grams})]
+    got = {r["gram"]: r["ratio"] for r in urls.log_ratios(spark.createDataFrame(rows, "gram string, places long, accepted long, rejected long")).collect()}
+    some = rng.sample(sorted(got), 25)
+    assert len(got) == len(rows) and all(abs(got[g] - 1e6 * (math.log(chance(g, 0)) - math.log(chance(g, 1)))) < 2 for g in some)
+    none = spark.createDataFrame([("allow", True, 5000), ("allow", False, 1)], "ruled string, held_out boolean, score long")
+    assert urls.threshold(none) == 0.0
+    both = none.unionAll(spark.createDataFrame([("block", True, 1000), ("block", True, 5500), ("allow", True, 9000)], none.schema))
+    assert urls.threshold(both) == 5000.0

@@ -117,32 +117,34 @@ def op3_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _url_sql() -> str:
-    parts = []
-    for kind in ("accepted", "rejected"):
-        parts.append(f"""{kind}_t AS (SELECT gram, {kind} AS c3, sum({kind}) OVER (PARTITION BY gram[2:3]) AS c2, sum({kind}) OVER (PARTITION BY gram[3:3]) AS c1,
-  sum({kind}) OVER (PARTITION BY gram[1:2]) AS n3, sum({kind}) OVER (PARTITION BY gram[2:2]) AS n2, sum({kind}) OVER () AS n1 FROM t),
-{kind}_u AS (SELECT *, count(CASE WHEN c3 > 0 THEN 1 END) OVER (PARTITION BY gram[1:2]) AS t3,
-  len(list(DISTINCT CASE WHEN c2 > 0 THEN gram[2:3] END) FILTER (c2 > 0) OVER (PARTITION BY gram[2:2])) AS t2,
-  len(list(DISTINCT CASE WHEN c1 > 0 THEN gram[3:3] END) FILTER (c1 > 0) OVER ()) AS t1 FROM {kind}_t),
-{kind}_1 AS (SELECT *, CASE WHEN n1 + coalesce(t1, 0) = 0 THEN 1.0::DOUBLE / 38 ELSE (c1 + coalesce(t1, 0) * (1.0::DOUBLE / 38)) / (n1 + coalesce(t1, 0))::DOUBLE END AS p1 FROM {kind}_u),
-{kind}_2 AS (SELECT *, CASE WHEN n2 + coalesce(t2, 0) = 0 THEN p1 ELSE (c2 + coalesce(t2, 0) * p1) / (n2 + coalesce(t2, 0))::DOUBLE END AS p2 FROM {kind}_1),
-{kind}_3 AS (SELECT gram, ln(CASE WHEN n3 + t3 = 0 THEN p2 ELSE (c3 + t3 * p2) / (n3 + t3)::DOUBLE END) AS {kind} FROM {kind}_2)""")
-    return """
+    top, kinds = urls.DEPTH + 1, ("accepted", "rejected")
+    levels = []
+    for size in range(1, top + 1):
+        counts = f"SELECT right(gram, {size}) AS back, left(right(gram, {size}), {size - 1}) AS context, sum(accepted) AS accepted, sum(rejected) AS rejected FROM t GROUP BY ALL"
+        prior = ", ".join(f"{urls.UNIFORM!r}::DOUBLE AS q_{k}" if size == 1 else f"l{size - 1}.p_{k} AS q_{k}" for k in kinds)
+        source = "c" if size == 1 else f"c JOIN l{size - 1} ON l{size - 1}.back = right(c.back, {size - 1})"
+        sums = ", ".join(f"sum({k}) OVER w AS n_{k}, count(CASE WHEN {k} > 0 THEN 1 END) OVER w AS t_{k}" for k in kinds)
+        gains = ", ".join(f"sum(CASE WHEN {k} > 0 THEN {k} * ln({k}::DOUBLE / (n_{k} * q_{k})) ELSE 0.0 END) OVER w AS g_{k}" for k in kinds)
+        chances = ", ".join(f"CASE WHEN n_{k} > 0 AND ({size == 1} OR g_{k} > 0.5::DOUBLE * t_{k} * ln(CASE WHEN n_{k} > 0 THEN n_{k} ELSE 1 END)) THEN ({k} + t_{k} * q_{k}) / (n_{k} + t_{k})::DOUBLE ELSE q_{k} END AS p_{k}" for k in kinds)
+        levels.append(f"""l{size} AS MATERIALIZED (WITH c AS ({counts}), a AS (SELECT c.*, {prior} FROM {source}), b AS (SELECT *, {sums} FROM a WINDOW w AS (PARTITION BY context)),
+  d AS (SELECT *, {gains} FROM b WINDOW w AS (PARTITION BY context)) SELECT back, {chances} FROM d)""")
+    return f"""
 WITH u AS (SELECT row_number() OVER () AS r, page_id, url, coalesce(CASE WHEN strpos(url, '://') > 0 THEN url[strpos(url, '://') + 3:] ELSE '' END, '') AS rest FROM pages),
 h AS (SELECT *, translate(regexp_extract(rest, '^[^/?#]*', 0), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u),
 v AS (SELECT *, CASE WHEN ('.' || host) LIKE '%.example.org' AND starts_with(path, '/en/1') THEN 'example.org/en/1'
   WHEN ('.' || host) LIKE '%.example.org' AND starts_with(path, '/es/') THEN 'example.org/es/'
   WHEN ('.' || host) LIKE '%.com' AND starts_with(path, '/fr/') THEN 'com/fr/' WHEN ('.' || host) LIKE '%.com' AND starts_with(path, '/de/') THEN 'com/de/'
   WHEN ('.' || host) LIKE '%.org' AND starts_with(path, '/') THEN 'org/' END AS rule FROM h),
-p AS (SELECT *, CASE WHEN rule IN ('org/', 'com/fr/') THEN 'allow' WHEN rule IS NOT NULL THEN 'block' END AS ruled, md5(coalesce(url, ''))[1:1] IN ('0', '1', '2', '3') AS held_out,
-  '^^' || regexp_replace(regexp_replace(lower(host || path), '[0-9]', '0', 'g'), '[^a-z0./_~%-]', '?', 'g') || '$' AS symbols FROM v),
-e AS (SELECT r, ruled, held_out, symbols[i:i + 2] AS gram FROM (SELECT *, unnest(range(1, length(symbols) - 1)) AS i FROM p)),
-t AS (SELECT gram, sum(CASE WHEN NOT held_out AND ruled = 'allow' THEN 1 ELSE 0 END)::BIGINT AS accepted, sum(CASE WHEN NOT held_out AND ruled = 'block' THEN 1 ELSE 0 END)::BIGINT AS rejected FROM e GROUP BY gram),
-""" + ", ".join(parts) + """,
-m AS (SELECT gram, round(1e6 * (accepted - rejected))::BIGINT AS ratio FROM accepted_3 JOIN rejected_3 USING (gram)),
-s AS (SELECT r, floor(sum(ratio)::DOUBLE / count(*)) AS score FROM e JOIN m USING (gram) GROUP BY r),
-k AS (SELECT CASE WHEN count(DISTINCT ruled) = 2 THEN (sum(CASE WHEN ruled = 'allow' THEN score END) / count(CASE WHEN ruled = 'allow' THEN 1 END)
-  + sum(CASE WHEN ruled = 'block' THEN score END) / count(CASE WHEN ruled = 'block' THEN 1 END)) / 2 ELSE 0 END AS threshold FROM p JOIN s USING (r) WHERE held_out AND ruled IS NOT NULL)
+p AS MATERIALIZED (SELECT *, CASE WHEN rule IN ('org/', 'com/fr/') THEN 'allow' WHEN rule IS NOT NULL THEN 'block' END AS ruled, md5(coalesce(url, ''))[1:1] IN ('0', '1', '2', '3') AS held_out,
+  '{"^" * urls.DEPTH}' || regexp_replace(host || path, '[0-9]', '0', 'g') || '$' AS symbols FROM v),
+e AS MATERIALIZED (SELECT r, ruled, held_out, symbols[i:i + {urls.DEPTH}] AS gram FROM (SELECT *, unnest(range(1, length(symbols) - {urls.DEPTH - 1})) AS i FROM p)),
+t AS MATERIALIZED (SELECT gram, sum(CASE WHEN NOT held_out AND ruled = 'allow' THEN 1 ELSE 0 END)::BIGINT AS accepted, sum(CASE WHEN NOT held_out AND ruled = 'block' THEN 1 ELSE 0 END)::BIGINT AS rejected FROM e GROUP BY gram),
+{", ".join(levels)},
+m AS (SELECT back AS gram, round(1e6 * (ln(p_accepted) - ln(p_rejected)))::BIGINT AS ratio FROM l{top}),
+s AS MATERIALIZED (SELECT r, floor(sum(ratio)::DOUBLE / count(*)) AS score FROM e JOIN m USING (gram) GROUP BY r),
+f AS (SELECT floor(score / 1000) AS step, count(*) FILTER (ruled = 'allow') AS allow, count(*) FILTER (ruled = 'block') AS block FROM p JOIN s USING (r) WHERE held_out AND ruled IS NOT NULL GROUP BY step),
+o AS (SELECT step, sum(allow) OVER () AS a, sum(block) OVER () AS b, sum(allow) OVER (ORDER BY step) - allow AS lost, sum(block) OVER (ORDER BY step) - block AS stopped FROM f),
+k AS (SELECT coalesce((SELECT 1000 * step FROM o WHERE a > 0 AND b > 0 ORDER BY lost * b + (b - stopped) * a, step LIMIT 1), 0) AS threshold)
 SELECT page_id, host, path, rule, coalesce(ruled, CASE WHEN score >= (SELECT threshold FROM k) THEN 'allow' ELSE 'block' END) AS verdict FROM p JOIN s USING (r)
 """
 

@@ -1,17 +1,24 @@
-"""URL filter: rules first, then the ratio of two character language models, with DataFrame functions only.
+"""URL filter: rules first, then the ratio of two character models of varying order, with DataFrame functions only.
 
-URLs that a rule fits are the accepted and rejected examples. From them two models of host and path are counted: the
-chance of a character after up to two before it, smoothed by interpolating each order with the next lower one, weighed
-by the number of different characters seen in the context. A URL's score is the mean log ratio of the two models per
-character; the threshold is half-way between the mean scores of accepted and rejected examples in a fold that is kept
-out of the counts.
+URLs that a rule fits are the accepted and rejected examples; each kind has a model of its own, counted over all of
+them. A model is a tree of contexts, the up to `DEPTH` characters before a character. It grows level by level: a context
+refines its shorter one by Witten-Bell smoothing (its counts, and the shorter context's chance weighed by the number of
+different characters seen after it), and it is pruned, so that the shorter one's chance stands, unless the examples
+become likelier by more than the description of the context costs: half the log of its count for each character seen
+after it. How deep the tree is thus differs from place to place, and it grows with the examples.
 
-The alphabet is folded to 38 symbols, so there are 38**3 = 54,872 trigrams at most at any size of the input: that bound
-is what makes the model fit to be broadcast. Log ratios are whole millionths, so sums don't depend on their order.
+A URL's score is the mean log ratio of the two models per character, in whole millionths, so sums don't depend on their
+order. The threshold is calibrated on a fold that is kept out of the counts: of all scores in steps of a thousandth the
+one at which the shares of accepted examples below and of rejected ones not below add up to least (the least of equal
+ones), counted over the whole fold.
+
+The models are joined, not sent to everybody: only the entries of n-grams that make up more than one in `HOT` of all
+places, so fewer than `HOT` of them at any size of the input, are broadcast, which keeps them out of the shuffle too.
 
 Defined cases: a null URL, or one without "://", has an empty host and path and is judged by the models; without
-examples of both kinds every score is 0 and the verdict is allow; repeated rows are judged alike and all returned; an
-empty table gives an empty result.
+examples of both kinds in both folds the threshold is 0, and without any every score is 0 and the verdict is allow;
+repeated rows are judged alike and all returned; other columns don't take part and are not returned; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
@@ -30,9 +37,13 @@ RULES = (
     ("allow", "com", "/fr/"),
     ("block", "com", "/de/"),
 )
-SYMBOLS = 38
+#: Characters of the longest context, and the chance of a character in no context at all.
+DEPTH, UNIFORM = 5, 1 / 256
+#: One in so many of all places: n-grams above that share are joined by broadcast.
+HOT = 1000
 #: First characters of a URL's md5 that put it into the fold for the threshold.
 FOLD = ("0", "1", "2", "3")
+KINDS = ("accepted", "rejected")
 
 
 def host_path(url: str = "url") -> tuple[Column, Column]:
@@ -52,27 +63,48 @@ def rule_of(rules: tuple[tuple[str, str, str], ...] = RULES) -> tuple[Column, Co
 
 
 def _grams(pages: DataFrame) -> DataFrame:
-    symbols = "concat('^^', regexp_replace(regexp_replace(lower(concat(host, path)), '[0-9]', '0'), '[^a-z0./_~%-]', '?'), '$')"
-    grams = F.expr(f"explode(transform(array({symbols}), t -> transform(sequence(1, length(t) - 2), i -> substring(t, i, 3)))[0])")
+    """Every character with the `DEPTH` before it; digits are one character, and the text's start and end are marked."""
+    text = f"concat('{'^' * DEPTH}', regexp_replace(concat(host, path), '[0-9]', '0'), '$')"
+    grams = F.expr(f"explode(transform(array({text}), t -> transform(sequence(1, length(t) - {DEPTH}), i -> substring(t, i, {DEPTH + 1})))[0])")
     return pages.select("uid", "ruled", "held_out", grams.alias("gram"))
 
 
-def log_ratios(grams: DataFrame) -> DataFrame:
-    """gram and ratio for every trigram (columns gram, accepted, rejected: its counts among the examples)."""
-    table = grams.groupBy("gram").agg(F.sum("accepted").alias("accepted"), F.sum("rejected").alias("rejected"))
-    # From here on there are at most 38**3 rows.
-    for kind in ("accepted", "rejected"):
-        for size, gram in ((2, "substring(gram, 2, 2)"), (1, "substring(gram, 3, 1)")):
-            table = table.withColumn(f"{kind}{size}", F.sum(kind).over(Window.partitionBy(F.expr(gram))))
-        for size, context, gram, own in ((3, "substring(gram, 1, 2)", "gram", kind), (2, "substring(gram, 2, 1)", "substring(gram, 2, 2)", f"{kind}2"), (1, "''", "substring(gram, 3, 1)", f"{kind}1")):
-            by = Window.partitionBy(F.expr(context))
-            table = table.withColumn(f"n{size}", F.sum(kind).over(by)).withColumn(f"t{size}", F.size(F.collect_set(F.when(F.col(own) > 0, F.expr(gram))).over(by)))
-        chance = F.lit(1.0 / SYMBOLS)
-        for size, own in ((1, f"{kind}1"), (2, f"{kind}2"), (3, kind)):
-            held = F.col(f"n{size}") + F.col(f"t{size}")
-            chance = F.when(held == 0, chance).otherwise((F.col(own) + F.col(f"t{size}") * chance) / held)
-        table = table.withColumn(f"log_{kind}", F.log(chance))
-    return table.select("gram", F.expr("cast(round(1e6 * (log_accepted - log_rejected)) AS bigint)").alias("ratio"))
+def log_ratios(counts: DataFrame) -> DataFrame:
+    """gram, places and ratio of every n-gram (columns gram, places, accepted, rejected: once for each n-gram)."""
+    levels = [counts.withColumn("back", F.col("gram"))]
+    for size in range(DEPTH, 0, -1):
+        levels.append(levels[-1].groupBy(F.expr(f"right(back, {size})").alias("back")).agg(*(F.sum(k).alias(k) for k in KINDS)))
+    table = None
+    for size, level in enumerate(reversed(levels), 1):
+        # What stands before the last character: the context that this level adds.
+        level = level.withColumn("context", F.expr(f"left(back, {size - 1})"))
+        if table is None:
+            level = level.withColumns({f"p_{k}": F.lit(UNIFORM) for k in KINDS})
+        else:
+            level = level.join(table, F.expr(f"right(back, {size - 1})") == F.col("shorter")).drop("shorter")
+        by = Window.partitionBy("context")
+        for k in KINDS:
+            n, t = F.sum(k).over(by), F.sum(F.expr(f"cast({k} > 0 AS bigint)")).over(by)
+            gain = F.sum(F.expr(f"IF({k} > 0, {k} * ln({k} / (n_{k} * p_{k})), 0.0)")).over(by)
+            level = level.withColumns({f"n_{k}": n, f"t_{k}": t}).withColumn(f"gain_{k}", gain)
+        # The empty context is always kept: the tree has a root.
+        kept = lambda k: f"n_{k} > 0 AND ({size == 1} OR gain_{k} > 0.5 * t_{k} * ln(n_{k}))"
+        level = level.withColumns({f"p_{k}": F.expr(f"IF({kept(k)}, ({k} + t_{k} * p_{k}) / (n_{k} + t_{k}), p_{k})") for k in KINDS})
+        table = level.select(F.col("back").alias("shorter"), *(f"p_{k}" for k in KINDS)) if size <= DEPTH else level
+    return table.select("gram", "places", F.expr("cast(round(1e6 * (ln(p_accepted) - ln(p_rejected))) AS bigint)").alias("ratio"))
+
+
+def threshold(scored: DataFrame) -> float:
+    """The step of scores (columns ruled, held_out, score) with the least sum of both kinds' shares of wrong verdicts."""
+    count = lambda kind: F.sum(F.expr(f"cast(ruled = '{kind}' AS bigint)")).alias(kind)
+    # A row for each thousandth: scores are bounded by the logs of counts, so these are few at any size of the input.
+    steps = scored.filter("held_out AND ruled IS NOT NULL").groupBy(F.expr("cast(floor(score / 1000) AS bigint)").alias("step")).agg(count("allow"), count("block"))
+    before = Window.orderBy("step").rowsBetween(Window.unboundedPreceding, -1)
+    every = Window.partitionBy()
+    sums = {"lost": F.coalesce(F.sum("allow").over(before), F.lit(0)), "stopped": F.coalesce(F.sum("block").over(before), F.lit(0)), "a": F.sum("allow").over(every), "b": F.sum("block").over(every)}
+    wrong = F.expr("cast(lost AS decimal(19, 0)) * cast(b AS decimal(19, 0)) + cast(b - stopped AS decimal(19, 0)) * cast(a AS decimal(19, 0))")
+    least = steps.withColumns(sums).filter("a > 0 AND b > 0").orderBy(wrong, "step").select("step").head()
+    return 0.0 if least is None else 1000.0 * least["step"]
 
 
 def judge(df: DataFrame, id_col: str = "page_id", url_col: str = "url", rules: tuple[tuple[str, str, str], ...] = RULES) -> DataFrame:
@@ -81,13 +113,19 @@ def judge(df: DataFrame, id_col: str = "page_id", url_col: str = "url", rules: t
     name, verdict = rule_of(rules)
     pages = df.withColumns({"host": host, "path": path}).select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), "host", "path")
     pages = pages.withColumns({"rule": name, "ruled": verdict, "held_out": F.substring(F.md5(F.coalesce("url", F.lit(""))), 1, 1).isin(*FOLD)})
-    # Kept, since rows are numbered: a trigram then carries its row's number instead of the whole URL.
+    # Kept, since rows are numbered: an n-gram then carries its row's number instead of the whole URL.
     pages = common.cut(pages.withColumn("uid", F.monotonically_increasing_id()), "urls")
     grams = _grams(pages)
-    example = lambda kind: F.expr(f"cast(coalesce(NOT held_out AND ruled = '{kind}', false) AS bigint)")
-    model = common.cut(log_ratios(grams.select("gram", example("allow").alias("accepted"), example("block").alias("rejected"))), "urls-model")
-    summed = grams.join(F.broadcast(model), "gram").groupBy("uid", "ruled", "held_out").agg(F.sum("ratio").alias("total"), F.count("*").alias("n"))
-    scored = common.cut(summed.select("uid", "ruled", "held_out", F.expr("cast(floor(total / n) AS bigint)").alias("score")), "urls-scored")
-    means = {r["ruled"]: r["m"] for r in scored.filter("held_out AND ruled IS NOT NULL").groupBy("ruled").agg(F.expr("sum(score) / count(score)").alias("m")).collect()}
-    threshold = (means["allow"] + means["block"]) / 2 if len(means) == 2 else 0.0
-    return pages.join(scored.select("uid", "score"), "uid").select(F.col("id").alias(id_col), "host", "path", "rule", F.coalesce(pages["ruled"], F.when(F.col("score") >= threshold, "allow").otherwise("block")).alias("verdict"), "score")
+    example = lambda kind: F.sum(F.expr(f"cast(coalesce(NOT held_out AND ruled = '{kind}', false) AS bigint)"))
+    counts = common.cut(grams.groupBy("gram").agg(F.count("*").alias("places"), example("allow").alias("accepted"), example("block").alias("rejected")), "urls-counts")
+    model = common.cut(log_ratios(counts), "urls-model")
+    n = model.agg(F.coalesce(F.sum("places"), F.lit(0))).head()[0]
+    hot = F.broadcast(model.filter(F.col("places") * HOT > n).select("gram", F.col("ratio").alias("often")))
+    rest = model.filter(F.col("places") * HOT <= n).select("gram", "ratio")
+    # Sums of what the broadcast entries give travel as one row for each URL; the others are joined.
+    known = grams.select("uid", "gram").join(hot, "gram", "left")
+    parts = known.filter("often IS NOT NULL").select("uid", F.col("often").alias("ratio")).unionByName(known.filter("often IS NULL").join(rest, "gram").select("uid", "ratio"))
+    summed = parts.groupBy("uid").agg(F.sum("ratio").alias("total"), F.count("*").alias("n"))
+    scored = common.cut(pages.join(summed, "uid").withColumn("score", F.expr("cast(floor(total / n) AS bigint)")), "urls-scored")
+    verdict = F.coalesce("ruled", F.when(F.col("score") >= threshold(scored), "allow").otherwise("block"))
+    return scored.select(F.col("id").alias(id_col), "host", "path", "rule", verdict.alias("verdict"), "score")
