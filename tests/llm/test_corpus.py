@@ -396,3 +396,24 @@ def test_url_models_by_brute_force(spark):
     assert urls.threshold(none) == 0.0
     both = none.unionAll(spark.createDataFrame([("block", True, 1000), ("block", True, 5500), ("allow", True, 9000)], none.schema))
     assert urls.threshold(both) == 5000.0
+
+
+def test_top_k_leaves_out_whole_parts(spark):
+    """Far clusters: rows of a cell go only to the blocks whose queries may find something there."""
+    rng = np.random.default_rng(5)
+    centre = np.eye(6, dtype=int)[np.arange(300) % 6] * 400
+    x = centre + rng.integers(-3, 4, size=(300, 6))
+    df = spark.createDataFrame([(i, [float(v) / 64 for v in r]) for i, r in enumerate(x)], "vec_id long, embedding array<double>")
+    part, cut, sizes = mtree.PART, common.cut, {}
+    mtree.PART = 50
+    try:
+        common.cut = lambda d, name: sizes.setdefault(name, cut(d, name))
+        whole = mtree.whole_numbers(df)
+        got = mtree.top_k(whole, whole.filter("id % 20 = 0"), 5).collect()
+    finally:
+        mtree.PART, common.cut = part, cut
+    opened = [r[0] for r in sizes["mtree-queries"].select(F.size("opened")).collect()]
+    assert len(opened) == 15 and max(opened) == 1 < sizes["mtree-rows"].select("cell").distinct().count()
+    for q in range(0, 300, 20):
+        best = sorted((-int(x[q] @ v), i) for i, v in enumerate(x) if i != q)[:5]
+        assert sorted((r["rank"], r["vec_id"], r["score"]) for r in got if r["query_id"] == q) == [(k, c, -s) for k, (s, c) in enumerate(best, 1)]

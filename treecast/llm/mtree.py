@@ -4,10 +4,13 @@ Largest inner product is turned into least distance: every vector gets one more
 largest squared norm of all, and a query gets 0 there; then |q - x|^2 = |q|^2 + R - 2 q.x, so near means high. R is
 global, so distances mean the same in every tree.
 
-The rows are dealt evenly to parts of a bounded number of rows. A part bulk-loads its M-tree: nodes are pages of a
-bounded number of entries, each with its routing object, covering radius and distance to the parent's routing object.
-The stated queries go to every part in blocks; a query's search opens the page with the least lower bound first and
-ends when no page can hold anything better than its k-th result. By the triangle inequality |d(q, parent) - d(entry,
+The rows go to the nearest of some routing objects, a bounded number that are chosen far from each other in the sample
+below; a cell with many rows is cut into slices, so that every part has a bounded number of rows. A cell's covering
+radius is taken over all its rows. A part bulk-loads its M-tree: nodes are pages of a bounded number of entries, each
+with its routing object, covering radius and distance to the parent's routing object. The stated queries are put
+together by their own nearest routing object, in blocks of a bounded number, and go to the parts whose covering radius
+doesn't rule them out; a part's rows are sent only to the blocks that ask for them. A query's search opens the page with
+the least lower bound first and ends when no page can hold anything better than its k-th result. By the triangle inequality |d(q, parent) - d(entry,
 parent)| less the radius bounds an entry's distance from below, so most entries need no distance of their own. The
 score of a row that gets through is its inner product in whole numbers, which is exact; bounds are widened by more than
 the rounding of floats. The parts' results are merged to the k best of each query.
@@ -30,6 +33,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from treecast.llm import common
+
 #: Entries of a page, rows of a part, queries of a block: bounds at any size of the input.
 PAGE, PART, BLOCK = 512, 20_000, 2_000
 #: Rows of the sample that gives queries a first k-th score.
@@ -153,6 +158,16 @@ def _squares(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return np.maximum((a * a).sum(axis=1)[:, None] + (b * b).sum(axis=1)[None] - 2 * a @ b.T, 0.0)
 
 
+def _far_apart(points: np.ndarray, n: int) -> np.ndarray:
+    """Up to n of the points, each the one farthest from those before it; fewer if the rest repeat them."""
+    picked = [0]
+    nearest = ((points - points[0]) ** 2).sum(axis=1)
+    while len(picked) < min(n, len(points)) and nearest.max() > 0:
+        picked.append(int(nearest.argmax()))
+        nearest = np.minimum(nearest, ((points - points[picked[-1]]) ** 2).sum(axis=1))
+    return points[picked]
+
+
 def _vectors(column: pa.ChunkedArray) -> np.ndarray:
     column = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
     if not len(column):
@@ -175,19 +190,40 @@ def top_k(df: DataFrame, queries: DataFrame, k: int) -> DataFrame:
         return spark.createDataFrame([], "query_id long, rank int, vec_id long, score long")
     df, queries = df.filter(F.size("vec") == sizes["d"]), queries.filter(F.size("vec") == sizes["d"])
     reach = df.agg(F.max(F.expr("aggregate(vec, 0L, (a, v) -> a + v * v)"))).first()[0]
-    parts = max(1, -(-sizes["count"] // PART))
-    # Any rows will do for a first k-th score: those of least hash, a bounded number.
+    # Any rows will do for a first k-th score and for routing objects: those of least hash, a bounded number.
     sample = df.orderBy(F.xxhash64("id"), "id").limit(SAMPLE).toArrow()
     tried, tried_ids = _vectors(sample["vec"]).astype(np.float64), sample["id"].to_numpy()
+    wide = lambda x: np.concatenate([x, np.sqrt(np.maximum(reach - (x * x).sum(axis=1), 0.0))[:, None]], axis=1)
+    pivots = _far_apart(wide(tried), -(-sizes["count"] // PART))
 
-    def floors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def routed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                points = wide(_vectors(batch.column(1)).astype(np.float64))
+                cell = _squares(points, pivots).argmin(axis=1)
+                away = np.sqrt(((points - pivots[cell]) ** 2).sum(axis=1))
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(cell.astype(np.int32)), pa.array(away)], names=["id", "vec", "cell", "away"])
+
+    dealt = common.cut(df.select("id", "vec").mapInArrow(routed, "id long, vec array<long>, cell int, away double"), "mtree-rows")
+    # A row for each routing object, so no more than the sample has.
+    cells = {r["cell"]: r for r in dealt.groupBy("cell").agg(F.count("*").alias("n"), F.max("away").alias("radius")).collect()}
+    radius = np.array([cells[c]["radius"] if c in cells else -np.inf for c in range(len(pivots))])
+    slices = [-(-cells[c]["n"] // PART) if c in cells else 0 for c in range(len(pivots))]
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """First k-th scores, the nearest routing object, and the cells that may hold anything better."""
         for batch in batches:
-            ids, q = batch.column(0).to_numpy(), _vectors(batch.column(1))
-            out = []
+            ids, q = batch.column(0).to_numpy(), _vectors(batch.column(1)).astype(np.float64)
+            floors, own, opened = [], [], []
             for i, v in zip(ids.tolist(), q, strict=True):
-                scores = (tried @ v.astype(np.float64))[tried_ids != i]
-                out.append(int(np.partition(scores, -k)[-k]) if len(scores) >= k else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.int64())], names=["id", "vec", "floor"])
+                scores = (tried @ v)[tried_ids != i]
+                floor = int(np.partition(scores, -k)[-k]) if len(scores) >= k else None
+                away = np.sqrt(((pivots - np.append(v, 0.0)) ** 2).sum(axis=1))
+                top = np.inf if floor is None else np.sqrt(max(float(v @ v) + reach - 2.0 * floor, 0.0))
+                floors.append(floor)
+                own.append(int(away.argmin()))
+                opened.append(np.flatnonzero((away - radius) * (1 - SLACK) <= top * (1 + SLACK) + SLACK).tolist())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(floors, pa.int64()), pa.array(own, pa.int32()), pa.array(opened, pa.list_(pa.int32()))], names=["id", "vec", "floor", "own", "opened"])
 
     def search(number: tuple, rows: pa.Table, asked: pa.Table) -> pa.Table:
         tree = Tree(_vectors(rows["vec"]), rows["id"].to_numpy(), reach)
@@ -198,12 +234,16 @@ def top_k(df: DataFrame, queries: DataFrame, k: int) -> DataFrame:
         a, b, c = zip(*out, strict=True) if out else ((), (), ())
         return pa.table({"query_id": pa.array(a, pa.int64()), "vec_id": pa.array(b, pa.int64()), "score": pa.array(c, pa.int64())})
 
-    blocks = max(1, -(-queries.count() // BLOCK))
-    part = F.pmod(F.xxhash64("id", F.lit(1)), F.lit(parts)).cast("int")
-    block = F.pmod(F.xxhash64("id", F.lit(2)), F.lit(blocks)).cast("int")
-    # The stated queries against all rows, in blocks: each part meets each block once.
-    rows = df.withColumn("part", part).withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    asked = queries.mapInArrow(floors, "id long, vec array<long>, floor long").withColumn("block", block).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
-    found = rows.groupBy("part", "block").cogroup(asked.groupBy("part", "block")).applyInArrow(search, "query_id long, vec_id long, score long")
+    asked = common.cut(queries.select("id", "vec").mapInArrow(ask, "id long, vec array<long>, floor long, own int, opened array<int>"), "mtree-queries")
+    blocks = {r["own"]: -(-r["count"] // BLOCK) for r in asked.groupBy("own").count().collect()}
+    number = lambda seed, n: F.pmod(F.xxhash64("id", F.lit(seed)), n).cast("int")
+    of = lambda counts: F.array(*(F.lit(max(1, n)) for n in counts))
+    dealt = dealt.withColumn("slice", number(1, F.get(of(slices), F.col("cell"))))
+    asked = asked.withColumn("block", number(2, F.get(of([blocks.get(c, 0) for c in range(len(pivots))]), F.col("own"))))
+    asked = asked.withColumn("cell", F.explode("opened")).withColumn("slice", F.explode(F.sequence(F.lit(0), F.get(of(slices), F.col("cell")) - 1)))
+    part = ["cell", "slice", "own", "block"]
+    pairs = asked.select(*(F.col(c).alias(f"to_{c}") for c in part)).distinct()
+    rows = dealt.join(pairs, F.expr("cell = to_cell AND slice = to_slice")).select("id", "vec", *(F.col(f"to_{c}").alias(c) for c in part))
+    found = rows.groupBy(*part).cogroup(asked.select("id", "vec", "floor", *part).groupBy(*part)).applyInArrow(search, "query_id long, vec_id long, score long")
     by = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(by)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
