@@ -6,8 +6,9 @@ the fingerprints are counted: those that stand once in the corpus end there, whi
 of the others the match is extended both ways, over each window that chose the fingerprint; a window whose lines occur
 earlier (in the order of id, text hash and position) is a later copy, and the later copies, joined where they overlap,
 are the repeated runs that go. A line of at least `LONG` characters is a run by itself, with itself as its fingerprint, so a
-passage that stands in one line is found between different neighbours too. Counts and first places are aggregated before anything is shuffled, so a line that a
-third of all documents share is no heavier than any other; pairs of places are never formed.
+passage that stands in one line is found between different neighbours too. Counts and first places are aggregated before anything is shuffled, and the
+places of a fingerprint that a good part of the corpus shares are spread over many keys; pairs of places are never
+formed.
 
 Defined cases: a null text stays null and has no lines; lines without a word are never matched and stay; of repeated
 rows with the same id and text all get the same result and are not copies of one another; an empty table gives an empty
@@ -24,6 +25,8 @@ from treecast.llm import common
 RUN = 2
 #: Characters from which a line alone is a run.
 LONG = 200
+#: Fingerprints with more than one in HOT of the repeated places are hot; their places are dealt to SPREAD keys.
+HOT, SPREAD = 1000, 64
 #: SQL for the lines of a text, and for whether line x holds a word.
 _LINES = "split(coalesce(text, ''), '\\n', -1)"
 _HAS_WORD = "btrim(x, ' \\t\\r\\u000B\\u000C') <> ''"
@@ -58,8 +61,14 @@ def later_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     docs = df.select(*common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
     rows = _windows(docs, run)
     # The outer forms of explode keep the optimiser from evaluating the windows a second time to test for emptiness.
-    marks = rows.selectExpr("explode_outer(array_distinct(transform(windows, w -> struct(w.p, w.fp)))) AS m").select("m.fp").filter("fp IS NOT NULL").groupBy("fp").count().filter("count > 1").select("fp")
-    places = rows.selectExpr("k_id", "k_text", "inline_outer(windows)").filter("fp IS NOT NULL").join(marks, "fp", "left_semi").select("k_id", "k_text", "s", F.col("n").alias("size"), "w1", "w2")
+    marks = rows.selectExpr("explode_outer(array_distinct(transform(windows, w -> struct(w.p, w.fp)))) AS m").select("m.fp").filter("fp IS NOT NULL").groupBy("fp").agg(F.count("*").alias("n")).filter("n > 1")
+    marks = common.cut(marks, "line-marks")
+    n = marks.agg(F.coalesce(F.sum("n"), F.lit(0))).head()[0]
+    # Fewer than HOT fingerprints have more than one in HOT of all places; those places are spread over SPREAD keys.
+    hot = F.broadcast(marks.filter(F.col("n") * HOT > n).select("fp", F.lit(SPREAD).alias("keys")))
+    marks = marks.select("fp", F.explode(F.sequence(F.lit(0), F.when(F.col("n") * HOT > n, SPREAD - 1).otherwise(0))).alias("salt"))
+    places = rows.selectExpr("k_id", "k_text", "inline_outer(windows)").filter("fp IS NOT NULL").join(hot, "fp", "left")
+    places = places.withColumn("salt", F.expr("cast(pmod(xxhash64(k_id, k_text, s), coalesce(keys, 1)) AS int)")).join(marks, ["fp", "salt"], "left_semi").select("k_id", "k_text", "s", F.col("n").alias("size"), "w1", "w2")
     first = places.groupBy("w1", "w2").agg(F.min(F.struct("k_id", "k_text", "s")).alias("first"), F.count("*").alias("n")).filter("n > 1").drop("n")
     later = places.join(first, ["w1", "w2"]).filter("struct(k_id, k_text, s) <> first")
     return later.groupBy("k_id", "k_text").agg(F.collect_set(F.struct("s", "size")).alias("starts"))
