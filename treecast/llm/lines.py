@@ -68,7 +68,8 @@ def later_copies(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     hot = F.broadcast(marks.filter(F.col("n") * HOT > n).select("fp", F.lit(SPREAD).alias("keys")))
     marks = marks.select("fp", F.explode(F.sequence(F.lit(0), F.when(F.col("n") * HOT > n, SPREAD - 1).otherwise(0))).alias("salt"))
     places = rows.selectExpr("k_id", "k_text", "inline_outer(windows)").filter("fp IS NOT NULL").join(hot, "fp", "left")
-    places = places.withColumn("salt", F.expr("cast(pmod(xxhash64(k_id, k_text, s), coalesce(keys, 1)) AS int)")).join(marks, ["fp", "salt"], "left_semi").select("k_id", "k_text", "s", F.col("n").alias("size"), "w1", "w2")
+    # Marks grow with the corpus, so they are never broadcast: the plan is the same at every size.
+    places = places.withColumn("salt", F.expr("cast(pmod(xxhash64(k_id, k_text, s), coalesce(keys, 1)) AS int)")).join(marks.hint("merge"), ["fp", "salt"], "left_semi").select("k_id", "k_text", "s", F.col("n").alias("size"), "w1", "w2")
     first = places.groupBy("w1", "w2").agg(F.min(F.struct("k_id", "k_text", "s")).alias("first"), F.count("*").alias("n")).filter("n > 1").drop("n")
     later = places.join(first, ["w1", "w2"]).filter("struct(k_id, k_text, s) <> first")
     return later.groupBy("k_id", "k_text").agg(F.collect_set(F.struct("s", "size")).alias("starts"))
