@@ -172,6 +172,7 @@ def components(edges: DataFrame) -> DataFrame:
     turned = lambda e: e.select(F.col("a").alias("u"), F.col("b").alias("v"))
     sums = lambda e: tuple(e.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0))).first())
     now = common.cut(edges.distinct(), "edges")
+    common.free(edges.sparkSession)
     was = None
     while True:
         state = sums(now)
@@ -265,9 +266,16 @@ def _proposed(rows: DataFrame, signs: DataFrame, nearest: int | None) -> DataFra
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """k_id, k_text (see common.doc_key; rows as in df), and rep: the first (k_id, k_text) of the row's class."""
     docs = df.select(*common.doc_key(id_col, text_col), F.col(text_col).alias("text"))
-    signed = common.cut(docs.mapInArrow(_sign, "k_id long, k_text long, node binary, bands array<long>, signature binary"), "signatures")
+    spark = df.sparkSession
+    path = common.scratch(spark, "signatures")
+    docs.mapInArrow(_sign, "k_id long, k_text long, node binary, bands array<long>, signature binary").write.parquet(path)
+    signed = spark.read.schema("k_id long, k_text long, node binary, bands array<long>, signature binary").parquet(path)
     known = signed.filter("node IS NOT NULL").groupBy("node").agg(F.min(F.struct("k_id", "k_text")).alias("k"), F.first("bands").alias("bands"), F.first("signature").alias("signature"))
     nodes = common.cut(known.select("node", "k.k_id", "k.k_text", "bands", "signature"), "nodes")
+    # The nodes hold each signature now, so the rows keep their node alone.
+    signed = common.cut(signed.select("k_id", "k_text", "node"), "keys")
+    common.remove(spark, path)
+    common.free(spark)
     rows = nodes.select("node", F.posexplode("bands").alias("band_no", "band"))
     first = rows.groupBy("band").agg(F.min("node").alias("leader"), F.count("*").alias("n")).filter("n > 1").drop("n")
     held = common.cut(rows.join(first, "band"), "buckets")
@@ -280,12 +288,14 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
             signs = _long_signatures(rows, nodes, docs) if signs is None else signs
             pairs = _proposed(rows, signs, nearest)
         pairs = common.cut(pairs, "pairs")
+        common.free(spark)
         if pairs.isEmpty():
             break
         found = compare(pairs, nodes, docs)
         # What is known already goes in as stars, which settle at once.
         known = None if comps is None else comps.filter("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))
         comps = components(found if known is None else found.unionByName(known))
+        common.free(spark)
     if comps is None:
         rep = nodes.select("node", F.struct("k_id", "k_text").alias("rep"))
     else:

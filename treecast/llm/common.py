@@ -57,6 +57,18 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def remove(spark: SparkSession, path: str) -> None:
+    """Remove a table that nothing reads any more."""
+    files, at = filesystem(spark, path)
+    files.delete(at, True)
+
+
+def free(spark: SparkSession) -> None:
+    """Have Spark's cleaner find the shuffle files of finished jobs: it waits for the driver's garbage collector, which
+    seldom runs while the driver has little to do."""
+    spark.sparkContext._jvm.System.gc()
+
+
 def doc_key(id_col: str, text_col: str) -> list:
     """Columns k_id and k_text that name a document: its id (null has a stand-in) and a hash of its text."""
     return [
