@@ -27,8 +27,9 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from treecast.llm import common, words
 from treecast.llm.bpe import shards
@@ -168,26 +169,23 @@ def linked(a: np.ndarray, n_a: np.ndarray, b: np.ndarray, n_b: np.ndarray) -> bo
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """node and comp (the least node of its component) for all ends of edges (a, b), by alternating stars."""
-    turned = lambda e: e.select(F.col("a").alias("u"), F.col("b").alias("v"))
-    sums = lambda e: tuple(e.agg(F.count("*"), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")), F.lit(0))).first())
-    now = common.cut(edges.distinct(), "edges")
-    common.free(edges.sparkSession)
-    was = None
-    while True:
-        state = sums(now)
-        if state == was or state[0] == 0:
-            break
-        was = state
-        both = turned(now).unionByName(now.select(F.col("b").alias("u"), F.col("a").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").filter(F.col("v") > F.col("u")).select(F.col("v").alias("a"), F.col("m").alias("b")).distinct()
-        down = large.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
-        least = down.groupBy("u").agg(F.min("v").alias("m"))
-        joined = down.join(least, "u")
-        small = joined.filter("v <> m").select(F.col("v").alias("a"), F.col("m").alias("b")).unionByName(least.select(F.col("u").alias("a"), F.col("m").alias("b")))
-        now = common.cut(small.distinct(), "edges")
-    return now.select(F.col("a").alias("node"), F.col("b").alias("comp")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("comp")).distinct())
+    """node and comp (the least node of its component) for all ends of edges (a, b) but the least ones, by alternating
+    stars. A round deals the edges out twice, by either end, and is the last if it has moved none."""
+    now, moved = edges, True
+    while moved:
+        # Nodes above u go to the least neighbour of u, or to u itself.
+        ends = F.explode(F.array(F.struct(F.col("a").alias("u"), F.col("b").alias("v")), F.struct(F.col("b").alias("u"), F.col("a").alias("v"))))
+        both = now.select(ends.alias("e")).select("e.*").repartition("u").distinct()
+        least = both.withColumn("m", F.least("u", F.min("v").over(Window.partitionBy("u"))))
+        large = least.filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"), F.expr("m < u").alias("moved"))
+        # Nodes below u, and u, go to the least of them.
+        down = large.repartition("u").groupBy("u", "v").agg(F.max("moved").alias("moved")).withColumn("m", F.min("v").over(Window.partitionBy("u")))
+        small = down.select(F.expr("IF(v = m, u, v)").alias("a"), F.col("m").alias("b"), F.expr("moved OR v <> m").alias("moved"))
+        seen = Observation()
+        now = common.cut(small.observe(seen, F.max("moved").alias("moved")).select("a", "b"), "edges")
+        moved = seen.get["moved"]
+        common.free(edges.sparkSession)
+    return now.select(F.col("a").alias("node"), F.col("b").alias("comp"))
 
 
 def compare(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
@@ -196,9 +194,9 @@ def compare(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     texts = common.cut(docs.join(nodes.join(needed, "node", "left_semi").select("node", "k_id", "k_text"), ["k_id", "k_text"]).select("node", "text"), "texts")
     chunks = pairs.groupBy("leader").agg(F.ceil(F.count("*") / MEMBERS).alias("chunks"))
     dealt = pairs.join(chunks, "leader").select("leader", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int").alias("chunk"), "node")
-    members = dealt.join(texts, "node").select("leader", "chunk", F.lit(1).alias("flag"), "node", "text")
-    leaders = dealt.select("leader", "chunk").distinct().join(texts.withColumnRenamed("node", "leader"), "leader").select("leader", "chunk", F.lit(0).alias("flag"), F.col("leader").alias("node"), "text")
-    rows = leaders.unionByName(members).repartition("leader", "chunk").sortWithinPartitions("leader", "chunk", "flag")
+    members = dealt.select("leader", "chunk", F.lit(1).alias("flag"), "node")
+    leaders = chunks.select("leader", F.expr("explode(sequence(0, int(chunks) - 1))").alias("chunk"), F.lit(0).alias("flag"), F.col("leader").alias("node"))
+    rows = members.unionByName(leaders).join(texts, "node").select("leader", "chunk", "flag", "node", "text").repartition("leader", "chunk").sortWithinPartitions("leader", "chunk", "flag")
     return rows.mapInArrow(_verify, "a binary, b binary")
 
 
@@ -293,7 +291,7 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
             break
         found = compare(pairs, nodes, docs)
         # What is known already goes in as stars, which settle at once.
-        known = None if comps is None else comps.filter("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b"))
+        known = None if comps is None else comps.select(F.col("node").alias("a"), F.col("comp").alias("b"))
         comps = components(found if known is None else found.unionByName(known))
         common.free(spark)
     if comps is None:
